@@ -10,6 +10,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 #: ASCII white space, 0x09-0x0D and 0x20: what bytes.split() splits at.
 WHITE = b"\t\n\x0b\x0c\r "
@@ -39,6 +40,11 @@ def durable(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def with_fields(schema: StructType, ddl: str) -> StructType:
+    """A new schema with more fields behind."""
+    return StructType([*schema.fields, *StructType.fromDDL(ddl).fields])
+
+
 def partitions_for(spark: SparkSession, rows: int, per_task: int) -> int:
     """As many partitions as keep a task under per_task rows, and at least the session's number."""
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(rows) // per_task), 1)
@@ -157,3 +163,9 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(
         now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()
     )
+
+
+def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
+    from evenload import _tokenizer_assets
+
+    return str(_tokenizer_assets.path(name))

@@ -7,20 +7,80 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import simhash
-from .common import table
+from . import decontam, linededup, packing, simhash, toxicity
+from .common import table, tokenizer_path
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def _remainder(id_col: str, by: int):
+    return F.pmod(F.crc32(F.col(id_col).cast("string").cast("binary")), F.lit(by))
+
+
+def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    pieces = packing.token_pieces(docs, tokenizer_path()).withColumn("ids_crc32", F.crc32("ids")).drop("ids")
+    packed = packing.pack(pieces, keys=("doc_id", "piece", "ids_crc32"))
+    return packed.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
+
+
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = linededup.remove_boilerplate(table(spark, sf_dir, "documents"))
+    return kept.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+
+
+LINE_DEDUP_SQL = f"""
+WITH lines AS (
+  SELECT doc_id, source, pos, string_split(text, chr(10))[pos] AS raw
+  FROM (SELECT doc_id, source, text, unnest(range(1, len(string_split(text, chr(10))) + 1)) AS pos FROM documents)
+), bare AS (
+  SELECT doc_id, source, pos, raw, trim(raw, ' ' || chr(9) || chr(13)) AS line FROM lines
+), wide AS (
+  SELECT line, min(doc_id) AS first_id FROM bare WHERE line <> ''
+  GROUP BY line HAVING count(DISTINCT source) >= {linededup.MIN_SITES}
+), marked AS (
+  SELECT b.doc_id, b.pos, b.raw, w.line IS NOT NULL AND b.doc_id <> w.first_id AS gone
+  FROM bare b LEFT JOIN wide w USING (line)
+)
+SELECT doc_id, count(*) AS n_lines, sum(gone::INT)::BIGINT AS n_removed,
+       sha256(coalesce(string_agg(raw, chr(10) ORDER BY pos) FILTER (NOT gone), '')) AS kept_sha256
+FROM marked GROUP BY doc_id
+"""
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     return found.select(F.col("id").alias("doc_id"), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.col("component").alias("component_id"))
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "labels")
+    held_out = _remainder("doc_id", 4) == 2
+    model = toxicity.fit(docs, labels.where(~held_out))
+    scored = toxicity.score(docs, model, out_col="score")
+    return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Query]:
-    return {"op6_simhash": op6_simhash}
+    return {
+        "op1_packing": op1_packing,
+        "op3_decontamination": op3_decontamination,
+        "op5_line_dedup": op5_line_dedup,
+        "op6_simhash": op6_simhash,
+        "op10_toxicity": op10_toxicity,
+        "pipeline": pipeline,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_line_dedup": LINE_DEDUP_SQL}
