@@ -26,18 +26,20 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ALNUM_LOWER, slices, text_bytes, with_fields
+from .common import ALNUM_LOWER, durable, slices, text_bytes, with_fields
 
 SAMPLE_ROWS = 200_000
 LEXICON_LIMIT = 5_000
 MAX_EDITS = 1
 MIN_FUZZY = 5
 WINDOW = 12
-STEM = range(4, 9)
+STEM = range(3, 9)
 MIN_TEST = 22.0
+#: Only terms this well attested are searched for in misspelled forms.
+MIN_FUZZY_TEST = 100.0
 MIN_PRECISION = 0.8
 KEPT_WORDS = 400_000
 THRESHOLD = 0.3
@@ -104,6 +106,7 @@ class Trie:
 class Model:
     terms: dict[str, float] = field(default_factory=dict)
     stems: dict[str, float] = field(default_factory=dict)
+    attested: frozenset[str] = frozenset()
     harmless: frozenset[str] = frozenset()
     weights: list[float] = field(default_factory=lambda: [0.0] * FEATURES + [-2.0])
 
@@ -114,7 +117,7 @@ class Matcher(dict):
     def __init__(self, model: Model):
         super().__init__()
         self.model = model
-        fuzzy = [t for t in model.terms if len(t) >= MIN_FUZZY]
+        fuzzy = [t for t in model.terms if len(t) >= MIN_FUZZY and t in model.attested]
         self.trie = Trie(fuzzy)
         self.heads = {t[: (len(t) + 1) // 2] for t in fuzzy}
         self.tails = {t[(len(t) + 1) // 2 :] for t in fuzzy}
@@ -154,8 +157,9 @@ class Matcher(dict):
 
 
 def words_of(text: bytes) -> Iterator[list[bytes]]:
+    """Words in lower case, accented letters too, a slice of the text at a time."""
     for part in slices(text):
-        yield part.translate(ALNUM_LOWER).split()
+        yield (part if part.isascii() else part.decode().lower().encode()).translate(ALNUM_LOWER).split()
 
 
 def features(text: bytes, match: Matcher) -> list[float]:
@@ -185,7 +189,8 @@ def _quoted(text: bytes, places: list[int]) -> list[bool]:
     want, out, number = set(places), {}, 0
     near = set()
     for line in text.split(b"\n"):
-        words = list(_WORD.finditer(line.translate(_LOWER)))
+        line = line.decode().lower().encode().translate(_LOWER)
+        words = list(_WORD.finditer(line))
         here = [n for n in range(number, number + len(words)) if n in want]
         if here:
             cues = [n + number for n, m in enumerate(words) if m.group().decode() in REPORTING]
@@ -204,37 +209,30 @@ _LOWER = bytes(c + 32 if 0x41 <= c <= 0x5A else c for c in range(256))
 
 
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of (text, toxic): rows (key, pos, neg); keys are words, and beginnings with a trailing space."""
+    """Of (text, toxic, probe): rows (key, pos, neg, pos_fit, neg_fit); keys are words, and beginnings with a trailing space.
 
-    def out(pos: Counter, neg: Counter):
-        keys = list(pos.keys() | neg.keys())
-        return pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array([pos[k] for k in keys], pa.int64()), pa.array([neg[k] for k in keys], pa.int64())], ["key", "pos", "neg"])
+    pos_fit and neg_fit leave the probe documents out.
+    """
 
-    pos, neg = Counter(), Counter()
+    def out():
+        keys = list(set().union(*seen))
+        return pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), *(pa.array([c[k] for k in keys], pa.int64()) for c in (seen[0] + seen[2], seen[1] + seen[3], seen[0], seen[1]))], ["key", "pos", "neg", "pos_fit", "neg_fit"])
+
+    seen = [Counter() for _ in range(4)]
     for batch in batches:
-        for text, toxic in zip(text_bytes(batch.column(0)), batch.column(1).to_pylist(), strict=True):
-            seen = set()
+        for text, toxic, probe in zip(text_bytes(batch.column(0)), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+            found = set()
             for words in words_of(text):
-                seen.update(words)
-            more = set()
-            for w in seen:
+                found.update(words)
+            starts = set()
+            for w in found:
                 u = w.decode()
-                more.update(u[:k].encode() + b" " for k in STEM if k <= len(u))
-            (pos if toxic else neg).update(seen | more)
-        if len(pos) + len(neg) > 500_000:
-            yield out(pos, neg)
-            pos, neg = Counter(), Counter()
-    yield out(pos, neg)
-
-
-def association(pos: float, neg: float, all_pos: float, all_neg: float) -> float:
-    """The likelihood-ratio statistic of a word with the label, 0 where the association is negative."""
-    a, b, c, d = pos, neg, all_pos - pos, all_neg - neg
-    n = a + b + c + d
-    if not n or a * (c + d) <= c * (a + b):
-        return 0.0
-    terms = ((a, (a + b) * (a + c)), (b, (a + b) * (b + d)), (c, (c + d) * (a + c)), (d, (c + d) * (b + d)))
-    return 2 * sum(x * math.log(x * n / e) for x, e in terms if x > 0)
+                starts.update(u[:k].encode() + b" " for k in STEM if k <= len(u))
+            seen[(not toxic) + 2 * bool(probe)].update(found | starts)
+        if sum(map(len, seen)) > 400_000:
+            yield out()
+            seen = [Counter() for _ in range(4)]
+    yield out()
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample_rows: int = SAMPLE_ROWS) -> Model:
@@ -243,45 +241,59 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     n = known.count()
     if n > sample_rows:
         known = known.where(F.pmod(F.xxhash64(id_col), F.lit(1_000_000)) < F.lit(int(1e6 * sample_rows / n)))
-    train = docs.select(id_col, F.col(text_col).cast("string").alias("__text")).join(F.broadcast(known), id_col).select("__text", "__y")
-    sums = train.groupBy("__y").count().collect()
-    all_pos, all_neg = (sum(r[1] for r in sums if bool(r[0]) == y) for y in (True, False))
-    rate = (all_pos + 0.5) / (all_pos + all_neg + 1)
+    known = known.withColumn("__probe", F.pmod(F.xxhash64(id_col, F.lit(1)), F.lit(3)) == 0)
+    train = docs.select(id_col, F.col(text_col).cast("string").alias("__text")).join(F.broadcast(known), id_col).select("__text", "__y", "__probe")
+    sums = train.groupBy("__y", "__probe").count().collect()
+    total = lambda y, fit: sum(r[2] for r in sums if bool(r[0]) == y and not (fit and r[1]))
+    rate = (total(True, False) + 0.5) / (total(True, False) + total(False, False) + 1)
     model = Model(weights=[0.0] * FEATURES + [math.log(rate / (1 - rate))])
-    if not all_pos or not all_neg:
+    if not total(True, True) or not total(False, True):
         return model
-    counts = train.mapInArrow(_counts, "key binary, pos long, neg long").groupBy("key").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
-    a, b = F.col("pos"), F.col("neg")
+    counts = durable(train.mapInArrow(_counts, "key binary, pos long, neg long, pos_fit long, neg_fit long").groupBy("key").agg(*(F.sum(c).alias(c) for c in ("pos", "neg", "pos_fit", "neg_fit"))))
+    # the weights come from documents that the trial lexicon hasn't seen; the lexicon itself then uses all
+    trial = _lexicon(counts, "pos_fit", "neg_fit", total(True, True), total(False, True))
+    shared = docs.sparkSession.sparkContext.broadcast(trial)
+
+    def rows_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        match = Matcher(shared.value)
+        for batch in batches:
+            found = [features(t, match) for t in text_bytes(batch.column(0))]
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.float64())), batch.column(1)], ["x", "y"])
+
+    # equal feature rows are counted; at most sample_rows rows arrive
+    probe = train.where("__probe").select("__text", "__y")
+    seen = probe.mapInArrow(rows_of, "x array<double>, y int").groupBy("x", "y").count().collect()
+    model = _lexicon(counts, "pos", "neg", total(True, False), total(False, False))
+    if {r.y > 0 for r in seen} == {True, False}:
+        model.weights = _regression(np.asarray([r.x for r in seen]), np.asarray([float(r.y > 0) for r in seen]), np.asarray([float(r["count"]) for r in seen]))
+    else:
+        model.weights[-1] = math.log(rate / (1 - rate))
+    return model
+
+
+def _lexicon(counts: DataFrame, pos: str, neg: str, all_pos: int, all_neg: int) -> Model:
+    """Terms, stems and harmless neighbours, from the given columns of counts."""
+    a, b = F.col(pos), F.col(neg)
     c, d = all_pos - a, all_neg - b
     total = float(all_pos + all_neg)
     part = lambda x, e: F.when(x > 0, x * F.log(x * total / e)).otherwise(0.0)
     g2 = 2 * (part(a, (a + b) * (a + c)) + part(b, (a + b) * (b + d)) + part(c, (c + d) * (a + c)) + part(d, (c + d) * (b + d)))
-    strong = counts.where((a / (a + b) >= MIN_PRECISION) & (g2 >= MIN_TEST) & (a > 2)).withColumn("g2", g2)
+    strong = counts.where((a > 2) & (a / (a + b) >= MIN_PRECISION)).where(g2 >= MIN_TEST).withColumn("g2", g2)
     rows = strong.orderBy(F.desc("g2"), "key").limit(LEXICON_LIMIT).collect()  # the lexicon's bound
-    weight = {bytes(r.key).decode(): math.log((r.pos + 0.5) / (all_pos + 1)) - math.log((r.neg + 0.5) / (all_neg + 1)) for r in rows}
+    weight = {bytes(r.key).decode(): math.log((r[pos] + 0.5) / (all_pos + 1)) - math.log((r[neg] + 0.5) / (all_neg + 1)) for r in rows}
     stems = {k[:-1]: w for k, w in weight.items() if k.endswith(" ")}
     words = {k: w for k, w in weight.items() if not k.endswith(" ")}
     # a beginning counts as a stem if several words share it and no shorter one does the same
     family = Counter(next((w[:k] for k in STEM if w[:k] in stems), None) for w in words)
+    model = Model()
     model.stems = {s: w for s, w in stems.items() if family[s] >= 3 and not any(s[:k] in stems for k in STEM if k < len(s))}
     model.terms = {w: x for w, x in words.items() if not any(w[:k] in model.stems for k in STEM)}
-    harmless = _harmless(counts, model, docs.sparkSession)
-    model.harmless = frozenset(harmless)
-    shared = docs.sparkSession.sparkContext.broadcast(model)
-
-    def rows_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        match = Matcher(shared.value)
-        for batch in batches:
-            found = [features(t, match) for t in text_bytes(batch.column(0))]
-            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.float64())), batch.column(1)], ["x", "y"])
-
-    # equal feature rows are counted, so what arrives is small; at most sample_rows rows
-    seen = train.mapInArrow(rows_of, "x array<double>, y int").groupBy("x", "y").count().collect()
-    model.weights = _regression(np.asarray([r.x for r in seen]), np.asarray([float(r.y > 0) for r in seen]), np.asarray([float(r["count"]) for r in seen]))
+    model.attested = frozenset(k for r in rows if r.g2 >= MIN_FUZZY_TEST and (k := bytes(r.key).decode()) in model.terms)
+    model.harmless = frozenset(_harmless(counts.where(b > 0), model, counts.sparkSession))
     return model
 
 
-def _harmless(counts: DataFrame, model: Model, spark) -> list[str]:
+def _harmless(counts: DataFrame, model: Model, spark: SparkSession) -> list[str]:
     """Words near a term that occur in harmless labelled documents."""
     shared = spark.sparkContext.broadcast(model)
 
@@ -291,7 +303,7 @@ def _harmless(counts: DataFrame, model: Model, spark) -> list[str]:
             words = [w for w in (k.decode() for k in batch.column(0).to_pylist()) if not w.endswith(" ")]
             yield pa.RecordBatch.from_arrays([pa.array([w for w in words if w not in match.model.terms and match.near(w)], pa.string())], ["word"])
 
-    found = counts.where("neg > 0").select("key").mapInArrow(near, "word string")
+    found = counts.select("key").mapInArrow(near, "word string")
     return [r.word for r in found.limit(20 * LEXICON_LIMIT).collect()]
 
 

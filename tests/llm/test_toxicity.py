@@ -33,7 +33,7 @@ def test_automaton_equals_dynamic_programming():
 def test_prefilter_loses_no_term():
     rng = random.Random(1)
     terms = {"".join(rng.choices("abcd", k=rng.randint(5, 9))): 1.0 for _ in range(40)}
-    match = toxicity.Matcher(toxicity.Model(terms=terms))
+    match = toxicity.Matcher(toxicity.Model(terms=terms, attested=frozenset(terms)))
     for _ in range(3000):
         word = "".join(rng.choices("abcd", k=rng.randint(3, 10)))
         near = any(distance(word, t) <= 1 for t in terms)
@@ -41,7 +41,7 @@ def test_prefilter_loses_no_term():
 
 
 def test_quotation_differs_from_abuse():
-    match = toxicity.Matcher(toxicity.Model(terms={"idiot": 3.0}))
+    match = toxicity.Matcher(toxicity.Model(terms={"idiot": 3.0}, attested=frozenset({"idiot"})))
     plain = toxicity.features(b"you are an idiot", match)
     quoted = toxicity.features(b'the word "idiot" is old', match)
     told = toxicity.features(b"they said idiot once", match)
