@@ -13,11 +13,16 @@ rows and null ids: each row is packed. An empty table gives no rows. Extra colum
 
 from __future__ import annotations
 
+import contextlib
+import json
 from bisect import bisect_right
 from collections.abc import Iterator
+from functools import cache
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -33,21 +38,50 @@ class WordTokens:
     """Token ids of texts, equal to those of the whole text's encoding for tokenizers that drop white space.
 
     White space separates words before anything else looks at them, so a text is encoded word by word, through a bounded
-    table of words already seen. make() checks with probes that the tokenizer behaves so; otherwise texts are encoded whole.
+    table of words already seen. New words of plain Latin letters, digits and marks are encoded many at a time and told apart
+    by their end-of-word tokens; others one by one. The constructor checks with a probe that the tokenizer behaves so;
+    otherwise texts are encoded whole.
     """
 
-    PROBE = "It's 2 of\tthe\n\n Naïve é ΣΑΣ don't. <|endoftext|> a<|endoftext|>b x y ́z 12345 ok"
+    PROBE = "It's 2 of\tthe\n\n Naïve é ΣΑΣ don't. <|endoftext|> a<|endoftext|>b x y ́z 12345 ok (we're) l'été -- é,è;x9y"
+    PLAIN = regex.compile("[\x21-\x7e\xa1-\xac\xae-\u012f\u0132-\u024f]+")
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
         self.seen: dict[bytes, bytes] = {}
+        self.pattern = None
         whole = self._whole([self.PROBE])[0]
         self.by_word = whole == b"".join(self._whole(self.PROBE.split()))
+        self.ends = np.zeros(max(self.model.get_vocab().values()) + 1, bool)
+        self.ends[[n for t, n in self.model.get_vocab().items() if t.endswith("</w>")]] = True
+        with contextlib.suppress(KeyError, TypeError, IndexError):
+            self.pattern = regex.compile(json.loads(self.model.to_str())["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"])
+        if self.by_word and self.pattern:
+            words = self.PROBE.encode().split()
+            self._learn(words)
+            if whole != b"".join(self.seen[w] for w in words):
+                self.pattern = None
+            self.seen.clear()
 
     def _whole(self, texts: list[str]) -> list[bytes]:
-        return [np.asarray(e.ids, "<u4").tobytes() for e in self.model.encode_batch(texts, add_special_tokens=False)]
+        return [np.asarray(e.ids, "<u4").tobytes() for e in self.model.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _learn(self, words: list[bytes]) -> None:
+        """Encode words that aren't in the table."""
+        texts = [w.decode() for w in words]
+        plain = [t for t in texts if "<|" not in t and self.PLAIN.fullmatch(t)] if self.pattern else []
+        if plain:
+            ids = np.asarray(self.model.encode_batch_fast([" ".join(plain)], add_special_tokens=False)[0].ids, "<u4")
+            pieces = np.cumsum([1 if t.isalpha() else len(self.pattern.findall(t.lower())) for t in plain])
+            ends = np.flatnonzero(self.ends[ids]) + 1
+            if len(ends) == pieces[-1]:
+                cuts, data = np.where(pieces > 0, ends[np.maximum(pieces, 1) - 1], 0).tolist(), ids.tobytes()
+                self.seen.update((t.encode(), data[4 * a : 4 * b]) for t, a, b in zip(plain, [0, *cuts], cuts, strict=False))
+        rest = [t for t in texts if t.encode() not in self.seen]
+        if rest:
+            self.seen.update((t.encode(), i) for t, i in zip(rest, self._whole(rest), strict=True))
 
     def encode(self, text: bytes) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
@@ -56,16 +90,24 @@ class WordTokens:
         out = []
         for part in slices(text):
             words = part.split()
-            new = list({w for w in words if w not in self.seen})
-            if len(self.seen) + len(new) > WORDS_KEPT:
-                self.seen.clear()
-                new = list(set(words))
-            if new:
-                self.seen.update(zip(new, self._whole([w.decode() for w in new]), strict=True))
-            out += map(self.seen.__getitem__, words)
+            ids = list(map(self.seen.get, words))
+            if None in ids:
+                new = list({w for w, i in zip(words, ids, strict=True) if i is None})
+                if len(self.seen) + len(new) > WORDS_KEPT:  # words met early are the frequent ones
+                    self.seen = dict(islice(self.seen.items(), WORDS_KEPT // 2))
+                    new = list({w for w in words if w not in self.seen})
+                self._learn(new)
+                ids = list(map(self.seen.__getitem__, words))
+            out += ids
         return b"".join(out)
 
 
+@cache
+def _tokens(path: str) -> WordTokens:
+    """One per Python worker; its table of words lasts from task to task."""
+    return WordTokens(path)
+
+
 def token_pieces(docs: DataFrame, tokenizer_path: str, text_col: str = "text", size: int = SIZE, end_id: int = END_ID) -> DataFrame:
     """One row per piece: docs' columns but the text, then piece int, start long, length long, ids binary (little-endian uint32)."""
     base = docs.select(*[c for c in docs.columns if c not in (text_col, "piece", "start", "length", "ids")], F.col(text_col).cast("string").alias(text_col))
@@ -73,7 +115,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, text_col: str = "text", s
     schema = with_fields(base.drop(text_col).schema, "piece int, start long, length long, ids binary")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokens, end = WordTokens(tokenizer_path), np.asarray([end_id], "<u4").tobytes()
+        tokens, end = _tokens(tokenizer_path), np.asarray([end_id], "<u4").tobytes()
         for batch in batches:
             rows, piece, start, ids = [], [], [], []
             held = 0
