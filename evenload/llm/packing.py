@@ -30,7 +30,7 @@ from .common import durable, partitions_for, slices, text_bytes, with_fields
 
 SIZE = 4096
 END_ID = 1
-WORDS_KEPT = 300_000
+WORDS_KEPT = 400_000
 PLAN_LIMIT = 1_000_000
 
 
@@ -44,12 +44,14 @@ class WordTokens:
     """
 
     PROBE = "It's 2 of\tthe\n\n Naïve é ΣΑΣ don't. <|endoftext|> a<|endoftext|>b x y ́z 12345 ok (we're) l'été -- é,è;x9y"
-    PLAIN = regex.compile("[\x21-\x7e\xa1-\xac\xae-\u012f\u0132-\u024f]+")
+    PLAIN = regex.compile("[\x20-\x7e\xa1-\xac\xae-\u012f\u0132-\u024f]+")
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
+        self.lowered = Tokenizer.from_file(path)  # for plain words, already in lower case
+        self.lowered.normalizer = None
         self.seen: dict[bytes, bytes] = {}
         self.pattern = None
         whole = self._whole([self.PROBE])[0]
@@ -61,7 +63,7 @@ class WordTokens:
         if self.by_word and self.pattern:
             words = self.PROBE.encode().split()
             self._learn(words)
-            if whole != b"".join(self.seen[w] for w in words):
+            if whole != b"".join(self.seen[w] for w in words):  # as above, but for the fast way
                 self.pattern = None
             self.seen.clear()
 
@@ -70,36 +72,50 @@ class WordTokens:
 
     def _learn(self, words: list[bytes]) -> None:
         """Encode words that aren't in the table."""
-        texts = [w.decode() for w in words]
-        plain = [t for t in texts if "<|" not in t and self.PLAIN.fullmatch(t)] if self.pattern else []
-        if plain:
-            ids = np.asarray(self.model.encode_batch_fast([" ".join(plain)], add_special_tokens=False)[0].ids, "<u4")
-            pieces = np.cumsum([1 if t.isalpha() else len(self.pattern.findall(t.lower())) for t in plain])
+        joined = b" ".join(words).decode()
+        plain = words
+        if not self.PLAIN.fullmatch(joined) or "<|" in joined:
+            plain = [w for w in words if self.PLAIN.fullmatch(t := w.decode()) and "<|" not in t]
+            joined = b" ".join(plain).decode()
+        if plain and self.pattern:
+            lower = joined.lower()
+            ids = np.asarray(self.lowered.encode_batch_fast([lower], add_special_tokens=False)[0].ids, "<u4")
+            pieces = np.cumsum([1 if t.isalpha() else len(self.pattern.findall(t)) for t in lower.split(" ")])
             ends = np.flatnonzero(self.ends[ids]) + 1
             if len(ends) == pieces[-1]:
-                cuts, data = np.where(pieces > 0, ends[np.maximum(pieces, 1) - 1], 0).tolist(), ids.tobytes()
-                self.seen.update((t.encode(), data[4 * a : 4 * b]) for t, a, b in zip(plain, [0, *cuts], cuts, strict=False))
-        rest = [t for t in texts if t.encode() not in self.seen]
+                cuts, data = (4 * np.where(pieces > 0, ends[np.maximum(pieces, 1) - 1], 0)).tolist(), ids.tobytes()
+                self.seen.update(zip(plain, [data[a:b] for a, b in zip([0, *cuts], cuts, strict=False)], strict=True))
+        rest = [w for w in words if w not in self.seen]
         if rest:
-            self.seen.update((t.encode(), i) for t, i in zip(rest, self._whole(rest), strict=True))
+            self.seen.update(zip(rest, self._whole([w.decode() for w in rest]), strict=True))
 
-    def encode(self, text: bytes) -> bytes:
-        """Ids as little-endian unsigned 32-bit integers."""
+    def encode(self, texts: list[bytes]) -> list[bytes]:
+        """Ids of each text as little-endian unsigned 32-bit integers."""
         if not self.by_word:
-            return self._whole([text.decode()])[0]
-        out = []
-        for part in slices(text):
-            words = part.split()
-            ids = list(map(self.seen.get, words))
-            if None in ids:
-                new = list({w for w, i in zip(words, ids, strict=True) if i is None})
-                if len(self.seen) + len(new) > WORDS_KEPT:  # words met early are the frequent ones
-                    self.seen = dict(islice(self.seen.items(), WORDS_KEPT // 2))
-                    new = list({w for w in words if w not in self.seen})
-                self._learn(new)
-                ids = list(map(self.seen.__getitem__, words))
-            out += ids
-        return b"".join(out)
+            return self._whole([t.decode() for t in texts])
+        parts = [(n, p.split()) for n, t in enumerate(texts) for p in slices(t)]
+        new = set().union(*(p for _, p in parts)).difference(self.seen)
+        if len(self.seen) + len(new) > WORDS_KEPT:  # words met early are the frequent ones
+            self.seen = dict(islice(self.seen.items(), WORDS_KEPT // 2))
+            new = set().union(*(p for _, p in parts)).difference(self.seen)
+        if new:
+            self._learn(list(new))
+        out = [b""] * len(texts)
+        for n, words in parts:
+            out[n] += b"".join(map(self.seen.__getitem__, words))
+        return out
+
+
+def _groups(texts: list[bytes], size: int = 1 << 20) -> Iterator[tuple[int, list[bytes]]]:
+    """Neighbouring texts of about size bytes together, each with the number of its first."""
+    first, held = 0, 0
+    for n, text in enumerate(texts):
+        held += len(text)
+        if held >= size:
+            yield first, texts[first : n + 1]
+            first, held = n + 1, 0
+    if first < len(texts):
+        yield first, texts[first:]
 
 
 @cache
@@ -126,15 +142,17 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, text_col: str = "text", s
                 length = np.asarray([len(x) // 4 for x in ids], np.int64)
                 return pa.RecordBatch.from_arrays([*columns, pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length), pa.array(ids, pa.binary())], [*names, "piece", "start", "length", "ids"])
 
-            for row, text in enumerate(text_bytes(batch.column(len(names)))):
-                found = tokens.encode(text) + end
-                for n, at in enumerate(range(0, len(found), 4 * size)):
-                    rows.append(row)
-                    piece.append(n)
-                    start.append(at // 4)
-                    ids.append(found[at : at + 4 * size])
-                held += len(found)
-                if held > 1 << 24:
+            texts = text_bytes(batch.column(len(names)))
+            for first, group in _groups(texts):
+                for row, found in enumerate(tokens.encode(group), first):
+                    found += end
+                    for n, at in enumerate(range(0, len(found), 4 * size)):
+                        rows.append(row)
+                        piece.append(n)
+                        start.append(at // 4)
+                        ids.append(found[at : at + 4 * size])
+                    held += len(found)
+                if held > 1 << 23:
                     yield out()
                     rows, piece, start, ids, held = [], [], [], [], 0
             yield out()
