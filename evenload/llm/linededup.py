@@ -24,6 +24,8 @@ MIN_SITES = 8
 #: Relative standard deviation asked of the sketches, and the band around the threshold that is counted exactly.
 SPREAD_ERROR = 0.1
 BAND = 0.6
+#: Lines found are broadcast to the rows of lines up to this many (16 bytes each), beyond it the two are joined by shuffle.
+BROADCAST_LINES = 500_000
 
 
 def line_list(text: Column) -> Column:
@@ -40,6 +42,10 @@ def line_hashes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return lines.select("id", "site", _bare(F.col("line")).alias("line")).where("line <> ''").select("id", "site", F.xxhash64("line").alias("hash"))
 
 
+def _small(found: DataFrame) -> DataFrame:
+    return F.broadcast(found) if found.count() <= BROADCAST_LINES else found
+
+
 def boilerplate(lines: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
     """Rows (hash, first_id): lines of at least min_sites sites and the smallest id that has each."""
     spread = lines.groupBy("hash").agg(F.approx_count_distinct("site", SPREAD_ERROR).alias("sites"), F.min("id").alias("first_id"), F.count("*").alias("n"))
@@ -47,7 +53,7 @@ def boilerplate(lines: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
     likely = durable(spread.where((F.col("n") >= min_sites) & (F.col("sites") >= min_sites * (1 - BAND))).select("hash", "sites", "first_id"))
     sure = likely.where(F.col("sites") > min_sites * (1 + BAND)).select("hash", "first_id")
     band = likely.where(F.col("sites") <= min_sites * (1 + BAND)).select("hash", "first_id")
-    exact = lines.join(band, "hash").where("site is not null").select("hash", "first_id", "site").distinct()
+    exact = lines.join(_small(band), "hash").where("site is not null").select("hash", "first_id", "site").distinct()
     exact = exact.groupBy("hash").agg(F.count("*").alias("sites"), F.first("first_id").alias("first_id")).where(F.col("sites") >= min_sites)
     return sure.union(exact.select("hash", "first_id"))
 
@@ -58,7 +64,7 @@ def remove_boilerplate(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     lines = line_hashes(docs, id_col, text_col, site_col)
     found = durable(boilerplate(lines, min_sites))
     gone = (
-        lines.join(found, "hash")
+        lines.join(_small(found), "hash")
         .where(~F.col("id").eqNullSafe(F.col("first_id")))
         .groupBy("id").agg(F.collect_set("hash").alias("__drop"))
         .withColumnRenamed("id", "__id")

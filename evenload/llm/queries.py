@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, linededup, packing, simhash, substring, toxicity
+from . import decontam, hpylm, linededup, omh, packing, simhash, substring, toxicity
 from .common import table, tokenizer_path
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -33,6 +33,11 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kept.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 
+def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = hpylm.score(table(spark, sf_dir, "documents"), _remainder("doc_id", 5) != 1)
+    return found.withColumnRenamed("id", "doc_id")
+
+
 LINE_DEDUP_SQL = f"""
 WITH lines AS (
   SELECT doc_id, source, pos, string_split(text, chr(10))[pos] AS raw
@@ -62,6 +67,21 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.col("id").alias("doc_id"), "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op9_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    known = omh.with_next(omh.fingerprints(docs), "doc_id", ["text", "fingerprint"])
+    both = known.withColumn("edited", omh.edited(F.col("text"), F.col("next_text"))).withColumn("edited_fingerprint", omh.signature(F.col("edited")))
+    return both.select(
+        "doc_id",
+        F.length("text").cast("long").alias("n_chars"),
+        F.sha2("edited", 256).alias("edited_sha256"),
+        omh.as_text(F.col("fingerprint")).alias("fingerprint"),
+        omh.as_text(F.col("edited_fingerprint")).alias("edited_fingerprint"),
+        omh.likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"),
+        omh.likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"),
+    )
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "labels")
     held_out = _remainder("doc_id", 4) == 2
@@ -80,9 +100,11 @@ def queries() -> dict[str, Query]:
     return {
         "op1_packing": op1_packing,
         "op3_decontamination": op3_decontamination,
+        "op4_lm_scoring": op4_lm_scoring,
         "op5_line_dedup": op5_line_dedup,
         "op6_simhash": op6_simhash,
         "op7_substring_dedup": op7_substring_dedup,
+        "op9_fingerprints": op9_fingerprints,
         "op10_toxicity": op10_toxicity,
         "pipeline": pipeline,
     }
