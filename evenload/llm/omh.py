@@ -34,24 +34,23 @@ def _let(value: Column, body) -> Column:
 
 
 def words(text: Column) -> Column:
-    spaced = F.translate(F.coalesce(text, F.lit("")), "\t\n\x0b\x0c\r", "     ")
-    return F.filter(F.split(spaced, " ", -1), lambda w: w != "")
+    bare = F.btrim(F.coalesce(text, F.lit("")), F.lit(" \t\n\x0b\x0c\r"))
+    return F.when(bare == "", F.array().cast("array<string>")).otherwise(F.split(bare, "[\t-\r ]+", -1))
 
 
 def _placed(hashes: Column) -> Column:
     """Longs that hold a hash above and the place below, ascending."""
     mask = (1 << PLACE_BITS) - 1
-    return F.array_sort(F.transform(hashes, lambda h, i: h.bitwiseAND(F.lit(~mask)).bitwiseOR(i.cast("long").bitwiseAND(F.lit(mask)))))
+    return F.sort_array(F.transform(hashes, lambda h, i: h.bitwiseAND(F.lit(~mask)).bitwiseOR(i.cast("long").bitwiseAND(F.lit(mask)))))
 
 
-def _runs(longs: Column, shift: int, length: Column) -> Column:
-    """Where, counted from 0, a value's upper bits differ from those of the value before; the length ends the list."""
-    upper = lambda x: F.shiftrightunsigned(x, shift)
-    begins = F.filter(
-        F.transform(F.arrays_zip(longs.alias("now"), F.concat(F.array(F.lit(None).cast("long")), longs).alias("last")), lambda p, i: F.when(p["last"].isNull() | (upper(p["now"]) != upper(p["last"])), i)),
-        lambda i: i.isNotNull() & (i < length),
-    )
-    return F.concat(begins, F.array(length))
+def _runs(longs: Column, shift: int) -> Column:
+    """Where, counted from 0, a value's upper bits differ from those of the value before; the length ends the list.
+
+    longs must be a variable of a lambda, so that reading an element costs no more than that.
+    """
+    upper = lambda i: F.shiftrightunsigned(F.get(longs, i), shift)
+    return F.filter(F.sequence(F.lit(0), F.size(longs)), lambda i: (i == 0) | (i == F.size(longs)) | (upper(i) != upper(i - 1)))
 
 
 def signature(text: Column) -> Column:
@@ -68,9 +67,10 @@ def signature(text: Column) -> Column:
             ends = F.slice(starts, 2, F.greatest(F.size(starts) - 1, F.lit(0)))
             begins = F.slice(starts, 1, F.greatest(F.size(starts) - 1, F.lit(0)))
             one = lambda x, n: F.xxhash64(F.shiftrightunsigned(x, PLACE_BITS), n).bitwiseAND(F.lit(~mask)).bitwiseOR(x.bitwiseAND(F.lit(mask)))
-            return F.flatten(F.zip_with(begins, ends, lambda a, e: F.transform(F.slice(s, a + 1, e - a), lambda x, n: one(x, n))))
+            many = lambda a, e: F.transform(F.slice(s, a + 1, e - a), one)
+            return F.flatten(F.zip_with(begins, ends, lambda a, e: F.when(e - a == 1, F.array(one(F.get(s, a), F.lit(0)))).otherwise(many(a, e))))
 
-        return _let(_runs(s, PLACE_BITS, F.size(s)), of)
+        return _let(_runs(s, PLACE_BITS), of)
 
     def chosen(s: Column) -> Column:
         """The tuple hash of each bin that has k-mers, with the bin above."""
@@ -92,9 +92,9 @@ def signature(text: Column) -> Column:
 
             return F.map_from_entries(F.zip_with(begins, ends, tuple_of))
 
-        return _let(_runs(s, bin_shift, F.size(s)), of)
+        return _let(_runs(s, bin_shift), of)
 
-    filled = _let(words(text), lambda w: _let(_placed(kmers(w)), lambda s: _let(F.array_sort(numbered(s)), chosen)))
+    filled = _let(words(text), lambda w: _let(_placed(kmers(w)), lambda s: _let(F.sort_array(numbered(s)), chosen)))
     return _let(filled, lambda m: F.transform(F.sequence(F.lit(0), F.lit(BINS - 1)), lambda b: F.coalesce(F.try_element_at(m, b), F.lit(0))))
 
 
