@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, hpylm, linededup, omh, packing, simhash, substring, toxicity
+from . import chat, decontam, hpylm, linededup, omh, packing, sharding, simhash, substring, toxicity
 from .common import table, tokenizer_path
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -24,6 +24,14 @@ def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packed.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
 
+#: Production parameters of op2: as many shards, in a table of the operator's size.
+SHARDS = [f"shard-{n:04d}" for n in range(256)]
+
+
+def op2_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.assign(table(spark, sf_dir, "documents").select("doc_id"), SHARDS, ["doc_id"])
+
+
 def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -67,6 +75,10 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.col("id").alias("doc_id"), "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op8_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.format_chats(table(spark, sf_dir, "conversations")).withColumnRenamed("id", "conv_id")
+
+
 def op9_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     known = omh.with_next(omh.fingerprints(docs), "doc_id", ["text", "fingerprint"])
@@ -99,11 +111,13 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Query]:
     return {
         "op1_packing": op1_packing,
+        "op2_sharding": op2_sharding,
         "op3_decontamination": op3_decontamination,
         "op4_lm_scoring": op4_lm_scoring,
         "op5_line_dedup": op5_line_dedup,
         "op6_simhash": op6_simhash,
         "op7_substring_dedup": op7_substring_dedup,
+        "op8_chat_format": op8_chat_format,
         "op9_fingerprints": op9_fingerprints,
         "op10_toxicity": op10_toxicity,
         "pipeline": pipeline,
