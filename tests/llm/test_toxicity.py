@@ -58,7 +58,10 @@ def test_held_out_accuracy(spark, sf01):
     hits = sum(r.toxic and r.toxicity >= 0.3 for r in rows)
     wrong = sum(not r.toxic and r.toxicity >= 0.3 for r in rows)
     assert hits / sum(r.toxic for r in rows) > 0.9
-    assert wrong / len(rows) < 0.01
+    assert hits / (hits + wrong) > 0.85  # at 0.3, a document as likely toxic as not is predicted to be
+    unsure = [r for r in rows if 0.3 <= r.toxicity < 0.9]
+    if len(unsure) > 10:
+        assert abs(sum(r.toxicity for r in unsure) / len(unsure) - sum(r.toxic for r in unsure) / len(unsure)) < 0.25
 
 
 def test_edges(spark):
