@@ -23,13 +23,14 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ALNUM_LOWER, durable, slices, text_bytes, with_fields
+from .common import ALNUM_LOWER, durable, pieces, slices, text_bytes, with_fields
 
 SAMPLE_ROWS = 200_000
 LEXICON_LIMIT = 5_000
@@ -41,7 +42,7 @@ MIN_TEST = 22.0
 #: Only terms this well attested are searched for in misspelled forms.
 MIN_FUZZY_TEST = 100.0
 MIN_PRECISION = 0.8
-KEPT_WORDS = 400_000
+KEPT_WORDS = 200_000
 THRESHOLD = 0.3
 FEATURES = 7
 #: Words of reporting, in the languages of the texts, that mark a hit nearby as quotation.
@@ -118,20 +119,30 @@ class Matcher(dict):
         super().__init__()
         self.model = model
         fuzzy = [t for t in model.terms if len(t) >= MIN_FUZZY and t in model.attested]
-        self.trie = Trie(fuzzy)
-        self.heads = {t[: (len(t) + 1) // 2] for t in fuzzy}
-        self.tails = {t[(len(t) + 1) // 2 :] for t in fuzzy}
-        self.head_sizes = sorted({len(x) for x in self.heads})
-        self.tail_sizes = sorted({len(x) for x in self.tails})
+        self.heads, self.tails = self._tries(fuzzy, lambda t, k: t[:k]), self._tries(fuzzy, lambda t, k: t[k:])
+        self.head_sizes = sorted({len(x) for x, _ in self.heads})
+        self.tail_sizes = sorted({len(x) for x, _ in self.tails})
         self.stem_sizes = sorted({len(x) for x in model.stems})
 
+    @staticmethod
+    def _tries(terms: list[str], half) -> dict[tuple[str, int], Trie]:
+        """The terms that a word of some length may be, by the half of them that is intact."""
+        groups: dict[tuple[str, int], list[str]] = {}
+        for t in terms:
+            for n in range(len(t) - MAX_EDITS, len(t) + MAX_EDITS + 1):
+                groups.setdefault((half(t, (len(t) + 1) // 2), n), []).append(t)
+        return {k: Trie(v) for k, v in groups.items()}
+
     def near(self, word: str) -> tuple[str, int] | None:
-        """With one edit, one half of the term is intact; only words that begin or end like one meet the automaton."""
-        if len(word) < MIN_FUZZY - MAX_EDITS:
-            return None
-        if MAX_EDITS == 1 and not any(word[:k] in self.heads for k in self.head_sizes) and not any(word[-k:] in self.tails for k in self.tail_sizes):
-            return None
-        return min(self.trie.search(word, MAX_EDITS), key=lambda x: (x[1], x[0]), default=None)
+        """With one edit, one half of the term is intact: the word's automaton runs over the tries of terms with such a half."""
+        n, found = len(word), []
+        for k in self.head_sizes:
+            if (trie := self.heads.get((word[:k], n))) is not None:
+                found += trie.search(word, MAX_EDITS)
+        for k in self.tail_sizes:
+            if (trie := self.tails.get((word[-k:], n))) is not None:
+                found += trie.search(word, MAX_EDITS)
+        return min(found, key=lambda x: (x[1], x[0]), default=None)
 
     def kind(self, word: str) -> tuple[int, float] | None:
         if (w := self.model.terms.get(word)) is not None:
@@ -145,8 +156,10 @@ class Matcher(dict):
         return found and (1, self.model.terms[found[0]])
 
     def __missing__(self, word: bytes):
-        if len(self) >= KEPT_WORDS:
+        if len(self) >= KEPT_WORDS:  # words met early are the frequent ones
+            kept = list(islice(self.items(), KEPT_WORDS // 2))
             self.clear()
+            self.update(kept)
         text = word.decode()
         got = self.kind(text)
         if got is None and not word.isalpha() and (plain := word.translate(DISGUISE)) != word:
@@ -219,7 +232,7 @@ def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         return pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), *(pa.array([c[k] for k in keys], pa.int64()) for c in (seen[0] + seen[2], seen[1] + seen[3], seen[0], seen[1]))], ["key", "pos", "neg", "pos_fit", "neg_fit"])
 
     seen = [Counter() for _ in range(4)]
-    for batch in batches:
+    for batch in pieces(batches):
         for text, toxic, probe in zip(text_bytes(batch.column(0)), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
             found = set()
             for words in words_of(text):
@@ -229,7 +242,7 @@ def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 u = w.decode()
                 starts.update(u[:k].encode() + b" " for k in STEM if k <= len(u))
             seen[(not toxic) + 2 * bool(probe)].update(found | starts)
-        if sum(map(len, seen)) > 400_000:
+        if sum(map(len, seen)) > 150_000:
             yield out()
             seen = [Counter() for _ in range(4)]
     yield out()
@@ -256,7 +269,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
     def rows_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         match = Matcher(shared.value)
-        for batch in batches:
+        for batch in pieces(batches):
             found = [features(t, match) for t in text_bytes(batch.column(0))]
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.float64())), batch.column(1)], ["x", "y"])
 
@@ -334,7 +347,7 @@ def score(docs: DataFrame, model: Model, text_col: str = "text", out_col: str =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         match = Matcher(shared.value)
         *w, constant = shared.value.weights
-        for batch in batches:
+        for batch in pieces(batches):
             z = [sum(a * b for a, b in zip(w, features(t, match), strict=True)) + constant for t in text_bytes(batch.column(where))]
             got = [1 / (1 + math.exp(-max(-30.0, min(30.0, v)))) for v in z]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(got, pa.float64())], [*names, out_col])
