@@ -16,7 +16,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, text_bytes
+from .common import durable, pieces, text_bytes
 
 BATCH_BYTES = 8 << 20
 NO_ID = np.iinfo(np.int64).max
@@ -76,7 +76,7 @@ def batches(docs: DataFrame, id_col: str, text_col: str, batch_bytes: int = BATC
             words = sum(len(t.split()) for t in texts)
             return pa.RecordBatch.from_arrays([pa.array([number]), pa.array([len(ids)]), pa.array([words]), pa.array([blob], pa.binary())], ["batch", "docs", "words", "blob"])
 
-        for part in parts:
+        for part in pieces(parts):
             for i, t in zip(part.column(0).to_pylist(), text_bytes(part.column(1)), strict=True):
                 ids.append(NO_ID if i is None else i)
                 texts.append(t)

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ALNUM_LOWER, WordHashes, hashed, rolled, slices, text_bytes, with_fields
+from .common import ALNUM_LOWER, WordHashes, hashed, pieces, rolled, slices, text_bytes, with_fields
 
 WINDOW = 10
 GRAM = 5
@@ -149,7 +149,7 @@ def find_hits(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", ite
         def run(batches: Iterator[pa.RecordBatch], shared=shared, known=out is not None) -> Iterator[pa.RecordBatch]:
             block, size = shared.value
             index, seen = Index(block, size, min(GRAM, size)), WordHashes()
-            for batch in batches:
+            for batch in pieces(batches):
                 n_words, spans, ids = [], [], []
                 for row, text in enumerate(text_bytes(batch.column(where))):
                     words = word_list(text)
@@ -177,7 +177,7 @@ def cut_hits(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", **op
     found = find_hits(docs, benchmark, text_col, **options)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             names = batch.schema.names
             texts = batch.column(names.index(text_col)).cast(pa.binary()).to_pylist()
             new = [_without(t, s) for t, s in zip(texts, batch.column(len(names) - 1).to_pylist(), strict=True)]

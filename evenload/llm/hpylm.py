@@ -39,7 +39,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .blobs import expand, from_planes, planes, squeeze
-from .common import durable, mixed, partitions_for, text_bytes
+from .common import durable, mixed, partitions_for, pieces, text_bytes
 
 CONTEXT_BITS = 20
 CONTEXTS = 1 << CONTEXT_BITS
@@ -68,7 +68,7 @@ def _hot_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     def keep():
         out.update({w: c for w, c in seen.items() if c >= n * HOT_SHARE / 2})
 
-    for batch in batches:
+    for batch in pieces(batches):
         for text in text_bytes(batch.column(0)):
             words = tokens(text)
             seen.update(words)
@@ -91,7 +91,7 @@ def _occurrences(buckets: int, hot: frozenset[bytes]):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         number, texts, train, ids, size = TaskContext.get().partitionId() << 32, [], [], [], 0
-        for batch in batches:
+        for batch in pieces(batches):
             for t, text, i in zip(batch.column(0).to_pylist(), text_bytes(batch.column(1)), batch.column(2).to_pylist(), strict=True):
                 texts.append(text)
                 train.append(bool(t))

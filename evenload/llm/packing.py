@@ -27,10 +27,11 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import durable, partitions_for, slices, text_bytes, with_fields
+from .common import pieces as narrow
 
 SIZE = 4096
 END_ID = 1
-WORDS_KEPT = 400_000
+WORDS_KEPT = 300_000
 PLAN_LIMIT = 1_000_000
 
 
@@ -132,7 +133,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, text_col: str = "text", s
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokens, end = _tokens(tokenizer_path), np.asarray([end_id], "<u4").tobytes()
-        for batch in batches:
+        for batch in narrow(batches):
             rows, piece, start, ids = [], [], [], []
             held = 0
 
