@@ -164,6 +164,8 @@ class Totals:
 
 
 STRENGTH = 1.0
+#: Sums travel as whole numbers of 1 / UNITS: about 1e-10 is lost for each bucket that a document has words in.
+UNITS = 1 << 32
 
 
 def _discount(once: int, twice: int) -> float:
@@ -194,7 +196,21 @@ class Spelling:
         at = np.arange(size.sum()) + 2 + np.repeat(np.arange(len(words)), size)
         return (raw[at - 2] << 16) | (raw[at - 1] << 8) | raw[at], begins
 
-    def log(self, words: list[bytes]) -> np.ndarray:
+    @staticmethod
+    def count(words: list[bytes], at_once: int = 20_000) -> tuple[np.ndarray, np.ndarray]:
+        """The trigrams of all words, ascending, and how often each occurs."""
+        keys, counts = np.empty(0, np.int64), np.empty(0, np.int64)
+        for k in range(0, len(words), at_once):
+            own, n = np.unique(Spelling.codes(words[k : k + at_once])[0], return_counts=True)
+            keys, index = np.unique(np.concatenate([keys, own]), return_inverse=True)
+            counts = np.bincount(index, np.concatenate([counts, n]), len(keys)).astype(np.int64)
+        return keys, counts
+
+    def log(self, words: list[bytes], at_once: int = 20_000) -> np.ndarray:
+        parts = [self._log(words[k : k + at_once]) for k in range(0, len(words), at_once)]
+        return np.concatenate(parts) if parts else np.empty(0)
+
+    def _log(self, words: list[bytes]) -> np.ndarray:
         codes, begins = self.codes(words)
         low = np.zeros(len(codes))
         if len(self.keys):
@@ -279,7 +295,7 @@ class Bucket:
         numbers = _Numbers()
         word, context, self.docs, train, self.edges = [], [], [], [], [0]
         for r in rows:
-            own = np.fromiter(map(numbers.__getitem__, expand(r["words"]).split(b"\n")), np.int64)
+            own = np.fromiter(map(numbers.__getitem__, expand(r["words"]).split(b"\n")), np.int32)
             word.append(np.repeat(own, from_planes(r["counts"], np.uint32)))
             context.append(from_planes(r["contexts"], np.uint32))
             doc = from_planes(r["docs"], np.uint32)
@@ -287,11 +303,20 @@ class Bucket:
             train.append(np.unpackbits(np.frombuffer(r["train"], np.uint8))[doc].astype(bool))
             self.edges.append(self.edges[-1] + len(doc))
         self.words = list(numbers)
-        key = (np.concatenate(word) << CONTEXT_BITS) | np.concatenate(context)
+        del numbers
+        key = np.concatenate(word).astype(np.int64)
+        key <<= CONTEXT_BITS
+        key |= np.concatenate(context)
         del word, context
         train = np.concatenate(train)
-        keys, self.dish = np.unique(key, return_inverse=True)
-        self.dish = self.dish.astype(np.int32)
+        order = np.argsort(key).astype(np.int32)
+        key = key[order]
+        fresh = np.r_[True, key[1:] != key[:-1]]
+        keys = key[fresh]
+        del key
+        self.dish = np.empty(len(order), np.int32)
+        self.dish[order] = np.cumsum(fresh, dtype=np.int32) - 1
+        del order, fresh
         self.word, self.context = (keys >> CONTEXT_BITS).astype(np.int32), (keys & (CONTEXTS - 1)).astype(np.int32)
         self.c = np.bincount(self.dish[train], minlength=len(keys))
         self.c_word = np.bincount(self.word, self.c, len(self.words)).astype(np.int64)
@@ -315,7 +340,8 @@ class Bucket:
         self.hot_before = {n: own[n] for n, _ in self.spread(totals)}
         self.others = totals.tables[self.context] - self.t
         self.t_before = self.t.copy()
-        self.log_base = totals.spelling.log(self.words)
+        if not hasattr(self, "log_base"):
+            self.log_base = totals.spelling.log(self.words)
         self.all_tables = int(totals.tables.sum())
 
     def parent(self, totals: Totals) -> np.ndarray:
@@ -351,7 +377,11 @@ def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[Bucket]:
             if r["bucket"] >= 0:
                 rows.setdefault(r["bucket"], []).append(r)
     for number in sorted(rows):
-        yield Bucket(number, sorted(rows.pop(number), key=lambda r: r["batch"]))
+        own = sorted(rows.pop(number), key=lambda r: r["batch"])
+        bucket = Bucket(number, own)
+        for r in own:  # taken over
+            r.update(words=None, contexts=None, docs=None)
+        yield bucket
 
 
 TOLD = "kind string, key long, word binary, value long, data binary"
@@ -385,7 +415,7 @@ def _count(hot: frozenset[bytes]):
             cold = np.fromiter((w not in hot for w in b.words), bool, len(b.words))
             known = b.c_word > 0
             spelled = [w for w, k in zip(b.words, (known & cold).tolist(), strict=True) if k]
-            keys, counts = np.unique(Spelling.codes(spelled)[0], return_counts=True) if spelled else (np.empty(0, np.int64),) * 2
+            keys, counts = Spelling.count(spelled)
             root = np.bincount(b.word, b.t, len(b.words))[cold]
             rows = _tell_tables(b, hot) + _by_range("customers", np.bincount(b.context, b.c, CONTEXTS).astype(np.int64))
             rows += [_told("hot", 0, w, b.c_word[n]) for n, w in enumerate(b.words) if not cold[n]]
@@ -432,8 +462,8 @@ def _score(first, second):
             for r, docs, at, end in zip(b.rows, b.docs, b.edges[:-1], b.edges[1:], strict=True):
                 dish = b.dish[at:end]
                 some, index = np.unique(docs, return_inverse=True)
-                sums = [np.bincount(index, x[dish]) for x in (score, base, known)]
-                yield pa.RecordBatch.from_arrays([pa.array([r["batch"]]), pa.array([planes(some)], pa.binary()), pa.array([squeeze(np.concatenate(sums).tobytes())], pa.binary()), *[pa.array([None], pa.binary())] * 4], BACK_NAMES)
+                sums = [np.rint(np.bincount(index, x[dish]) * unit).astype(np.int64) for x, unit in ((score, UNITS), (base, UNITS), (known, 1))]
+                yield pa.RecordBatch.from_arrays([pa.array([r["batch"]]), pa.array([planes(np.diff(some, prepend=np.uint32(0)))], pa.binary()), pa.array([planes(np.concatenate(sums))], pa.binary()), *[pa.array([None], pa.binary())] * 4], BACK_NAMES)
 
     return run
 
@@ -449,8 +479,9 @@ def _merge(table: pa.Table) -> pa.Table:
     total = np.zeros((3, len(length)))
     for docs, sums in zip(table.column("docs").to_pylist(), table.column("sums").to_pylist(), strict=True):
         if sums is not None:
-            at = from_planes(docs, np.uint32)
-            total[:, at] += np.frombuffer(expand(sums)).reshape(3, -1)
+            at = np.cumsum(from_planes(docs, np.uint32))
+            total[:, at] += from_planes(sums, np.int64).reshape(3, -1)
+    total[:2] /= UNITS
     nulls = from_planes(meta["nulls"], np.uint8).astype(bool)
     ids = [None if z else i for i, z in zip(expand(meta["ids"]).split(b"\n")[:-1], nulls.tolist(), strict=True)]
     held = ~np.unpackbits(np.frombuffer(meta["train"], np.uint8))[: len(length)].astype(bool)
