@@ -468,7 +468,7 @@ def unreachable_objective(spark, sf_dir):
 def sample_sizes(spark: SparkSession, sf_dir: str, slots: list[int], **options) -> list[tuple]:
     out = []
     for r in slots:
-        plan = build_plan(W.loader(spark, sf_dir, "zipf10"), r, variance.Objective(0.3, 0.9), options=Options(s=1.0, finite=False, **options))
+        plan = build_plan(W.loader(spark, sf_dir, "zipf10"), r, variance.Objective(0.3, 0.9), limits=Limits(growth=1.25), options=Options(**{"split": "range", "s": 1.0, "finite": False} | options))
         out.append((r, plan.trace[-1][2], plan.reason, round(plan.planned_factor, 4)))
     return out
 
