@@ -71,7 +71,7 @@ def fanout_profile(spark, sf_dir):
     return sampler.fanout(table(spark, sf_dir, "documents", "text"), F.size(words(F.col("text")))).withColumn("tail_share", F.round("tail_share", 9))
 
 
-@query("linear_key_load", f"SELECT bkey, n, bytes, round(10.0 + n + 0.01 * bytes, 6) AS load FROM (SELECT bkey, count(*) AS n, sum(nbytes)::BIGINT AS bytes FROM {ZIPF} GROUP BY bkey)")
+@query("linear_key_load", f"SELECT bkey, n, bytes, round(10.0::DOUBLE + n + 0.01::DOUBLE * bytes, 6) AS load FROM (SELECT bkey, count(*) AS n, sum(nbytes)::BIGINT AS bytes FROM {ZIPF} GROUP BY bkey)")
 def linear_key_load(spark, sf_dir):
     return sampler.key_stats(_keyed(spark, sf_dir)).select("bkey", "n", "bytes", F.round(FULL.expr(F.col("n"), F.col("bytes")), 6).alias("load"))
 
@@ -79,7 +79,7 @@ def linear_key_load(spark, sf_dir):
 _HASHED = f"(SELECT *, {md5_sql('bkey')} % {R} AS slot FROM {ZIPF})"
 
 
-@query("linear_slot_load", f"SELECT slot::INT AS slot, round(10.0 * count(DISTINCT bkey) + count(*) + 0.01 * sum(nbytes), 6) AS load FROM {_HASHED} GROUP BY slot")
+@query("linear_slot_load", f"SELECT slot::INT AS slot, round(10.0::DOUBLE * count(DISTINCT bkey) + count(*) + 0.01::DOUBLE * sum(nbytes), 6) AS load FROM {_HASHED} GROUP BY slot")
 def linear_slot_load(spark, sf_dir):
     loads = measure.slot_loads(baselines.hashed(_keyed(spark, sf_dir), R, md5_slot), R, FULL)
     return loads.where("records > 0").select("slot", F.round("load", 6).alias("load"))
@@ -122,7 +122,7 @@ def key_count_moments(spark, sf_dir):
 Z95 = variance.Objective(0.1, 0.95).threshold(R)
 
 
-@query("stop_test", f"""SELECT max(v / (e * e)) <= {Z95!r} AS passed, round(max(v / (e * e)), 9) AS max_cv2, round({Z95!r}, 9) AS "limit" FROM (
+@query("stop_test", f"""SELECT max(v / (e * e)) <= {Z95!r} AS passed, round(max(v / (e * e)), 9) AS max_cv2, round({Z95!r}::DOUBLE, 9) AS "limit" FROM (
 SELECT {md5_sql('bkey')} % {R} AS slot, sum(t * n / s) AS e, sum(t * (n / s) * (1 - n / s) + t * t * (n / s) * (1 - n / s) / s) AS v FROM (SELECT bkey, count(*)::DOUBLE AS n FROM {SAMPLED} GROUP BY bkey),
 (SELECT count(*)::DOUBLE AS s FROM {SAMPLED}), (SELECT count(*)::DOUBLE AS t FROM lineitem) GROUP BY 1)""")
 def stop_test(spark, sf_dir):
@@ -478,7 +478,7 @@ def sample_size_grid(spark, sf_dir):
     return spark.createDataFrame(sample_sizes(spark, sf_dir, [8, 16, 32]), "slots int, records long, reason string, planned double")
 
 
-_SIM = f"""SELECT r, m, run, {md5_sql("run || '|' || i")} % r AS slot, {md5_sql("'u' || run || '|' || i")} / 4294967296.0 * m AS load FROM (SELECT unnest([10, 100]) AS r), (SELECT unnest([0.1, 0.5, 1.0]) AS m), (SELECT unnest(range(3)) AS run), LATERAL (SELECT unnest(range((2 * r / m)::BIGINT)) AS i)"""
+_SIM = f"""SELECT r, m, run, {md5_sql("run || '|' || i")} % r AS slot, {md5_sql("'u' || run || '|' || i")} / 4294967296.0 * m AS load FROM (SELECT unnest([10, 100]) AS r), (SELECT unnest([0.1, 0.5, 1.0]::DOUBLE[]) AS m), (SELECT unnest(range(3)) AS run), LATERAL (SELECT unnest(range((2 * r / m)::BIGINT)) AS i)"""
 
 
 def simulated(spark: SparkSession) -> DataFrame:

@@ -160,7 +160,7 @@ def agg_stats(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.round(F.var_samp(q), 6).alias("variance"), F.round(F.stddev_samp(q), 6).alias("deviation"), F.round(F.corr(q, p), 6).alias("correlation"), F.round(F.regr_slope(p, q), 4).alias("slope"))
 
 
-@query("win_rank", "SELECT o_orderkey, row_number() OVER w AS n, rank() OVER w AS r, dense_rank() OVER w AS d, ntile(4) OVER w AS q FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey)")
+@query("win_rank", "SELECT o_orderkey, (row_number() OVER w)::INT AS n, (rank() OVER w)::INT AS r, (dense_rank() OVER w)::INT AS d, (ntile(4) OVER w)::INT AS q FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey)")
 def win_rank(spark, sf_dir):
     w = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
     return table(spark, sf_dir, "orders").select("o_orderkey", F.row_number().over(w).alias("n"), F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("d"), F.ntile(4).over(w).alias("q"))
