@@ -323,6 +323,7 @@ class Bucket:
         self.live = np.flatnonzero(self.c)
         self.t = (self.c > 0).astype(np.int64)
         self.rng = np.random.default_rng([SEED, number])
+        self.log_base: np.ndarray | None = None
 
     def root_customers(self, totals: Totals) -> np.ndarray:
         """Tables that serve each word, of all contexts; those of spread words from all buckets."""
@@ -340,7 +341,7 @@ class Bucket:
         self.hot_before = {n: own[n] for n, _ in self.spread(totals)}
         self.others = totals.tables[self.context] - self.t
         self.t_before = self.t.copy()
-        if not hasattr(self, "log_base"):
+        if self.log_base is None:
             self.log_base = totals.spelling.log(self.words)
         self.all_tables = int(totals.tables.sum())
 

@@ -25,7 +25,7 @@ K = 2
 BINS = 64
 PLACE_BITS = 22
 #: Neighbours in the order of ids meet by runs of about this many ids.
-RUN = 2048
+RUN = 1024
 
 
 def _let(value: Column, body) -> Column:
