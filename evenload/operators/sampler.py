@@ -8,6 +8,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+MASK, MIX = 0xFFFFFFFF, 0x45D9F3B
 STATS = ("n", "bytes", "bytes_sq")
 
 
@@ -45,8 +46,22 @@ def block_order(blocks: DataFrame, seed: int = 0) -> DataFrame:
 
 
 def block_position(block: Column, seed: int = 0) -> Column:
-    """The same order as a number in 0..2^32-1; a range of it is a random sample of blocks, found without listing or sorting them."""
-    return F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}|"), block.cast("string")).cast("binary")), 1, 8), 16, 10).cast("long")
+    """The same idea as a number in 0..2^32-1; a range of it is a random sample of blocks, found without listing or sorting them.
+
+    Integer arithmetic only (two rounds of shift, xor and multiply), so a row that isn't chosen costs next to nothing.
+    """
+    x = (block.cast("long") + F.lit(seed * 1_000_003 + 1)).bitwiseAND(F.lit(MASK))
+    for _ in range(2):
+        x = (x.bitwiseXOR(F.shiftright(x, 16)) * F.lit(MIX)).bitwiseAND(F.lit(MASK))
+    return x.bitwiseXOR(F.shiftright(x, 16))
+
+
+def block_position_sql(block: str, seed: int = 0) -> str:
+    """The same in DuckDB."""
+    x = f"((({block})::BIGINT + {seed * 1_000_003 + 1}) & {MASK})"
+    for _ in range(2):
+        x = f"((xor({x}, {x} >> 16) * {MIX}) & {MASK})"
+    return f"xor({x}, {x} >> 16)"
 
 
 def first_rows(df: DataFrame, block: Column, order: str, n: int) -> DataFrame:

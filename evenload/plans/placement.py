@@ -20,6 +20,8 @@ from ..operators.split import range_pivots, shard_count
 from ..operators.tiers import light_cutoff
 from ..operators.variance import Objective, count_moments, delta_min, hash_shard_moments, load_moments, range_shard_moments, required_sample, stop_test
 
+#: The part of a slot's variance that hashed light keys may use up; the rest is for the sampled loads.
+LIGHT_PART = 0.25
 TRACE = "round int, blocks_share double, records long, max_cv2 double, limit double, passed boolean, n_required double, heavy int, middle int, light int, ms long"
 
 
@@ -137,7 +139,7 @@ def place(
         e_total += e
     a = e_total / slots
     limit = objective.threshold(slots, model)
-    budget = c.light_budget if c.light_budget is not None else limit
+    budget = c.light_budget if c.light_budget is not None else LIGHT_PART * limit
     u, phi = light_cutoff([m[4] for m in moments], slots, budget, e_total)
     items: list[Row] = []
     for key, p, mean, var_b, e, v in moments:

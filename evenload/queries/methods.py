@@ -29,7 +29,7 @@ def block_order(spark, sf_dir):
     return sampler.block_order(blocks, 7)
 
 
-_AT = md5_sql("'0|' || (l_orderkey // 16)")
+_AT = sampler.block_position_sql("l_orderkey // 16")
 SAMPLED = f"(SELECT * FROM {ZIPF} WHERE {_AT} < {int(0.2 * 2**32)})"
 
 
@@ -44,7 +44,7 @@ def sample_first_rows(spark, sf_dir):
 
 
 @query("record_size_ci", f"""SELECT n, round(mean, 6) AS mean, round(1.96 * sqrt(var / n), 6) AS half_width, 1.96 * sqrt(var / n) <= 0.05 * mean AS certain
-FROM (SELECT count(*) AS n, avg(nbytes) AS mean, var_samp(nbytes) AS var FROM (SELECT octet_length(encode(text)) AS nbytes FROM documents WHERE {md5_sql("'0|' || (doc_id // 8)")} < {int(0.5 * 2**32)}))""")
+FROM (SELECT count(*) AS n, avg(nbytes) AS mean, var_samp(nbytes) AS var FROM (SELECT octet_length(encode(text)) AS nbytes FROM documents WHERE {sampler.block_position_sql("doc_id // 8")} < {int(0.5 * 2**32)}))""")
 def record_size_ci(spark, sf_dir):
     rows = sampler.sample(W.languages(spark, sf_dir), 0.0, 0.5).mapped()
     one = rows.agg(F.count("*").alias("n"), F.avg("nbytes").alias("mean"), F.var_samp("nbytes").alias("var"))
@@ -468,7 +468,7 @@ def unreachable_objective(spark, sf_dir):
 def sample_sizes(spark: SparkSession, sf_dir: str, slots: list[int], **options) -> list[tuple]:
     out = []
     for r in slots:
-        plan = build_plan(W.loader(spark, sf_dir, "zipf10"), r, variance.Objective(0.3, 0.9), limits=Limits(growth=1.25), options=Options(**{"split": "range", "s": 1.0, "finite": False} | options))
+        plan = build_plan(W.loader(spark, sf_dir, "zipf10"), r, variance.Objective(0.3, 0.9), limits=Limits(growth=1.5), options=Options(**{"split": "range", "s": 1.0, "finite": False} | options))
         out.append((r, plan.trace[-1][2], plan.reason, round(plan.planned_factor, 4)))
     return out
 
