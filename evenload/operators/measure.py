@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -55,3 +55,24 @@ def running_share(loads: DataFrame, load: str = "load", key: str = "bkey", top:
     first = loads.orderBy(F.desc(load), key).limit(top).crossJoin(F.broadcast(total))
     run = F.sum(load).over(Window.orderBy(F.desc(load), key).rowsBetween(Window.unboundedPreceding, 0))
     return first.select(key, load, F.round(run / F.col("__t"), 9).alias("running_share"))
+
+
+TASK_LOG = """Event string, `Stage ID` int, `Task Info` struct<Index: int, `Launch Time`: bigint, `Finish Time`: bigint>,
+`Task Metrics` struct<`Executor Run Time`: bigint, `Disk Bytes Spilled`: bigint,
+`Shuffle Read Metrics`: struct<`Remote Bytes Read`: bigint, `Local Bytes Read`: bigint, `Fetch Wait Time`: bigint, `Total Records Read`: bigint>,
+`Output Metrics`: struct<`Bytes Written`: bigint>>"""
+
+
+def task_times(spark: SparkSession, event_log: str) -> DataFrame:
+    """Rows (stage, slot, run_ms, fetch_wait_ms, records, read_bytes, spilled_bytes, written_bytes) from Spark's event log.
+
+    After the direct shuffle a task's index is its slot, so these are the parts of each slot's load: fetch, merge, reduce, write.
+    """
+    log = spark.read.schema(TASK_LOG).json(event_log).where("Event = 'SparkListenerTaskEnd'")
+    m, r = F.col("`Task Metrics`"), F.col("`Task Metrics`.`Shuffle Read Metrics`")
+    return log.select(
+        F.col("`Stage ID`").alias("stage"), F.col("`Task Info`.Index").alias("slot"), m["Executor Run Time"].alias("run_ms"),
+        r["Fetch Wait Time"].alias("fetch_wait_ms"), r["Total Records Read"].alias("records"),
+        (r["Remote Bytes Read"] + r["Local Bytes Read"]).alias("read_bytes"), m["Disk Bytes Spilled"].alias("spilled_bytes"),
+        m["Output Metrics"]["Bytes Written"].alias("written_bytes"),
+    )

@@ -106,6 +106,11 @@ def design_effect(mapped: DataFrame, total_keys: int | None = None) -> DataFrame
     return row.select("bkey", "nk", (between / (F.col("n") * p * (1 - p))).alias("deff"))
 
 
+def effective_sample(n: float, deff: float) -> float:
+    """How many independent records the n records of correlated blocks are worth."""
+    return n / max(deff, 1.0)
+
+
 def fanout(source: DataFrame, size: Column) -> DataFrame:
     """Outputs per input row: mean, largest, and the share of output made by the rows above ten times the mean. Warns of rare rows that map to very much."""
     one = source.select(size.cast("long").alias("f"))

@@ -6,7 +6,7 @@ import hashlib
 import math
 import time
 from collections import defaultdict
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
@@ -54,6 +54,7 @@ class Options:
     seed: int = 0
     light_budget: float | None = None
     planned_factor: float | None = None
+    heavy_rule: Callable[[float, float], bool] | None = None  # (load, mean slot load) -> whether to split
 
 
 @dataclass(frozen=True)
@@ -143,7 +144,8 @@ def place(
     u, phi = light_cutoff([m[4] for m in moments], slots, budget, e_total)
     items: list[Row] = []
     for key, p, mean, var_b, e, v in moments:
-        if e > a and c.split != "never":
+        big = c.heavy_rule(e, a) if c.heavy_rule else e > a
+        if big and c.split != "never":
             q = shard_count(e, a, c.s, c.min_shard_load)
             cuts = (pivots or {}).get(key) if c.split == "range" else None
             if c.split == "range" and cuts is not None:
@@ -156,7 +158,7 @@ def place(
                 items += [Row(key, "heavy", kind, k, q, edges[k], edges[k + 1], -1, se, sv) for k in range(q)]
                 continue
         if e > u * a:
-            items.append(Row(key, "heavy" if e > a else "middle", "whole", 0, 1, None, None, -1, e, v))
+            items.append(Row(key, "heavy" if big else "middle", "whole", 0, 1, None, None, -1, e, v))
     base = [phi * a + (base_load[s] if base_load else 0.0) for s in range(slots)]
     if c.packer == "variance_aware":
         put = packing.variance_aware([r.e_load for r in items], [r.v_load for r in items], slots, base=base)

@@ -172,6 +172,16 @@ def test_ranges_of_documents(spark, sf01):
     assert all(x.b < y.a for x, y in zip(spans, spans[1:], strict=False))
 
 
+def test_rule_for_heavy_keys_and_task_times(spark, tmp_path):
+    stats = [(k, n, n, n) for k, n in zip("abcdef", (50, 20, 12, 9, 6, 3), strict=True)]
+    rows, _, _ = place(stats, 4, 100, 100, Objective(), LinearLoad(), Options(s=2.0, light_budget=0.0, heavy_rule=lambda e, a: e > a / 2))
+    assert {r.bkey for r in rows if r.tier == "heavy"} == {"a", "b"} and sum(r.bkey == "b" for r in rows) == 2
+    assert sampler.effective_sample(100, 4.0) == 25 and sampler.effective_sample(100, 0.5) == 100
+    line = '{"Event":"%s","Stage ID":3,"Task Info":{"Index":7,"Launch Time":1,"Finish Time":9},"Task Metrics":{"Executor Run Time":5,"Disk Bytes Spilled":0,"Shuffle Read Metrics":{"Remote Bytes Read":2,"Local Bytes Read":3,"Fetch Wait Time":1,"Total Records Read":11},"Output Metrics":{"Bytes Written":4}}}'
+    (tmp_path / "log").write_text("\n".join(line % e for e in ("SparkListenerTaskEnd", "SparkListenerTaskStart")))
+    assert [tuple(r) for r in measure.task_times(spark, str(tmp_path / "log")).collect()] == [(3, 7, 5, 1, 11, 5, 0, 4)]
+
+
 def test_balancer_off_and_classes(spark, sf001):
     inp = W.suppliers(spark, sf001)
     on, off = (run_job(inp, 4, F.count("*").alias("n"), balance=b, objective=Objective(0.5, 0.9)) for b in (True, False))
