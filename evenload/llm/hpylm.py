@@ -2,8 +2,9 @@
 
 Words, and an end of text, are drawn from context restaurants, one for the word before (contexts are hashed to ``CONTEXTS``
 restaurants, so that what describes them all is of bounded size and may be broadcast). All context restaurants share one
-parent, the unigram restaurant, whose base is a proper distribution over strings: a byte trigram model of the spellings of the
-training words. A token's probability in context u is
+parent, the unigram restaurant. Its base is uniform over the training words and one type for all others, the space that the
+base score is over too; or, with base='spelling', a distribution over all strings: a byte trigram model of the training words.
+A token's probability in context u is
 
     (c_uw - d t_uw + (theta + d T_u) P(w)) / (theta + c_u)
 
@@ -19,7 +20,7 @@ totals go by the driver. What tasks need of each other are totals by context: tw
 Buckets work on the totals of the sweep before. Scores go back as sums by batch of documents, not by token.
 
 Cases: null or empty text: the end alone is scored. Null ids and repeated rows are scored as rows of their own. Without any
-training rows, base scores and scores come from the smoothing alone. An empty table gives an empty result. Very long texts are
+training rows all words are of the one other type, so base scores and scores are 0. An empty table gives an empty result. Very long texts are
 scored whole. Ids may be of any type; extra columns are not used.
 """
 
@@ -152,8 +153,14 @@ class Totals:
     root_once: int = 0
     root_twice: int = 0
     root_tables: int = 0
+    base: str = "uniform"
     spelling: Spelling | None = None
 
+    def log_base(self, words: list[bytes]) -> np.ndarray:
+        if self.base == "spelling":
+            return self.spelling.log(words)
+        return np.full(len(words), -math.log(self.v + 1))
+
     @property
     def discount(self) -> float:
         return _discount(self.once, self.twice)
@@ -342,7 +349,7 @@ class Bucket:
         self.others = totals.tables[self.context] - self.t
         self.t_before = self.t.copy()
         if self.log_base is None:
-            self.log_base = totals.spelling.log(self.words)
+            self.log_base = totals.log_base(self.words)
         self.all_tables = int(totals.tables.sum())
 
     def parent(self, totals: Totals) -> np.ndarray:
@@ -408,7 +415,7 @@ def _tell_tables(b: Bucket, hot: frozenset[bytes]) -> list[tuple]:
     return out + [_told("hot_tables", 0, w, own[n]) for n, w in enumerate(b.words) if w in hot]
 
 
-def _count(hot: frozenset[bytes]):
+def _count(hot: frozenset[bytes], base: str):
     """First totals: every dish has one table."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -416,7 +423,7 @@ def _count(hot: frozenset[bytes]):
             cold = np.fromiter((w not in hot for w in b.words), bool, len(b.words))
             known = b.c_word > 0
             spelled = [w for w, k in zip(b.words, (known & cold).tolist(), strict=True) if k]
-            keys, counts = Spelling.count(spelled)
+            keys, counts = Spelling.count(spelled if base == "spelling" else [])
             root = np.bincount(b.word, b.t, len(b.words))[cold]
             rows = _tell_tables(b, hot) + _by_range("customers", np.bincount(b.context, b.c, CONTEXTS).astype(np.int64))
             rows += [_told("hot", 0, w, b.c_word[n]) for n, w in enumerate(b.words) if not cold[n]]
@@ -506,7 +513,7 @@ def _gather(told: DataFrame, totals: Totals) -> Totals:
     value = {r.kind: r.value for r in small if r.word is None}
     words = {k: {bytes(r.word): r.value for r in small if r.kind == k} for k in ("hot", "hot_tables")}
     hot = words["hot"] or totals.hot
-    out = Totals(hot, words["hot_tables"], totals.n, totals.v, arrays["customers"], arrays["tables"], totals.once, totals.twice, totals.root_once, totals.root_twice, 0, totals.spelling)
+    out = Totals(hot, words["hot_tables"], totals.n, totals.v, arrays["customers"], arrays["tables"], totals.once, totals.twice, totals.root_once, totals.root_twice, 0, totals.base, totals.spelling)
     for k, v in value.items():
         setattr(out, k, v)
     if not arrays["customers"].any():
@@ -527,7 +534,7 @@ def _gather(told: DataFrame, totals: Totals) -> Totals:
     return out
 
 
-def score(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str = "text", base: str = "uniform") -> DataFrame:
     """Rows (id, held_out, n_tokens, n_known, train_tokens, base_score, score) for every row of docs.
 
     train: which rows are learnt from. Scores are log10 probabilities of whole texts with their ends.
@@ -544,7 +551,7 @@ def score(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str
     rows = source.mapInArrow(_occurrences(buckets, hot), ROWS)
     place = F.when(F.col("bucket") >= 0, F.col("bucket")).otherwise(-1 - F.col("bucket"))
     rows = durable(rows.repartitionById(buckets, place))
-    first = _gather(rows.mapInArrow(_count(hot), TOLD), Totals())
+    first = _gather(rows.mapInArrow(_count(hot, base), TOLD), Totals(base=base))
     shared = context.broadcast(first)
     second = context.broadcast(_gather(rows.mapInArrow(_burn(shared, hot), TOLD), first))
     back = rows.mapInArrow(_score(shared, second), BACK)

@@ -134,7 +134,8 @@ def links(distinct: DataFrame, count: int) -> DataFrame:
     """distinct: one column fp, each value once. Rows (a, b) that connect all fingerprints within RADIUS bits."""
     spark = distinct.sparkSession
     n = partitions_for(spark, count * BLOCKS * (65 - 64 // BLOCKS), ROWS_PER_TASK)
-    found = durable(distinct.select("fp").mapInArrow(_emit, "key long, fp long").repartition(n, "key").mapInArrow(_verify, "a long, b long"))
+    spread = distinct.select("fp").repartition(partitions_for(spark, count, 20_000))  # eight bytes a row, before there are many
+    found = durable(spread.mapInArrow(_emit, "key long, fp long").repartition(n, "key").mapInArrow(_verify, "a long, b long"))
     dense = found.where("b is null").select(F.col("a").alias("fp")).distinct()
     sure = found.where("b is not null")
     return sure if dense.isEmpty() else sure.union(_dense_links(dense))

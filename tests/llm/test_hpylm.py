@@ -94,12 +94,21 @@ def test_probabilities_sum_below_one(spark, monkeypatch):
     assert tail["zz"] < min(tail["b"], tail["c"])
 
 
+def test_spelling_base(spark, sf001):
+    docs = spark.read.parquet(f"{sf001}/documents.parquet")
+    flat, spelled = ({r.id: r for r in hpylm.score(docs, ~held_out(), base=b).collect()} for b in ("uniform", "spelling"))
+    assert flat.keys() == spelled.keys()
+    assert all(flat[i].base_score == spelled[i].base_score and spelled[i].score < 0 for i in flat)
+    assert any(abs(flat[i].score - spelled[i].score) > 1e-6 for i in flat)
+
+
 def test_edges(spark):
     rows = [(1, None), (1, None), (None, "A b"), (2, ""), (3, "x\ny\tz " * 60_000)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     for train in (F.lit(True), F.lit(False), F.lit(None).cast("boolean")):
         out = hpylm.score(df, train).collect()
         assert sorted((r.id is None, r.id or 0, r.n_tokens) for r in out) == [(False, 1, 1), (False, 1, 1), (False, 2, 1), (False, 3, 180_001), (True, 0, 3)]
-        assert all(r.score < 0 and math.isfinite(r.score) for r in out)
+        assert all(r.score <= 0 and math.isfinite(r.score) for r in out)
+        assert all(r.score == r.base_score == 0 for r in out if not r.train_tokens)  # one type, for all words: certain
     assert hpylm.score(df.where("false"), F.lit(True)).count() == 0
     assert {r.held_out for r in hpylm.perplexity(hpylm.score(df, F.col("doc_id") == 3)).collect()} == {True, False}
