@@ -3,9 +3,9 @@
 fit() counts, over labelled documents, in how many toxic and other documents each word and each word beginning occurs, and
 takes as terms those whose association with the label is strong (a likelihood-ratio test) and precise. Beginnings that are
 precise while the beginning one letter shorter isn't become stems, which catch inflected forms. score() looks up every word of
-a text: exact terms and stems first; else the word's Levenshtein automaton is intersected with the trie of terms, which finds
-misspelled terms (MAX_EDITS edits; terms of MIN_FUZZY letters or more). Words that occur in harmless labelled documents are
-never taken for misspellings. Each hit is judged in its context window: inside quotation marks, or near a word of reporting,
+a text: exact terms and stems first; else the word's Levenshtein automaton is intersected with the trie of learnt words, which
+finds misspelled ones (MAX_EDITS edits, or two neighbouring letters exchanged; all learnt words of MIN_FUZZY letters or more,
+those that a stem stands for too). Words that occur in harmless labelled documents are never taken for misspellings. Each hit is judged in its context window: inside quotation marks, or near a word of reporting,
 it counts as quotation, else as abuse; the features keep the two apart and a logistic regression weighs them.
 
 Bounds, all documented parameters: at most SAMPLE_ROWS labelled rows take part in fit() (chosen by a hash of the id); the
@@ -39,8 +39,6 @@ MIN_FUZZY = 5
 WINDOW = 12
 STEM = range(3, 9)
 MIN_TEST = 22.0
-#: Only terms this well attested are searched for in misspelled forms.
-MIN_FUZZY_TEST = 100.0
 MIN_PRECISION = 0.8
 KEPT_WORDS = 200_000
 THRESHOLD = 0.3
@@ -107,7 +105,8 @@ class Trie:
 class Model:
     terms: dict[str, float] = field(default_factory=dict)
     stems: dict[str, float] = field(default_factory=dict)
-    attested: frozenset[str] = frozenset()
+    folded: dict[str, float] = field(default_factory=dict)  # learnt words that a stem stands for
+    attested: frozenset[str] | None = None  # if given, only these are searched for in misspelled forms
     harmless: frozenset[str] = frozenset()
     weights: list[float] = field(default_factory=lambda: [0.0] * FEATURES + [-2.0])
 
@@ -118,7 +117,9 @@ class Matcher(dict):
     def __init__(self, model: Model):
         super().__init__()
         self.model = model
-        fuzzy = [t for t in model.terms if len(t) >= MIN_FUZZY and t in model.attested]
+        self.searched = {t: w for t, w in (model.terms | model.folded).items() if len(t) >= MIN_FUZZY and (model.attested is None or t in model.attested)}
+        fuzzy = list(self.searched)
+        self.swapped = {t[:k] + t[k + 1] + t[k] + t[k + 2 :]: t for t in sorted(fuzzy, reverse=True) for k in range(len(t) - 1)}
         self.heads, self.tails = self._tries(fuzzy, lambda t, k: t[:k]), self._tries(fuzzy, lambda t, k: t[k:])
         self.head_sizes = sorted({len(x) for x, _ in self.heads})
         self.tail_sizes = sorted({len(x) for x, _ in self.tails})
@@ -144,6 +145,10 @@ class Matcher(dict):
                 found += trie.search(word, MAX_EDITS)
         return min(found, key=lambda x: (x[1], x[0]), default=None)
 
+    def misspelled(self, word: str) -> str | None:
+        """The learnt word that this one is an edit, or an exchange of neighbouring letters, away from."""
+        return found[0] if (found := self.near(word)) else self.swapped.get(word)
+
     def kind(self, word: str) -> tuple[int, float] | None:
         if (w := self.model.terms.get(word)) is not None:
             return 0, w
@@ -152,8 +157,8 @@ class Matcher(dict):
                 return 2, w
         if word in self.model.harmless:
             return None
-        found = self.near(word)
-        return found and (1, self.model.terms[found[0]])
+        found = self.misspelled(word)
+        return found and (1, self.searched[found])
 
     def __missing__(self, word: bytes):
         if len(self) >= KEPT_WORDS:  # words met early are the frequent ones
@@ -301,7 +306,7 @@ def _lexicon(counts: DataFrame, pos: str, neg: str, all_pos: int, all_neg: int)
     model = Model()
     model.stems = {s: w for s, w in stems.items() if family[s] >= 3 and not any(s[:k] in stems for k in STEM if k < len(s))}
     model.terms = {w: x for w, x in words.items() if not any(w[:k] in model.stems for k in STEM)}
-    model.attested = frozenset(k for r in rows if r.g2 >= MIN_FUZZY_TEST and (k := bytes(r.key).decode()) in model.terms)
+    model.folded = {w: x for w, x in words.items() if w not in model.terms}
     model.harmless = frozenset(_harmless(counts.where(b > 0), model, counts.sparkSession))
     return model
 
@@ -314,7 +319,7 @@ def _harmless(counts: DataFrame, model: Model, spark: SparkSession) -> list[str]
         match = Matcher(shared.value)
         for batch in batches:
             words = [w for w in (k.decode() for k in batch.column(0).to_pylist()) if not w.endswith(" ")]
-            yield pa.RecordBatch.from_arrays([pa.array([w for w in words if w not in match.model.terms and match.near(w)], pa.string())], ["word"])
+            yield pa.RecordBatch.from_arrays([pa.array([w for w in words if w not in match.model.terms and match.misspelled(w)], pa.string())], ["word"])
 
     found = counts.select("key").mapInArrow(near, "word string")
     return [r.word for r in found.limit(20 * LEXICON_LIMIT).collect()]

@@ -64,6 +64,35 @@ def test_held_out_accuracy(spark, sf01):
         assert abs(sum(r.toxicity for r in unsure) / len(unsure) - sum(r.toxic for r in unsure) / len(unsure)) < 0.25
 
 
+def test_every_learnt_word_is_found_misspelled(spark):
+    """fit() and score() on a table too small for a term to reach a likelihood ratio of 100."""
+    rng = random.Random(2)
+    filler = ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=rng.randint(3, 9))) for _ in range(400)]
+    bad = ["zogwort", "murkel", "snarfle", "quibbo"]
+
+    def text(*extra):
+        words = rng.sample(filler, 20)
+        words[7:7] = extra
+        return " ".join(words)
+
+    spoilt = lambda w, k: w[: k % len(w)] + "y" + w[k % len(w) + 1 :]
+    docs = [(n, text(*rng.sample(bad, 2), *([spoilt(bad[n % 4], n)] if n % 2 else [])), 1) for n in range(24)]
+    docs += [(n, text(), 0) for n in range(24, 200)]
+    planted = ["zogwrot", "zogwor", "zogworrt", "murkyl", "mukrel", "snarflee", "snrafle", "xquibbo", "quibob"]
+    docs += [(1000 + n, text(w), None) for n, w in enumerate(planted)] + [(2000 + n, text(), None) for n in range(20)]
+    df = spark.createDataFrame(docs, "doc_id long, text string, toxic int")
+    model = toxicity.fit(df.select("doc_id", "text"), df.select("doc_id", "toxic"))
+    assert set(bad) <= set(model.terms) | set(model.folded)
+    got = {r.doc_id: r.toxicity for r in toxicity.score(df, model).collect()}
+    assert all(got[1000 + n] >= toxicity.THRESHOLD for n in range(len(planted)))
+    assert all(got[2000 + n] < toxicity.THRESHOLD for n in range(20))
+
+
+def test_words_that_a_stem_stands_for_are_found_misspelled():
+    match = toxicity.Matcher(toxicity.Model(stems={"idio": 3.0}, folded={"idiots": 2.5, "idiotic": 2.0}))
+    assert match[b"idiots"] == (2, 3.0) and match[b"iddiots"] == (1, 2.5) and match[b"diiotic"] == (1, 2.0) and match[b"iritic"] is None
+
+
 def test_edges(spark):
     docs = spark.createDataFrame([(1, None, 0.5), (1, None, 0.5), (2, "", 0.5), (None, "you fool", 0.5), (3, "x " * 300_000, 0.5)], "doc_id long, text string, toxicity double")
     labels = spark.createDataFrame([(1, 1), (1, 0), (2, None), (None, 1), (9, 1)], "doc_id long, toxic int")
