@@ -9,7 +9,8 @@ those that a stem stands for too). Words that occur in harmless labelled documen
 it counts as quotation, else as abuse; the features keep the two apart and a logistic regression weighs them.
 
 Bounds, all documented parameters: at most SAMPLE_ROWS labelled rows take part in fit() (chosen by a hash of the id); the
-lexicon holds at most LEXICON_LIMIT terms; both are what is broadcast.
+lexicon holds at most LEXICON_LIMIT words and as many beginnings; both are what is broadcast, with all harmless neighbours of
+the learnt words (those within an edit of at most LEXICON_LIMIT words that the labelled rows have).
 
 Cases: null or empty texts get the score of a text without hits; null labels and labels without a document are left out;
 repeated label rows count once (the larger label); repeated documents each get a row; without labelled rows, or with one label
@@ -297,7 +298,8 @@ def _lexicon(counts: DataFrame, pos: str, neg: str, all_pos: int, all_neg: int)
     part = lambda x, e: F.when(x > 0, x * F.log(x * total / e)).otherwise(0.0)
     g2 = 2 * (part(a, (a + b) * (a + c)) + part(b, (a + b) * (b + d)) + part(c, (c + d) * (a + c)) + part(d, (c + d) * (b + d)))
     strong = counts.where((a > 2) & (a / (a + b) >= MIN_PRECISION)).where(g2 >= MIN_TEST).withColumn("g2", g2)
-    rows = strong.orderBy(F.desc("g2"), "key").limit(LEXICON_LIMIT).collect()  # the lexicon's bound
+    beginning = F.substring("key", -1, 1) == F.lit(b" ")
+    rows = [r for part in (~beginning, beginning) for r in strong.where(part).orderBy(F.desc("g2"), "key").limit(LEXICON_LIMIT).collect()]  # the lexicon's bound
     weight = {bytes(r.key).decode(): math.log((r[pos] + 0.5) / (all_pos + 1)) - math.log((r[neg] + 0.5) / (all_neg + 1)) for r in rows}
     stems = {k[:-1]: w for k, w in weight.items() if k.endswith(" ")}
     words = {k: w for k, w in weight.items() if not k.endswith(" ")}
@@ -321,8 +323,7 @@ def _harmless(counts: DataFrame, model: Model, spark: SparkSession) -> list[str]
             words = [w for w in (k.decode() for k in batch.column(0).to_pylist()) if not w.endswith(" ")]
             yield pa.RecordBatch.from_arrays([pa.array([w for w in words if w not in match.model.terms and match.misspelled(w)], pa.string())], ["word"])
 
-    found = counts.select("key").mapInArrow(near, "word string")
-    return [r.word for r in found.limit(20 * LEXICON_LIMIT).collect()]
+    return [r.word for r in counts.select("key").mapInArrow(near, "word string").collect()]  # all: within an edit of the lexicon's words
 
 
 def _regression(x: np.ndarray, y: np.ndarray, n: np.ndarray, ridge: float = 0.05) -> list[float]:

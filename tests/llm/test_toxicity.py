@@ -93,6 +93,17 @@ def test_words_that_a_stem_stands_for_are_found_misspelled():
     assert match[b"idiots"] == (2, 3.0) and match[b"iddiots"] == (1, 2.5) and match[b"diiotic"] == (1, 2.0) and match[b"iritic"] is None
 
 
+def test_no_harmless_neighbour_is_dropped(spark, monkeypatch):
+    """More neighbours than twenty times the lexicon's limit, and beginnings that don't take the words' places."""
+    monkeypatch.setattr(toxicity, "LEXICON_LIMIT", 2)
+    near = sorted({"zogwort"[:k] + c + "zogwort"[k + 1 :] for k in range(7) for c in "abcdefghijklmnopqrstuvwxyz"} - {"zogwort"})
+    docs = [(n, "you zogwort and murkel", 1) for n in range(20)] + [(20 + n, f"you {w} and more", 0) for n, w in enumerate(near)]
+    df = spark.createDataFrame(docs, "doc_id long, text string, toxic int")
+    model = toxicity.fit(df.select("doc_id", "text"), df.select("doc_id", "toxic"))
+    assert set(model.terms) | set(model.folded) == {"zogwort", "murkel"}
+    assert set(near) <= model.harmless
+
+
 def test_edges(spark):
     docs = spark.createDataFrame([(1, None, 0.5), (1, None, 0.5), (2, "", 0.5), (None, "you fool", 0.5), (3, "x " * 300_000, 0.5)], "doc_id long, text string, toxicity double")
     labels = spark.createDataFrame([(1, 1), (1, 0), (2, None), (None, 1), (9, 1)], "doc_id long, toxic int")
