@@ -1,8 +1,7 @@
 """Language-model scores from a hierarchical Pitman-Yor model.
 
-Words, and an end of text, are drawn from context restaurants, one for the word before (contexts are hashed to ``CONTEXTS``
-restaurants, so that what describes them all is of bounded size and may be broadcast). All context restaurants share one
-parent, the unigram restaurant. Its base is uniform over the training words and one type for all others, the space that the
+Words, and an end of text, are drawn from context restaurants, one for each word that may stand before. They are
+known by 48 bits of that word's hash, so about v^2 / 2^49 pairs of v words share one. All context restaurants share one parent, the unigram restaurant. Its base is uniform over the training words and one type for all others, the space that the
 base score is over too; or, with base='spelling', a distribution over all strings: a byte trigram model of the training words.
 A token's probability in context u is
 
@@ -16,7 +15,8 @@ beyond. Predictive probabilities are averaged over ``SAMPLES`` samples before lo
 
 How it is spread: occurrences (word, context, document) are shuffled once, compressed, by word; so all contexts of a word, and
 its part of the parent, meet in one task. Words with over 1/500 of all tokens are spread by context as well, and their few
-totals go by the driver. What tasks need of each other are totals by context: two arrays of CONTEXTS numbers, summed by range.
+totals go by the driver. What tasks need of each other are totals by context, one entry for each word of the training vocabulary: they are
+summed by range and broadcast, so what the driver and each worker hold of them grows with the vocabulary.
 Buckets work on the totals of the sweep before. Scores go back as sums by batch of documents, not by token.
 
 Cases: null or empty text: the end alone is scored. Null ids and repeated rows are scored as rows of their own. Without any
@@ -29,7 +29,7 @@ from __future__ import annotations
 import math
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 from functools import cache
 
 import numpy as np
@@ -42,15 +42,14 @@ from pyspark.sql import functions as F
 from .blobs import expand, from_planes, planes, squeeze
 from .common import durable, mixed, partitions_for, pieces, text_bytes
 
-CONTEXT_BITS = 20
-CONTEXTS = 1 << CONTEXT_BITS
+CONTEXT_BITS = 48
 BATCH_BYTES = 8 << 20
 TOKENS_PER_BUCKET = 2_500_000
 HOT_SHARE = 0.002
 EXACT = 150
 BURN_IN = 2
 SAMPLES = 3
-RANGES = 64
+RANGE_BITS = 6
 SEED = 20240
 END = b""
 _U = np.uint64
@@ -117,14 +116,19 @@ def _batch_rows(number: int, texts, train, ids, buckets: int, hot: frozenset[byt
     before = np.r_[0, word[:-1]].astype(np.int32)  # a text begins after an end
     doc = np.repeat(np.arange(len(parts), dtype=np.uint64), length)
     h = np.fromiter((xxhash.xxh64_intdigest(w) for w in words), _U, len(words))
-    context = (mixed(h) >> _U(64 - CONTEXT_BITS))[before]
+    own_context = mixed(h) >> _U(64 - CONTEXT_BITS)
+    context = own_context[before]
     spread = np.fromiter((w in hot for w in words), bool, len(words))
     bucket = h[word]
     at = np.flatnonzero(spread[word])
     bucket[at] = mixed(bucket[at] ^ mixed(context[at]))
     bucket %= _U(buckets)
-    order = np.argsort((bucket << _U(44)) | (word.astype(_U) << _U(20)) | context, kind="stable")
-    bucket, word, context, doc = bucket[order], word[order], context[order].astype(np.uint32), doc[order].astype(np.uint32)
+    if buckets * len(words) ** 2 < 1 << 64:
+        rank, n = np.argsort(np.argsort(own_context)).astype(_U), _U(len(words))
+        order = np.argsort((bucket * n + word.astype(_U)) * n + rank[before], kind="stable")
+    else:
+        order = np.lexsort((context, word, bucket))
+    bucket, word, context, doc = bucket[order], word[order], context[order], doc[order].astype(np.uint32)
     bits = np.packbits(np.asarray(train, bool)).tobytes()
     edges = np.searchsorted(bucket, np.arange(buckets + 1, dtype=_U))
     rows = []
@@ -140,14 +144,15 @@ def _batch_rows(number: int, texts, train, ids, buckets: int, hot: frozenset[byt
 
 @dataclass
 class Totals:
-    """What all buckets have to know; of bounded size."""
+    """What all buckets have to know; three numbers for each context, the rest is of bounded size."""
 
     hot: dict[bytes, int] = field(default_factory=dict)  # word -> training tokens
     hot_tables: dict[bytes, int] = field(default_factory=dict)
     n: int = 0
     v: int = 0
-    customers: np.ndarray = field(default_factory=lambda: np.zeros(CONTEXTS, np.int64))
-    tables: np.ndarray = field(default_factory=lambda: np.zeros(CONTEXTS, np.int64))
+    contexts: np.ndarray = field(default_factory=lambda: np.empty(0, _U))  # those with training tokens, ascending
+    customers: np.ndarray = field(default_factory=lambda: np.empty(0, np.uint32))  # of each of them
+    tables: np.ndarray = field(default_factory=lambda: np.empty(0, np.uint32))
     once: int = 0
     twice: int = 0
     root_once: int = 0
@@ -156,6 +161,14 @@ class Totals:
     base: str = "uniform"
     spelling: Spelling | None = None
 
+    def of(self, contexts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Customers and tables of contexts; none of those that have no training tokens."""
+        if not len(self.contexts):
+            return np.zeros(len(contexts), np.int64), np.zeros(len(contexts), np.int64)
+        at = np.minimum(np.searchsorted(self.contexts, contexts), len(self.contexts) - 1)
+        known = self.contexts[at] == contexts
+        return tuple(np.where(known, x[at].astype(np.int64), 0) for x in (self.customers, self.tables))
+
     def log_base(self, words: list[bytes]) -> np.ndarray:
         if self.base == "spelling":
             return self.spelling.log(words)
@@ -304,7 +317,7 @@ class Bucket:
         for r in rows:
             own = np.fromiter(map(numbers.__getitem__, expand(r["words"]).split(b"\n")), np.int32)
             word.append(np.repeat(own, from_planes(r["counts"], np.uint32)))
-            context.append(from_planes(r["contexts"], np.uint32))
+            context.append(from_planes(r["contexts"], _U))
             doc = from_planes(r["docs"], np.uint32)
             self.docs.append(doc)
             train.append(np.unpackbits(np.frombuffer(r["train"], np.uint8))[doc].astype(bool))
@@ -312,9 +325,12 @@ class Bucket:
         self.words = list(numbers)
         del numbers
         key = np.concatenate(word).astype(np.int64)
-        key <<= CONTEXT_BITS
-        key |= np.concatenate(context)
-        del word, context
+        del word
+        self.contexts, index = np.unique(np.concatenate(context), return_inverse=True)
+        del context
+        key <<= 32
+        key |= index  # under 2^31: dishes are counted by 32-bit integers
+        del index
         train = np.concatenate(train)
         order = np.argsort(key).astype(np.int32)
         key = key[order]
@@ -324,7 +340,7 @@ class Bucket:
         self.dish = np.empty(len(order), np.int32)
         self.dish[order] = np.cumsum(fresh, dtype=np.int32) - 1
         del order, fresh
-        self.word, self.context = (keys >> CONTEXT_BITS).astype(np.int32), (keys & (CONTEXTS - 1)).astype(np.int32)
+        self.word, self.context = (keys >> 32).astype(np.int32), (keys & 0xFFFFFFFF).astype(np.int32)
         self.c = np.bincount(self.dish[train], minlength=len(keys))
         self.c_word = np.bincount(self.word, self.c, len(self.words)).astype(np.int64)
         self.live = np.flatnonzero(self.c)
@@ -346,7 +362,8 @@ class Bucket:
         """Take the totals of a sweep; this bucket's part in them is what it has now."""
         own = np.bincount(self.word, self.t, len(self.words)).astype(np.int64)
         self.hot_before = {n: own[n] for n, _ in self.spread(totals)}
-        self.others = totals.tables[self.context] - self.t
+        self.customers, tables = totals.of(self.contexts)
+        self.others = tables[self.context] - self.t
         self.t_before = self.t.copy()
         if self.log_base is None:
             self.log_base = totals.log_base(self.words)
@@ -366,7 +383,7 @@ class Bucket:
         """Draw all tables once; returns log P(word) that was used."""
         log_p = self.parent(totals)
         at = self.live
-        here = np.bincount(self.context[at], self.t[at] - self.t_before[at], CONTEXTS).astype(np.int64)
+        here = np.bincount(self.context[at], self.t[at] - self.t_before[at], len(self.contexts)).astype(np.int64)
         others = self.others[at] + here[self.context[at]] - (self.t[at] - self.t_before[at])
         self.t[at] = sample_tables(self.c[at], np.maximum(others, 0), log_p[self.word[at]], totals.discount, STRENGTH, self.rng)
         return log_p
@@ -375,7 +392,7 @@ class Bucket:
         d = totals.discount
         tables = np.maximum(self.others + self.t, 0)
         top = self.c - d * self.t + (STRENGTH + d * tables) * np.exp(log_p)[self.word]
-        return top / (STRENGTH + totals.customers[self.context])
+        return top / (STRENGTH + self.customers[self.context])
 
 
 def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[Bucket]:
@@ -404,15 +421,27 @@ def _record(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["kind", "key", "word", "value", "data"])
 
 
-def _by_range(kind: str, array: np.ndarray) -> list[tuple]:
-    width = CONTEXTS // RANGES
-    return [_told(kind, k, data=planes(array[k * width : (k + 1) * width])) for k in range(RANGES) if array[k * width : (k + 1) * width].any()]
+def _by_range(contexts: np.ndarray, customers: np.ndarray, tables: np.ndarray) -> list[tuple]:
+    """Rows of ascending contexts, as gaps, with their numbers, by the upper bits of the context."""
+    edges = np.searchsorted(contexts, np.arange((1 << RANGE_BITS) + 1, dtype=_U) << _U(CONTEXT_BITS - RANGE_BITS))
+    parts = [(k, slice(edges[k], edges[k + 1])) for k in np.flatnonzero(np.diff(edges)).tolist()]
+    return [_told("context", k, data=planes(np.concatenate([np.diff(contexts[p], prepend=_U(0)), customers[p].astype(_U), tables[p].astype(_U)]))) for k, p in parts]
+
+
+def _summed(parts: list[bytes]) -> np.ndarray:
+    """Contexts, ascending, with the sums of their numbers: three rows of longs."""
+    told = [from_planes(x, np.int64).reshape(3, -1) for x in parts]
+    every = np.concatenate([np.stack([np.cumsum(x[0]), x[1], x[2]]) for x in told], axis=1)
+    own, index = np.unique(every[0], return_inverse=True)
+    return np.stack([own, *(np.bincount(index, x, len(own)).astype(np.int64) for x in every[1:])])
 
 
-def _tell_tables(b: Bucket, hot: frozenset[bytes]) -> list[tuple]:
+def _tell_tables(b: Bucket, hot: frozenset[bytes], customers: bool = False) -> list[tuple]:
     own = np.bincount(b.word, b.t, len(b.words)).astype(np.int64)
-    out = _by_range("tables", np.bincount(b.context, b.t, CONTEXTS).astype(np.int64))
-    return out + [_told("hot_tables", 0, w, own[n]) for n, w in enumerate(b.words) if w in hot]
+    tables = np.bincount(b.context, b.t, len(b.contexts))
+    seated = np.bincount(b.context, b.c if customers else None, len(b.contexts)) * customers
+    some = np.flatnonzero(tables)
+    return _by_range(b.contexts[some], seated[some], tables[some]) + [_told("hot_tables", 0, w, own[n]) for n, w in enumerate(b.words) if w in hot]
 
 
 def _count(hot: frozenset[bytes], base: str):
@@ -425,7 +454,7 @@ def _count(hot: frozenset[bytes], base: str):
             spelled = [w for w, k in zip(b.words, (known & cold).tolist(), strict=True) if k]
             keys, counts = Spelling.count(spelled if base == "spelling" else [])
             root = np.bincount(b.word, b.t, len(b.words))[cold]
-            rows = _tell_tables(b, hot) + _by_range("customers", np.bincount(b.context, b.c, CONTEXTS).astype(np.int64))
+            rows = _tell_tables(b, hot, customers=True)
             rows += [_told("hot", 0, w, b.c_word[n]) for n, w in enumerate(b.words) if not cold[n]]
             rows += [_told(k, value=v) for k, v in (("n", b.c.sum()), ("v", len(spelled)), ("once", (b.c == 1).sum()), ("twice", (b.c == 2).sum()), ("root_once", (root == 1).sum()), ("root_twice", (root == 2).sum()), ("root_tables", len(spelled)))]
             rows.append(_told("spelling", data=squeeze(keys.astype(np.int64).tobytes() + counts.astype(np.int64).tobytes())))
@@ -456,7 +485,7 @@ def _score(first, second):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in _buckets(batches):
             _burnt(b, first.value)  # as before: the same draws
-            totals = second.value
+            totals = replace(second.value, contexts=first.value.contexts, customers=first.value.customers)
             b.begin(totals)
             p = np.zeros(len(b.c))
             for _ in range(SAMPLES):
@@ -500,23 +529,24 @@ def _gather(told: DataFrame, totals: Totals) -> Totals:
     """Sum what the buckets tell; ranges of contexts are summed by tasks, the rest is small."""
 
     def add(key, table):
-        total = sum(from_planes(x, np.int64) for x in table.column("data").to_pylist())
-        return pa.table({"kind": [key[0].as_py()], "key": [key[1].as_py()], "data": pa.array([planes(total)], pa.binary())})
+        own = _summed(table.column("data").to_pylist())
+        own[0] = np.diff(own[0], prepend=0)
+        return pa.table({"key": [key[0].as_py()], "data": pa.array([planes(own.ravel())], pa.binary())})
 
     told = durable(told)
-    wide = told.where("kind in ('tables', 'customers')").groupBy("kind", "key").applyInArrow(add, "kind string, key long, data binary")
-    arrays = {k: np.zeros(CONTEXTS, np.int64) for k in ("tables", "customers")}
-    width = CONTEXTS // RANGES
-    for r in wide.collect():  # RANGES rows of each kind at most
-        arrays[r.kind][r.key * width : (r.key + 1) * width] = from_planes(bytes(r.data), np.int64)
-    small = told.where("kind not in ('tables', 'customers', 'spelling')").groupBy("kind", "word").agg(F.sum("value").alias("value")).collect()
+    wide = told.where("kind = 'context'").groupBy("key").applyInArrow(add, "key long, data binary")
+    found = [from_planes(bytes(r.data), np.int64).reshape(3, -1) for r in sorted(wide.collect(), key=lambda r: r.key)]  # the vocabulary
+    small_enough = lambda x: x.astype(np.uint32) if x.max(initial=0) < 1 << 32 else x
+    contexts = np.concatenate([np.empty(0, _U), *(np.cumsum(x[0]).astype(_U) for x in found)])
+    customers, tables = (small_enough(np.concatenate([np.empty(0, np.int64), *(x[k] for x in found)])) for k in (1, 2))
+    small = told.where("kind not in ('context', 'spelling')").groupBy("kind", "word").agg(F.sum("value").alias("value")).collect()
     value = {r.kind: r.value for r in small if r.word is None}
     words = {k: {bytes(r.word): r.value for r in small if r.kind == k} for k in ("hot", "hot_tables")}
     hot = words["hot"] or totals.hot
-    out = Totals(hot, words["hot_tables"], totals.n, totals.v, arrays["customers"], arrays["tables"], totals.once, totals.twice, totals.root_once, totals.root_twice, 0, totals.base, totals.spelling)
+    out = Totals(hot, words["hot_tables"], totals.n, totals.v, contexts, customers, tables, totals.once, totals.twice, totals.root_once, totals.root_twice, 0, totals.base, totals.spelling)
     for k, v in value.items():
         setattr(out, k, v)
-    if not arrays["customers"].any():
+    if len(totals.contexts):  # told once
         out.customers = totals.customers
     known = [w for w, c in hot.items() if c]
     out.root_tables = value.get("root_tables", 0) + len(known)
@@ -553,7 +583,8 @@ def score(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str
     rows = durable(rows.repartitionById(buckets, place))
     first = _gather(rows.mapInArrow(_count(hot, base), TOLD), Totals(base=base))
     shared = context.broadcast(first)
-    second = context.broadcast(_gather(rows.mapInArrow(_burn(shared, hot), TOLD), first))
+    burnt = _gather(rows.mapInArrow(_burn(shared, hot), TOLD), first)  # of the same contexts: those with tables
+    second = context.broadcast(replace(burnt, contexts=burnt.contexts[:0], customers=burnt.customers[:0]))
     back = rows.mapInArrow(_score(shared, second), BACK)
     none = F.lit(None).cast("binary")
     meta = rows.where("bucket < 0").select("batch", none.alias("docs"), none.alias("sums"), F.col("words").alias("ids"), F.col("docs").alias("nulls"), F.col("counts").alias("lengths"), "train")

@@ -4,6 +4,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from evenload.llm import hpylm
@@ -94,6 +95,23 @@ def test_probabilities_sum_below_one(spark, monkeypatch):
     assert tail["zz"] < min(tail["b"], tail["c"])
 
 
+def test_contexts_of_equal_short_hash_stay_apart(spark):
+    """Two words whose hashes agree in their upper 20 bits don't share a restaurant."""
+    words = [f"w{n}" for n in range(8000)]
+    short = hpylm.mixed(np.asarray([xxhash.xxh64_intdigest(w.encode()) for w in words], np.uint64)) >> np.uint64(44)
+    first, pair = {}, None
+    for w, s in zip(words, short.tolist(), strict=True):
+        if s in first:
+            pair = first[s], w
+            break
+        first[s] = w
+    a, b = pair
+    docs = [(n, f"{a} x" if n % 2 else f"{b} y") for n in range(80)] + [(100, f"{a} x"), (101, f"{a} y")]
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    got = {r.id: 10 ** r.score for r in hpylm.score(df, F.col("doc_id") < 100).collect()}
+    assert got[100] > 0.4 and got[101] < 0.05
+
+
 def test_spelling_base(spark, sf001):
     docs = spark.read.parquet(f"{sf001}/documents.parquet")
     flat, spelled = ({r.id: r for r in hpylm.score(docs, ~held_out(), base=b).collect()} for b in ("uniform", "spelling"))
