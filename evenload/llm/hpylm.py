@@ -17,7 +17,8 @@ How it is spread: occurrences (word, context, document) are shuffled once, compr
 its part of the parent, meet in one task. Words with over 1/500 of all tokens are spread by context as well, and their few
 totals go by the driver. What tasks need of each other are totals by context, one entry for each word of the training vocabulary: they are
 summed by range and broadcast, so what the driver and each worker hold of them grows with the vocabulary.
-Buckets work on the totals of the sweep before. Scores go back as sums by batch of documents, not by token.
+Totals are exchanged twice: the burn-in sweeps of a bucket run on the others' start state, all its samples on
+their state after burn-in; discounts stay as first set. Scores go back as sums by batch of documents, not by token.
 
 Cases: null or empty text: the end alone is scored. Null ids and repeated rows are scored as rows of their own. Without any
 training rows all words are of the one other type, so base scores and scores are 0. An empty table gives an empty result. Very long texts are
