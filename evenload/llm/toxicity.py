@@ -8,9 +8,12 @@ finds misspelled ones (MAX_EDITS edits, or two neighbouring letters exchanged; a
 those that a stem stands for too). Words that occur in harmless labelled documents are never taken for misspellings. Each hit is judged in its context window: inside quotation marks, or near a word of reporting,
 it counts as quotation, else as abuse; the features keep the two apart and a logistic regression weighs them.
 
-Bounds, all documented parameters: at most SAMPLE_ROWS labelled rows take part in fit() (chosen by a hash of the id); the
-lexicon holds at most LEXICON_LIMIT words and as many beginnings; both are what is broadcast, with all harmless neighbours of
-the learnt words (those within an edit of at most LEXICON_LIMIT words that the labelled rows have).
+Bounds: at most SAMPLE_ROWS labelled rows take part in fit() (a documented parameter; they are chosen by a hash of the id). So what
+is broadcast is bounded by those rows, whatever the corpus: all their words and beginnings that pass the test (each stands in
+three toxic rows at least) and those of their words that are an edit from one of these. None of them is left out.
+
+A line is one quotation context, however long: texts are read once, a slice at a time, with the quotation marks and words of
+reporting before and after a hit counted along the way, so time is linear in the text.
 
 Cases: null or empty texts get the score of a text without hits; null labels and labels without a document are left out;
 repeated label rows count once (the larger label); repeated documents each get a row; without labelled rows, or with one label
@@ -21,6 +24,7 @@ from __future__ import annotations
 
 import math
 import re
+from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -34,7 +38,6 @@ from pyspark.sql import functions as F
 from .common import ALNUM_LOWER, durable, pieces, slices, text_bytes, with_fields
 
 SAMPLE_ROWS = 200_000
-LEXICON_LIMIT = 5_000
 MAX_EDITS = 1
 MIN_FUZZY = 5
 WINDOW = 12
@@ -48,8 +51,9 @@ FEATURES = 7
 REPORTING = frozenset("said says wrote quoted quote called reported according dit cité selon sagte schrieb zitierte laut dijo escribió citó según".split())
 #: Digits and the letters they stand for in disguised spellings.
 DISGUISE = bytes.maketrans(b"013457", b"oieast")
-_WORD = re.compile(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
-_QUOTES = re.compile('["“”„«»]')
+_QUOTES = re.compile('[“”„«»]')
+_MARKS = re.compile("[‘’‚‹›–—…\u00a0]")
+_REPORTING = frozenset(w.encode() for w in REPORTING)
 
 
 class Trie:
@@ -107,7 +111,6 @@ class Model:
     terms: dict[str, float] = field(default_factory=dict)
     stems: dict[str, float] = field(default_factory=dict)
     folded: dict[str, float] = field(default_factory=dict)  # learnt words that a stem stands for
-    attested: frozenset[str] | None = None  # if given, only these are searched for in misspelled forms
     harmless: frozenset[str] = frozenset()
     weights: list[float] = field(default_factory=lambda: [0.0] * FEATURES + [-2.0])
 
@@ -118,7 +121,7 @@ class Matcher(dict):
     def __init__(self, model: Model):
         super().__init__()
         self.model = model
-        self.searched = {t: w for t, w in (model.terms | model.folded).items() if len(t) >= MIN_FUZZY and (model.attested is None or t in model.attested)}
+        self.searched = {t: w for t, w in (model.terms | model.folded).items() if len(t) >= MIN_FUZZY}
         fuzzy = list(self.searched)
         self.swapped = {t[:k] + t[k + 1] + t[k] + t[k + 2 :]: t for t in sorted(fuzzy, reverse=True) for k in range(len(t) - 1)}
         self.heads, self.tails = self._tries(fuzzy, lambda t, k: t[:k]), self._tries(fuzzy, lambda t, k: t[k:])
@@ -175,10 +178,17 @@ class Matcher(dict):
         return got
 
 
+def plain(text: bytes) -> bytes:
+    """Lower case, accented letters too; quotation marks of all kinds as the straight one, other marks of print as spaces."""
+    if text.isascii():
+        return text.lower()
+    return _MARKS.sub(" ", _QUOTES.sub('"', text.decode().lower())).encode()
+
+
 def words_of(text: bytes) -> Iterator[list[bytes]]:
-    """Words in lower case, accented letters too, a slice of the text at a time."""
+    """Words in lower case, a slice of the text at a time."""
     for part in slices(text):
-        yield (part if part.isascii() else part.decode().lower().encode()).translate(ALNUM_LOWER).split()
+        yield plain(part).translate(ALNUM_LOWER).split()
 
 
 def features(text: bytes, match: Matcher) -> list[float]:
@@ -190,10 +200,9 @@ def features(text: bytes, match: Matcher) -> list[float]:
     out = [0.0] * FEATURES
     if not hits:
         return out
-    quoted = _quoted(text, [h[0] for h in hits])
-    top, crowd, low = 0.0, 0, 0
     places = [h[0] for h in hits]
-    for n, ((place, kind, weight), q) in enumerate(zip(hits, quoted, strict=True)):
+    top, crowd, low = 0.0, 0, 0
+    for n, ((place, kind, weight), q) in enumerate(zip(hits, quoted(text, places), strict=True)):
         out[kind if not q else 3 + min(kind, 1)] += 1
         if not q:
             top = max(top, weight)
@@ -203,28 +212,36 @@ def features(text: bytes, match: Matcher) -> list[float]:
     return [*(math.log1p(x) for x in out[:5]), top, math.log(crowd)]
 
 
-def _quoted(text: bytes, places: list[int]) -> list[bool]:
-    """Whether each hit word stands between quotation marks of its line or near a word of reporting."""
-    want, out, number = set(places), {}, 0
-    near = set()
-    for line in text.split(b"\n"):
-        line = line.decode().lower().encode().translate(_LOWER)
-        words = list(_WORD.finditer(line))
-        here = [n for n in range(number, number + len(words)) if n in want]
-        if here:
-            cues = [n + number for n, m in enumerate(words) if m.group().decode() in REPORTING]
-            for n in here:
-                before = line[: words[n - number].start()].decode(errors="ignore")
-                after = line[words[n - number].end() :].decode(errors="ignore")
-                inside = len(_QUOTES.findall(before)) % 2 == 1 and bool(_QUOTES.search(after))
-                if any(abs(c - n) <= WINDOW for c in cues):
-                    near.add(n)
-                out[n] = inside or n in near
-        number += len(words)
-    return [out.get(p, False) for p in places]
-
-
-_LOWER = bytes(c + 32 if 0x41 <= c <= 0x5A else c for c in range(256))
+def quoted(text: bytes, places: list[int]) -> list[bool]:
+    """Whether each hit word (places: their numbers, ascending) stands between quotation marks of its line or near a word of reporting in it."""
+    at: list[tuple[int, int]] = []  # of each hit, its line and the marks before it
+    marks_of: dict[int, int] = {}  # all marks of a line that has hits
+    cues: list[int] = []
+    cue_lines: list[int] = []
+    line = marks = number = 0
+    for part in slices(text):
+        for k, row in enumerate(plain(part).split(b"\n")):
+            if k:
+                line, marks = line + 1, 0
+            for j, segment in enumerate(row.split(b'"')):
+                marks += j > 0
+                words = segment.translate(ALNUM_LOWER).split()
+                reports = _REPORTING.intersection(words)
+                if reports:
+                    found = [number + i for i, w in enumerate(words) if w in reports]
+                    cues += found
+                    cue_lines += [line] * len(found)
+                number += len(words)
+                while len(at) < len(places) and places[len(at)] < number:
+                    at.append((line, marks))
+            if at and at[-1][0] == line:
+                marks_of[line] = marks
+    out = []
+    for place, (own, before) in zip(places, at, strict=True):
+        k = bisect_left(cues, place)
+        near = any(0 <= c < len(cues) and cue_lines[c] == own and abs(cues[c] - place) <= WINDOW for c in (k - 1, k))
+        out.append(near or before % 2 == 1 and marks_of[own] > before)
+    return out
 
 
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -297,9 +314,8 @@ def _lexicon(counts: DataFrame, pos: str, neg: str, all_pos: int, all_neg: int)
     total = float(all_pos + all_neg)
     part = lambda x, e: F.when(x > 0, x * F.log(x * total / e)).otherwise(0.0)
     g2 = 2 * (part(a, (a + b) * (a + c)) + part(b, (a + b) * (b + d)) + part(c, (c + d) * (a + c)) + part(d, (c + d) * (b + d)))
-    strong = counts.where((a > 2) & (a / (a + b) >= MIN_PRECISION)).where(g2 >= MIN_TEST).withColumn("g2", g2)
-    beginning = F.substring("key", -1, 1) == F.lit(b" ")
-    rows = [r for part in (~beginning, beginning) for r in strong.where(part).orderBy(F.desc("g2"), "key").limit(LEXICON_LIMIT).collect()]  # the lexicon's bound
+    strong = counts.where((a > 2) & (a / (a + b) >= MIN_PRECISION)).where(g2 >= MIN_TEST)
+    rows = strong.select("key", pos, neg).collect()  # of at most SAMPLE_ROWS documents, each key in three toxic ones at least
     weight = {bytes(r.key).decode(): math.log((r[pos] + 0.5) / (all_pos + 1)) - math.log((r[neg] + 0.5) / (all_neg + 1)) for r in rows}
     stems = {k[:-1]: w for k, w in weight.items() if k.endswith(" ")}
     words = {k: w for k, w in weight.items() if not k.endswith(" ")}
@@ -323,7 +339,7 @@ def _harmless(counts: DataFrame, model: Model, spark: SparkSession) -> list[str]
             words = [w for w in (k.decode() for k in batch.column(0).to_pylist()) if not w.endswith(" ")]
             yield pa.RecordBatch.from_arrays([pa.array([w for w in words if w not in match.model.terms and match.misspelled(w)], pa.string())], ["word"])
 
-    return [r.word for r in counts.select("key").mapInArrow(near, "word string").collect()]  # all: within an edit of the lexicon's words
+    return [r.word for r in counts.select("key").mapInArrow(near, "word string").collect()]  # all words of the sample an edit from the lexicon's
 
 
 def _regression(x: np.ndarray, y: np.ndarray, n: np.ndarray, ridge: float = 0.05) -> list[float]:

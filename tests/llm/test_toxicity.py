@@ -1,8 +1,10 @@
 import random
+import re
+import time
 
 from pyspark.sql import functions as F
 
-from evenload.llm import toxicity
+from evenload.llm import common, toxicity
 
 
 def distance(a, b):
@@ -33,7 +35,7 @@ def test_automaton_equals_dynamic_programming():
 def test_prefilter_loses_no_term():
     rng = random.Random(1)
     terms = {"".join(rng.choices("abcd", k=rng.randint(5, 9))): 1.0 for _ in range(40)}
-    match = toxicity.Matcher(toxicity.Model(terms=terms, attested=frozenset(terms)))
+    match = toxicity.Matcher(toxicity.Model(terms=terms))
     for _ in range(3000):
         word = "".join(rng.choices("abcd", k=rng.randint(3, 10)))
         near = any(distance(word, t) <= 1 for t in terms)
@@ -41,7 +43,7 @@ def test_prefilter_loses_no_term():
 
 
 def test_quotation_differs_from_abuse():
-    match = toxicity.Matcher(toxicity.Model(terms={"idiot": 3.0}, attested=frozenset({"idiot"})))
+    match = toxicity.Matcher(toxicity.Model(terms={"idiot": 3.0}))
     plain = toxicity.features(b"you are an idiot", match)
     quoted = toxicity.features(b'the word "idiot" is old', match)
     told = toxicity.features(b"they said idiot once", match)
@@ -93,9 +95,54 @@ def test_words_that_a_stem_stands_for_are_found_misspelled():
     assert match[b"idiots"] == (2, 3.0) and match[b"iddiots"] == (1, 2.5) and match[b"diiotic"] == (1, 2.0) and match[b"iritic"] is None
 
 
-def test_no_harmless_neighbour_is_dropped(spark, monkeypatch):
-    """More neighbours than twenty times the lexicon's limit, and beginnings that don't take the words' places."""
-    monkeypatch.setattr(toxicity, "LEXICON_LIMIT", 2)
+def plain_quoted(text, places):
+    """Each hit against its whole line, one at a time."""
+    out, number = {}, 0
+    for line in text.lower().split("\n"):
+        at = [(m.start(), m.end(), m.group()) for m in re.finditer("[a-z0-9]+", line)]
+        for n, (start, end, _) in enumerate(at, number):
+            inside = line[:start].count('"') % 2 == 1 and '"' in line[end:]
+            out[n] = inside or any(w in toxicity.REPORTING and abs(k - n) <= toxicity.WINDOW for k, (_, _, w) in enumerate(at, number))
+        number += len(at)
+    return [out[p] for p in places]
+
+
+def test_quotation_against_each_line_searched_plainly(monkeypatch):
+    rng = random.Random(5)
+    for size in (1 << 20, 64):  # the second cuts lines into slices
+        monkeypatch.setattr(common, "SLICE", size)
+        for _ in range(200):
+            text = "".join(rng.choices(["idiot", "you", "said", "x", ' "', '" ', "\n", " ", ", ", " "], [2, 4, 1, 6, 1, 1, 1, 8, 1, 8], k=rng.randint(1, 150)))
+            words = re.findall("[a-z0-9]+", text)
+            places = [n for n, w in enumerate(words) if w == "idiot"]
+            assert toxicity.quoted(text.encode(), places) == plain_quoted(text, places)
+
+
+def test_a_long_line_of_hits_takes_linear_time():
+    match = toxicity.Matcher(toxicity.Model(terms={"idiot": 3.0}))
+    took = []
+    for n in (20_000, 80_000):
+        text = b'you idiot and "idiot" they said so ' * n
+        start = time.process_time()
+        toxicity.features(text, match)
+        took.append(time.process_time() - start)
+    assert took[1] < 10 * took[0] + 1
+
+
+def test_printed_quotation_marks_and_apostrophes():
+    match = toxicity.Matcher(toxicity.Model(terms={"idiot": 3.0}))
+    got = toxicity.features("the word “idiot” and «idiot» are old".encode(), match)
+    assert got[0] == 0 and got[3] > 0
+    assert toxicity.features("you’re an idiot…".encode(), match)[0] > 0
+
+
+def test_the_model_is_the_same_on_every_run(spark, sf01):
+    docs, labels = (spark.read.parquet(f"{sf01}/{t}.parquet") for t in ("documents", "labels"))
+    one, two = toxicity.fit(docs, labels), toxicity.fit(docs.repartition(5), labels)
+    assert one == two and one.terms
+
+
+def test_no_harmless_neighbour_is_dropped(spark):
     near = sorted({"zogwort"[:k] + c + "zogwort"[k + 1 :] for k in range(7) for c in "abcdefghijklmnopqrstuvwxyz"} - {"zogwort"})
     docs = [(n, "you zogwort and murkel", 1) for n in range(20)] + [(20 + n, f"you {w} and more", 0) for n, w in enumerate(near)]
     df = spark.createDataFrame(docs, "doc_id long, text string, toxic int")
