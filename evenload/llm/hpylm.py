@@ -1,9 +1,10 @@
 """Language-model scores from a hierarchical Pitman-Yor model.
 
-Words, and an end of text, are drawn from context restaurants, one for each word that may stand before. They are
-known by 48 bits of that word's hash, so about v^2 / 2^49 pairs of v words share one. All context restaurants share one parent, the unigram restaurant. Its base is uniform over the training words and one type for all others, the space that the
-base score is over too; or, with base='spelling', a distribution over all strings: a byte trigram model of the training words.
-A token's probability in context u is
+Words, and an end of text, are drawn from context restaurants, one for each word that may stand before. They are known by 48
+bits of that word's hash, so about v^2 / 2^49 pairs of v words share one. All context restaurants share one parent, the unigram
+restaurant. Its base is uniform over the training words and one type for all others, the space that the base score is over too;
+or, with base='spelling', a distribution over all strings: a byte trigram model of the training words. A token's probability in
+context u is
 
     (c_uw - d t_uw + (theta + d T_u) P(w)) / (theta + c_u)
 
@@ -11,18 +12,23 @@ with c the customers (training tokens), t the tables that serve w, T all tables
 customers are the tables of its children. Seating is sampled by Gibbs: the number of tables of each dish is drawn from its full
 conditional given all others. That conditional is a product of a generalised Stirling number, the chances of new tables and
 the parent's probabilities; it is drawn exactly for up to ``EXACT`` customers and by a normal approximation at its mode
-beyond. Predictive probabilities are averaged over ``SAMPLES`` samples before logarithms are taken.
+beyond. After ``BURN_IN`` sweeps, predictive probabilities are averaged over ``SAMPLES`` sweeps before logarithms are taken.
 
-How it is spread: occurrences (word, context, document) are shuffled once, compressed, by word; so all contexts of a word, and
-its part of the parent, meet in one task. Words with over 1/500 of all tokens are spread by context as well, and their few
-totals go by the driver. What tasks need of each other are totals by context, one entry for each word of the training vocabulary: they are
-summed by range and broadcast, so what the driver and each worker hold of them grows with the vocabulary.
-Totals are exchanged twice: the burn-in sweeps of a bucket run on the others' start state, all its samples on
-their state after burn-in; discounts stay as first set. Scores go back as sums by batch of documents, not by token.
+A sweep draws all context tables from one state (that of the sweep before, everywhere), then the parent's tables given these.
+All sums that cross tasks (tables of each context, of the parent, of hot words) are gathered after every sweep, so each sample
+is one consistent state and its probabilities sum to one in every context, however the work is cut.
+
+How it is spread. Counting: training pairs (word, context), counted by batch of documents before they are shuffled, meet by word;
+words with over 1/500 of all tokens are spread by context as well. Sweeps map over one compressed row a bucket, which holds the
+pairs seen at least twice (a pair seen once always has one table), and tell changed totals only. Scoring: occurrences are
+shuffled by word with the sampled tables; pairs of two hot words (250,000 at most), whose tables are broadcast, are dealt out by
+batch, so no pair, however common, meets in one task. Scores go back as sums by batch of documents, not by token. What the driver
+and each worker hold grows with the training vocabulary (some 24 bytes a word). A cold word's occurrences, 1/500 of all at
+most, are scored in one task. The discounts are set from the counts and stay.
 
 Cases: null or empty text: the end alone is scored. Null ids and repeated rows are scored as rows of their own. Without any
-training rows all words are of the one other type, so base scores and scores are 0. An empty table gives an empty result. Very long texts are
-scored whole. Ids may be of any type; extra columns are not used.
+training rows all words are of the one other type, so base scores and scores are 0. An empty table gives an empty result. Very
+long texts are scored whole. Ids may be of any type that casts to and from string; extra columns are not used.
 """
 
 from __future__ import annotations
@@ -48,13 +54,12 @@ BATCH_BYTES = 8 << 20
 TOKENS_PER_BUCKET = 2_500_000
 HOT_SHARE = 0.002
 EXACT = 150
-BURN_IN = 2
+BURN_IN = 5
 SAMPLES = 3
 RANGE_BITS = 6
 SEED = 20240
 END = b""
 _U = np.uint64
-ROWS = "bucket int, batch long, words binary, counts binary, contexts binary, docs binary, train binary"
 
 
 def tokens(text: bytes) -> list[bytes]:
@@ -87,68 +92,108 @@ class _Numbers(dict):
         return n
 
 
-def _occurrences(buckets: int, hot: frozenset[bytes]):
-    """A map of (train, text, row id bytes) to rows of ROWS; a bucket under 0 holds what the batch knows of its documents."""
+#: Pairs of a batch on their way to a bucket: the words, how many pairs each has, their contexts, and numbers (of training tokens
+#: when counting; documents, doubled, plus 1 in training, when scoring).
+PAIRS = "bucket int, batch long, words binary, counts binary, contexts binary, numbers binary"
+
+
+class _Batch:
+    """The tokens of some documents as pairs."""
+
+    def __init__(self, texts: list[bytes], hot: frozenset[bytes]):
+        vocabulary = _Numbers()
+        vocabulary[END] = 0
+        parts = [np.fromiter(map(vocabulary.__getitem__, words := tokens(t)), np.int32, len(words)) for t in texts]
+        self.words = list(vocabulary)
+        self.length = np.asarray([len(p) for p in parts], np.uint32)
+        self.word = np.concatenate(parts)
+        self.before = np.r_[0, self.word[:-1]].astype(np.int32)  # a text begins after an end
+        self.h = np.fromiter((xxhash.xxh64_intdigest(w) for w in self.words), _U, len(self.words))
+        self.own = mixed(self.h) >> _U(64 - CONTEXT_BITS)
+        self.hot = np.fromiter((w in hot for w in self.words), bool, len(self.words))
+
+    def rows(self, batch: int, word: np.ndarray, before: np.ndarray, numbers: np.ndarray, buckets: int, by_batch: bool) -> list[tuple]:
+        """Rows of PAIRS, pairs by word and context. by_batch: pairs of two hot words are dealt by batch too."""
+        context = self.own[before]
+        bucket = self.h[word]
+        at = np.flatnonzero(self.hot[word])
+        bucket[at] = mixed(bucket[at] ^ mixed(context[at]))
+        if by_batch:
+            at = at[self.hot[before[at]]]
+            bucket[at] = mixed(bucket[at] + mixed(np.full(1, batch + 1, _U)))
+        bucket %= _U(buckets)
+        if buckets * len(self.words) ** 2 < 1 << 64:
+            rank, n = np.argsort(np.argsort(self.own)).astype(_U), _U(len(self.words))
+            order = np.argsort((bucket * n + word.astype(_U)) * n + rank[before], kind="stable")
+        else:
+            order = np.lexsort((context, word, bucket))
+        bucket, word, context, numbers = bucket[order], word[order], context[order], numbers[order]
+        edges = np.searchsorted(bucket, np.arange(buckets + 1, dtype=_U))
+        out = []
+        for b in np.flatnonzero(np.diff(edges)).tolist():
+            part = slice(edges[b], edges[b + 1])
+            own, count = np.unique(word[part], return_counts=True)
+            out.append((b, batch, squeeze(b"\n".join([self.words[w] for w in own.tolist()])), planes(count.astype(np.uint32)), planes(context[part]), planes(numbers[part])))
+        return out
+
+
+def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[tuple]]]:
+    """The rows of a partition in groups of about BATCH_BYTES of text (the second column), each with its number."""
+    number, rows, size = TaskContext.get().partitionId() << 32, [], 0
+    for batch in pieces(batches):
+        columns = [text_bytes(c) if k == 1 else c.to_pylist() for k, c in enumerate(batch.columns)]
+        for row in zip(*columns, strict=True):
+            rows.append(row)
+            size += len(row[1])
+            if size >= BATCH_BYTES:
+                yield number, rows
+                number, rows, size = number + 1, [], 0
+    if rows:
+        yield number, rows
+
+
+def _arrow(rows: list[tuple], ddl: str) -> pa.RecordBatch:
+    kinds = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary(), "string": pa.string(), "array<binary>": pa.list_(pa.binary())}
+    fields = [f.split() for f in ddl.split(", ")]
+    columns = zip(*rows, strict=True) if rows else [[]] * len(fields)
+    return pa.RecordBatch.from_arrays([pa.array(c, kinds[k]) for c, (_, k) in zip(columns, fields, strict=True)], [n for n, _ in fields])
+
+
+def _training_pairs(buckets: int, hot: frozenset[bytes]):
+    """A map of (train, text), training rows, to rows of PAIRS with each pair once a batch, and its count."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        number, texts, train, ids, size = TaskContext.get().partitionId() << 32, [], [], [], 0
-        for batch in pieces(batches):
-            for t, text, i in zip(batch.column(0).to_pylist(), text_bytes(batch.column(1)), batch.column(2).to_pylist(), strict=True):
-                texts.append(text)
-                train.append(bool(t))
-                ids.append(i)
-                size += len(text)
-                if size >= BATCH_BYTES:
-                    yield from _batch_rows(number, texts, train, ids, buckets, hot)
-                    number, texts, train, ids, size = number + 1, [], [], [], 0
-        if texts:
-            yield from _batch_rows(number, texts, train, ids, buckets, hot)
+        for number, rows in _grouped(batches):
+            b = _Batch([t for _, t in rows], hot)
+            pair, count = np.unique(b.word.astype(np.int64) * len(b.words) + b.before, return_counts=True)
+            yield _arrow(b.rows(number, pair // len(b.words), pair % len(b.words), count.astype(np.uint32), buckets, False), PAIRS)
 
     return run
 
 
-def _batch_rows(number: int, texts, train, ids, buckets: int, hot: frozenset[bytes]) -> Iterator[pa.RecordBatch]:
-    vocabulary = _Numbers()
-    vocabulary[END] = 0
-    parts = [np.fromiter(map(vocabulary.__getitem__, words := tokens(t)), np.int32, len(words)) for t in texts]
-    words = list(vocabulary)
-    length = np.asarray([len(p) for p in parts])
-    word = np.concatenate(parts)
-    before = np.r_[0, word[:-1]].astype(np.int32)  # a text begins after an end
-    doc = np.repeat(np.arange(len(parts), dtype=np.uint64), length)
-    h = np.fromiter((xxhash.xxh64_intdigest(w) for w in words), _U, len(words))
-    own_context = mixed(h) >> _U(64 - CONTEXT_BITS)
-    context = own_context[before]
-    spread = np.fromiter((w in hot for w in words), bool, len(words))
-    bucket = h[word]
-    at = np.flatnonzero(spread[word])
-    bucket[at] = mixed(bucket[at] ^ mixed(context[at]))
-    bucket %= _U(buckets)
-    if buckets * len(words) ** 2 < 1 << 64:
-        rank, n = np.argsort(np.argsort(own_context)).astype(_U), _U(len(words))
-        order = np.argsort((bucket * n + word.astype(_U)) * n + rank[before], kind="stable")
-    else:
-        order = np.lexsort((context, word, bucket))
-    bucket, word, context, doc = bucket[order], word[order], context[order], doc[order].astype(np.uint32)
-    bits = np.packbits(np.asarray(train, bool)).tobytes()
-    edges = np.searchsorted(bucket, np.arange(buckets + 1, dtype=_U))
-    rows = []
-    for b in np.flatnonzero(np.diff(edges)).tolist():
-        part = slice(edges[b], edges[b + 1])
-        own, count = np.unique(word[part], return_counts=True)
-        rows.append((b, number, squeeze(b"\n".join([words[w] for w in own.tolist()])), planes(count.astype(np.uint32)), planes(context[part]), planes(doc[part]), bits))
-    meta = squeeze(b"".join((i if i is not None else b"") + b"\n" for i in ids))
-    rows.append((-1 - number % buckets, number, meta, planes(length.astype(np.uint32)), None, planes(np.asarray([i is None for i in ids], np.uint8)), bits))
-    kinds = [pa.int32(), pa.int64(), *[pa.binary()] * 5]
-    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], [f.split()[0] for f in ROWS.split(", ")])
+def _occurrences(buckets: int, hot: frozenset[bytes]):
+    """A map of (train, text, row id bytes) to rows of SCORED; a bucket under 0 holds what the batch knows of its documents."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for number, rows in _grouped(batches):
+            train, texts, ids = zip(*rows, strict=True)
+            b = _Batch(texts, hot)
+            marked = 2 * np.arange(len(rows), dtype=np.uint32) + np.asarray(train, np.uint32)
+            out = b.rows(number, b.word, b.before, np.repeat(marked, b.length), buckets, True)
+            known = np.asarray([-1 if i is None else len(i) for i in ids], np.int64)
+            out.append((-1 - number % buckets, number, squeeze(b"".join(i or b"" for i in ids)), planes(b.length), planes(known), planes(marked)))
+            yield _arrow([(*r, None, None, None, None) for r in out], SCORED)
+
+    return run
 
 
 @dataclass
 class Totals:
-    """What all buckets have to know; three numbers for each context, the rest is of bounded size."""
+    """What all buckets have to know of a state; numbers for each context, the rest is of bounded size."""
 
     hot: dict[bytes, int] = field(default_factory=dict)  # word -> training tokens
-    hot_tables: dict[bytes, int] = field(default_factory=dict)
+    hot_customers: dict[bytes, int] = field(default_factory=dict)  # in the parent: tables of all contexts
+    hot_tables: dict[bytes, int] = field(default_factory=dict)  # in the parent
     n: int = 0
     v: int = 0
     contexts: np.ndarray = field(default_factory=lambda: np.empty(0, _U))  # those with training tokens, ascending
@@ -159,22 +204,27 @@ class Totals:
     root_once: int = 0
     root_twice: int = 0
     root_tables: int = 0
+    all_tables: int = 0
     base: str = "uniform"
     spelling: Spelling | None = None
 
-    def of(self, contexts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Customers and tables of contexts; none of those that have no training tokens."""
+    def find(self, contexts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places of contexts, and whether they have training tokens."""
         if not len(self.contexts):
-            return np.zeros(len(contexts), np.int64), np.zeros(len(contexts), np.int64)
+            return np.zeros(len(contexts), np.int64), np.zeros(len(contexts), bool)
         at = np.minimum(np.searchsorted(self.contexts, contexts), len(self.contexts) - 1)
-        known = self.contexts[at] == contexts
-        return tuple(np.where(known, x[at].astype(np.int64), 0) for x in (self.customers, self.tables))
+        return at, self.contexts[at] == contexts
 
     def log_base(self, words: list[bytes]) -> np.ndarray:
         if self.base == "spelling":
             return self.spelling.log(words)
         return np.full(len(words), -math.log(self.v + 1))
 
+    def parent(self, customers: np.ndarray, tables: np.ndarray, log_base: np.ndarray) -> np.ndarray:
+        """The unigram restaurant's probability of words with so many customers and tables."""
+        d = self.root_discount
+        return (customers - d * tables + (STRENGTH + d * self.root_tables) * np.exp(log_base)) / (STRENGTH + self.all_tables)
+
     @property
     def discount(self) -> float:
         return _discount(self.once, self.twice)
@@ -308,288 +358,396 @@ def _sample_many(c: np.ndarray, room: np.ndarray, log_parent: np.ndarray, d: flo
     return np.clip(np.rint(t + 0.5 + spread * rng.standard_normal(len(c))), 1, c).astype(np.int64)
 
 
-class Bucket:
-    """The occurrences of some words, and their tables."""
-
-    def __init__(self, number: int, rows: list[dict]):
-        self.number, self.rows = number, rows
-        numbers = _Numbers()
-        word, context, self.docs, train, self.edges = [], [], [], [], [0]
-        for r in rows:
-            own = np.fromiter(map(numbers.__getitem__, expand(r["words"]).split(b"\n")), np.int32)
-            word.append(np.repeat(own, from_planes(r["counts"], np.uint32)))
-            context.append(from_planes(r["contexts"], _U))
-            doc = from_planes(r["docs"], np.uint32)
-            self.docs.append(doc)
-            train.append(np.unpackbits(np.frombuffer(r["train"], np.uint8))[doc].astype(bool))
-            self.edges.append(self.edges[-1] + len(doc))
-        self.words = list(numbers)
-        del numbers
-        key = np.concatenate(word).astype(np.int64)
-        del word
-        self.contexts, index = np.unique(np.concatenate(context), return_inverse=True)
-        del context
-        key <<= 32
-        key |= index  # under 2^31: dishes are counted by 32-bit integers
-        del index
-        train = np.concatenate(train)
-        order = np.argsort(key).astype(np.int32)
-        key = key[order]
-        fresh = np.r_[True, key[1:] != key[:-1]]
-        keys = key[fresh]
-        del key
-        self.dish = np.empty(len(order), np.int32)
-        self.dish[order] = np.cumsum(fresh, dtype=np.int32) - 1
-        del order, fresh
-        self.word, self.context = (keys >> 32).astype(np.int32), (keys & 0xFFFFFFFF).astype(np.int32)
-        self.c = np.bincount(self.dish[train], minlength=len(keys))
-        self.c_word = np.bincount(self.word, self.c, len(self.words)).astype(np.int64)
-        self.live = np.flatnonzero(self.c)
-        self.t = (self.c > 0).astype(np.int64)
-        self.rng = np.random.default_rng([SEED, number])
-        self.log_base: np.ndarray | None = None
-
-    def root_customers(self, totals: Totals) -> np.ndarray:
-        """Tables that serve each word, of all contexts; those of spread words from all buckets."""
-        own = np.bincount(self.word, self.t, len(self.words)).astype(np.int64)
-        for n, w in self.spread(totals):
-            own[n] += totals.hot_tables[w] - self.hot_before[n]
-        return own
-
-    def spread(self, totals: Totals) -> list[tuple[int, bytes]]:
-        return [(n, w) for n, w in enumerate(self.words) if w in totals.hot]
-
-    def begin(self, totals: Totals) -> None:
-        """Take the totals of a sweep; this bucket's part in them is what it has now."""
-        own = np.bincount(self.word, self.t, len(self.words)).astype(np.int64)
-        self.hot_before = {n: own[n] for n, _ in self.spread(totals)}
-        self.customers, tables = totals.of(self.contexts)
-        self.others = tables[self.context] - self.t
-        self.t_before = self.t.copy()
-        if self.log_base is None:
-            self.log_base = totals.log_base(self.words)
-        self.all_tables = int(totals.tables.sum())
-
-    def parent(self, totals: Totals) -> np.ndarray:
-        """log P(word), with the parent's own tables drawn anew."""
-        m, d = self.root_customers(totals), totals.root_discount
-        t = np.zeros(len(m), np.int64)
-        some = np.flatnonzero(m)
-        t[some] = sample_tables(m[some], np.maximum(totals.root_tables - 1, 0) + np.zeros(len(some), np.int64), self.log_base[some], d, STRENGTH, self.rng)
-        self.root_t = t
-        p = (m - d * t + (STRENGTH + d * totals.root_tables) * np.exp(self.log_base)) / (STRENGTH + self.all_tables)
-        return np.log(np.maximum(p, 1e-300))
-
-    def sweep(self, totals: Totals) -> np.ndarray:
-        """Draw all tables once; returns log P(word) that was used."""
-        log_p = self.parent(totals)
-        at = self.live
-        here = np.bincount(self.context[at], self.t[at] - self.t_before[at], len(self.contexts)).astype(np.int64)
-        others = self.others[at] + here[self.context[at]] - (self.t[at] - self.t_before[at])
-        self.t[at] = sample_tables(self.c[at], np.maximum(others, 0), log_p[self.word[at]], totals.discount, STRENGTH, self.rng)
-        return log_p
-
-    def predictive(self, totals: Totals, log_p: np.ndarray) -> np.ndarray:
-        d = totals.discount
-        tables = np.maximum(self.others + self.t, 0)
-        top = self.c - d * self.t + (STRENGTH + d * tables) * np.exp(log_p)[self.word]
-        return top / (STRENGTH + self.customers[self.context])
-
-
-def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[Bucket]:
-    rows: dict[int, list[dict]] = {}
-    for batch in batches:
-        for r in batch.to_pylist():
-            if r["bucket"] >= 0:
-                rows.setdefault(r["bucket"], []).append(r)
-    for number in sorted(rows):
-        own = sorted(rows.pop(number), key=lambda r: r["batch"])
-        bucket = Bucket(number, own)
-        for r in own:  # taken over
-            r.update(words=None, contexts=None, docs=None)
-        yield bucket
+def _pairs(rows: list[dict]) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray, list[int]]:
+    """The words of a bucket, and the word, context and number of each of its pairs, batch by batch, with the batches' borders."""
+    numbers, word, context, number, edges = _Numbers(), [], [], [], [0]
+    for r in rows:
+        own = np.fromiter(map(numbers.__getitem__, expand(r["words"]).split(b"\n")), np.int64)
+        word.append(np.repeat(own, from_planes(r["counts"], np.uint32)))
+        context.append(from_planes(r["contexts"], _U))
+        number.append(from_planes(r["numbers"], np.uint32))
+        edges.append(edges[-1] + len(number[-1]))
+        r.update(words=None, contexts=None, numbers=None)  # taken over
+    return list(numbers), np.concatenate(word), np.concatenate(context), np.concatenate(number), edges
 
 
-TOLD = "kind string, key long, word binary, value long, data binary"
+#: kept_t, kept_s: the tables of the samples taken so far, of contexts and of the parent.
+STATE = "kind string, key long, word binary, value long, data binary, many binary, contexts binary, c binary, t binary, s binary, kept_t array<binary>, kept_s array<binary>"
+TOLD = 5
 
 
 def _told(kind, key=0, word=None, value=0, data=None) -> tuple:
-    return kind, key, word, int(value), data
+    return kind, key, word, int(value), data, None, None, None, None, None, None, None
+
+
+@dataclass
+class State:
+    """The training words of a bucket; their pairs seen at least twice, by word, with their tables; the parent's tables of words.
+
+    A word's other pairs are only counted (but pairs of two hot words are always listed). A hot word has pairs in many buckets; its tables in the parent are the driver's.
+    """
 
+    number: int
+    words: list[bytes]
+    ones: np.ndarray
+    many: np.ndarray
+    contexts: np.ndarray
+    c: np.ndarray
+    t: np.ndarray
+    s: np.ndarray
+    kept_t: list[bytes] = field(default_factory=list)
+    kept_s: list[bytes] = field(default_factory=list)
 
-def _record(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = [pa.string(), pa.int64(), pa.binary(), pa.int64(), pa.binary()]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["kind", "key", "word", "value", "data"])
+    @property
+    def word(self) -> np.ndarray:
+        return np.repeat(np.arange(len(self.words)), self.many)
+
+    def customers(self, t: np.ndarray) -> np.ndarray:
+        """Of each word in the parent, as far as this bucket has them."""
+        return self.ones + np.bincount(self.word, t, len(self.words)).astype(np.int64)
+
+    def row(self) -> tuple:
+        arrays = [planes(x.astype(np.uint32)) for x in (self.many, self.c, self.t, self.s)]
+        return "state", self.number, squeeze(b"\n".join(self.words)), len(self.words), planes(self.ones.astype(np.uint32)), arrays[0], planes(self.contexts), *arrays[1:], self.kept_t, self.kept_s
+
+    @staticmethod
+    def of(r: dict) -> State:
+        many, c, t, s, ones = (from_planes(r[k], np.uint32).astype(np.int64) for k in ("many", "c", "t", "s", "data"))
+        words = expand(r["word"]).split(b"\n") if r["value"] else []
+        return State(r["key"], words, ones, many, from_planes(r["contexts"], _U), c, t, s, r["kept_t"], r["kept_s"])
+
+
+def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[dict]]]:
+    rows: dict[int, list[dict]] = {}
+    for batch in batches:
+        for r in batch.to_pylist():
+            rows.setdefault(r["bucket"], []).append(r)
+    for number in sorted(rows):
+        yield number, sorted(rows.pop(number), key=lambda r: r["batch"])
 
 
-def _by_range(contexts: np.ndarray, customers: np.ndarray, tables: np.ndarray) -> list[tuple]:
+def _by_range(contexts: np.ndarray, *numbers: np.ndarray) -> list[tuple]:
     """Rows of ascending contexts, as gaps, with their numbers, by the upper bits of the context."""
     edges = np.searchsorted(contexts, np.arange((1 << RANGE_BITS) + 1, dtype=_U) << _U(CONTEXT_BITS - RANGE_BITS))
     parts = [(k, slice(edges[k], edges[k + 1])) for k in np.flatnonzero(np.diff(edges)).tolist()]
-    return [_told("context", k, data=planes(np.concatenate([np.diff(contexts[p], prepend=_U(0)), customers[p].astype(_U), tables[p].astype(_U)]))) for k, p in parts]
+    return [_told("context", k, value=len(numbers), data=planes(np.concatenate([np.diff(contexts[p], prepend=_U(0)), *(x[p].astype(np.int64).view(_U) for x in numbers)]))) for k, p in parts]
 
 
-def _summed(parts: list[bytes]) -> np.ndarray:
-    """Contexts, ascending, with the sums of their numbers: three rows of longs."""
-    told = [from_planes(x, np.int64).reshape(3, -1) for x in parts]
-    every = np.concatenate([np.stack([np.cumsum(x[0]), x[1], x[2]]) for x in told], axis=1)
+def _summed(parts: list[bytes], width: int) -> np.ndarray:
+    """Contexts, ascending, with the sums of their numbers: rows of longs."""
+    told = [from_planes(x, np.int64).reshape(1 + width, -1) for x in parts]
+    every = np.concatenate([np.concatenate([np.cumsum(x[:1], axis=1), x[1:]]) for x in told], axis=1)
     own, index = np.unique(every[0], return_inverse=True)
-    return np.stack([own, *(np.bincount(index, x, len(own)).astype(np.int64) for x in every[1:])])
+    return np.stack([own, *(np.rint(np.bincount(index, x, len(own))).astype(np.int64) for x in every[1:])])
 
 
-def _tell_tables(b: Bucket, hot: frozenset[bytes], customers: bool = False) -> list[tuple]:
-    own = np.bincount(b.word, b.t, len(b.words)).astype(np.int64)
-    tables = np.bincount(b.context, b.t, len(b.contexts))
-    seated = np.bincount(b.context, b.c if customers else None, len(b.contexts)) * customers
-    some = np.flatnonzero(tables)
-    return _by_range(b.contexts[some], seated[some], tables[some]) + [_told("hot_tables", 0, w, own[n]) for n, w in enumerate(b.words) if w in hot]
+def _context_of(words) -> np.ndarray:
+    return mixed(np.fromiter((xxhash.xxh64_intdigest(w) for w in words), _U, len(words))) >> _U(64 - CONTEXT_BITS)
 
 
 def _count(hot: frozenset[bytes], base: str):
-    """First totals: every dish has one table."""
+    """The first state and its totals: every pair has one table, and every word one in the parent."""
+    hot_contexts = _context_of(hot)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for number, rows in _buckets(batches):
+            words, word, context, count, _ = _pairs(rows)
+            contexts, index = np.unique(context, return_inverse=True)
+            del context
+            key, index = np.unique((word << 32) | index, return_inverse=True)
+            c = np.bincount(index, count, len(key)).astype(np.int64)
+            del word, index, count
+            word, at = key >> 32, key & 0xFFFFFFFF
+            seated, tables = np.bincount(at, c, len(contexts)), np.bincount(at, minlength=len(contexts))
+            yield _arrow(_by_range(contexts, seated, tables), STATE)
+            cold = np.fromiter((w not in hot for w in words), bool, len(words))
+            pairs, c_word = np.bincount(word, minlength=len(words)), np.bincount(word, c, len(words)).astype(np.int64)
+            some = (c > 1) | (~cold[word] & np.isin(contexts, hot_contexts)[at])
+            state = State(number, words, np.bincount(word[~some], minlength=len(words)), np.bincount(word[some], minlength=len(words)), contexts[at[some]], c[some], np.ones(some.sum(), np.int64), cold.astype(np.int64))
+            spelled = [w for w, k in zip(words, cold.tolist(), strict=True) if k]
+            told = [("n", c.sum()), ("v", len(spelled)), ("once", (c == 1).sum()), ("twice", (c == 2).sum()), ("root_once", (pairs[cold] == 1).sum()), ("root_twice", (pairs[cold] == 2).sum()), ("root_tables", len(spelled)), ("all_tables", len(c))]
+            out = [state.row(), *(_told(k, value=v) for k, v in told)]
+            out += [_told("hot", 0, words[n], c_word[n]) for n in np.flatnonzero(~cold)] + [_told("hot_customers", 0, words[n], pairs[n]) for n in np.flatnonzero(~cold)]
+            if base == "spelling":
+                keys, counts = Spelling.count(spelled)
+                out.append(_told("spelling", data=squeeze(keys.astype(np.int64).tobytes() + counts.astype(np.int64).tobytes())))
+            yield _arrow(out, STATE)
+
+    return run
+
+
+def _sweep(shared, sweep: int, keep: bool):
+    """Draw all tables of a bucket's contexts from the state before, then the parent's of its words; tell what has changed."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in _buckets(batches):
-            cold = np.fromiter((w not in hot for w in b.words), bool, len(b.words))
-            known = b.c_word > 0
-            spelled = [w for w, k in zip(b.words, (known & cold).tolist(), strict=True) if k]
-            keys, counts = Spelling.count(spelled if base == "spelling" else [])
-            root = np.bincount(b.word, b.t, len(b.words))[cold]
-            rows = _tell_tables(b, hot, customers=True)
-            rows += [_told("hot", 0, w, b.c_word[n]) for n, w in enumerate(b.words) if not cold[n]]
-            rows += [_told(k, value=v) for k, v in (("n", b.c.sum()), ("v", len(spelled)), ("once", (b.c == 1).sum()), ("twice", (b.c == 2).sum()), ("root_once", (root == 1).sum()), ("root_twice", (root == 2).sum()), ("root_tables", len(spelled)))]
-            rows.append(_told("spelling", data=squeeze(keys.astype(np.int64).tobytes() + counts.astype(np.int64).tobytes())))
-            yield _record(rows)
+        totals: Totals = shared.value
+        for batch in batches:
+            for r in batch.to_pylist():
+                b = State.of(r)
+                rng = np.random.default_rng([SEED, sweep, b.number])
+                log_base, word = totals.log_base(b.words), b.word
+                at, _ = totals.find(b.contexts)
+                others = totals.tables[at].astype(np.int64) - b.t
+                t = sample_tables(b.c, others, np.log(_parent(b, totals, b.t, b.s, log_base))[word], totals.discount, STRENGTH, rng)
+                m, cold = b.customers(t), np.fromiter((w not in totals.hot for w in b.words), bool, len(b.words))
+                s = np.zeros(len(m), np.int64)
+                s[cold] = sample_tables(m[cold], totals.root_tables - b.s[cold], log_base[cold], totals.root_discount, STRENGTH, rng)
+                moved = np.flatnonzero(t != b.t)
+                contexts, index = np.unique(b.contexts[moved], return_inverse=True)
+                told = _by_range(contexts, np.rint(np.bincount(index, (t - b.t)[moved], len(contexts))))
+                told += [_told("hot_customers", 0, b.words[n], m[n]) for n in np.flatnonzero(~cold)]
+                told += [_told("root_tables", value=s.sum()), _told("all_tables", value=m.sum())]
+                kept = ([planes(t.astype(np.uint32))], [planes(s.astype(np.uint32))]) if keep else ([], [])
+                yield _arrow([replace(b, t=t, s=s, kept_t=b.kept_t + kept[0], kept_s=b.kept_s + kept[1]).row(), *told], STATE)
 
     return run
 
 
-def _burn(shared, hot: frozenset[bytes]):
+def _parent(b: State, totals: Totals, t: np.ndarray, s: np.ndarray, log_base: np.ndarray) -> np.ndarray:
+    """P of the bucket's words in the state that totals are of."""
+    m, s = b.customers(t), s.copy()
+    for n, w in enumerate(b.words):
+        if w in totals.hot:
+            m[n], s[n] = totals.hot_customers[w], totals.hot_tables[w]
+    return totals.parent(m, s, log_base)
+
+
+def _hot_pairs(hot: frozenset[bytes]):
+    """The tables, in each sample, of pairs of hot words: at most the square of their number."""
+    hot_contexts = _context_of(hot)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in _buckets(batches):
-            tables = _burnt(b, shared.value)
-            yield _record([*_tell_tables(b, hot), _told("root_tables", value=tables)])
+        for batch in batches:
+            for r in batch.to_pylist():
+                b = State.of(r)
+                kept = [from_planes(x, np.uint32) for x in b.kept_t]
+                ends = np.cumsum(b.many)
+                for n in [n for n, w in enumerate(b.words) if w in hot]:
+                    part = slice(ends[n] - b.many[n], ends[n])
+                    at = np.flatnonzero(np.isin(b.contexts[part], hot_contexts)) + part.start
+                    if len(at):
+                        numbers = np.concatenate([b.contexts[at].view(np.int64), b.c[at], *(x[at].astype(np.int64) for x in kept)])
+                        yield pa.RecordBatch.from_arrays([pa.array([b.words[n]], pa.binary()), pa.array([planes(numbers)], pa.binary())], ["word", "data"])
 
     return run
 
 
-def _burnt(b: Bucket, totals: Totals) -> int:
-    """Gibbs sweeps of a bucket on given totals; the parent's tables of words that are not spread."""
-    b.begin(totals)
-    for _ in range(BURN_IN):
-        b.sweep(totals)
-    cold = np.fromiter((w not in totals.hot for w in b.words), bool, len(b.words))
-    return int(b.root_t[cold].sum())
+SCORED = f"{PAIRS}, ones binary, many binary, kept_t array<binary>, kept_s array<binary>"
 
 
-def _score(first, second):
+def _score(shared_totals, shared_hot, hot: frozenset[bytes]):
+    """Rows of SCORED, of a bucket at a time, to sums by batch."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in _buckets(batches):
-            _burnt(b, first.value)  # as before: the same draws
-            totals = replace(second.value, contexts=first.value.contexts, customers=first.value.customers)
-            b.begin(totals)
-            p = np.zeros(len(b.c))
-            for _ in range(SAMPLES):
-                p += b.predictive(totals, b.sweep(totals))
-            score = np.log10(p / SAMPLES)
-            c = b.c_word.copy()
-            for n, w in b.spread(totals):
-                c[n] = totals.hot[w]
-            base = np.log10((c + 0.5) / (totals.n + 0.5 * (totals.v + 1)))[b.word]
-            known = (c > 0)[b.word]
-            for r, docs, at, end in zip(b.rows, b.docs, b.edges[:-1], b.edges[1:], strict=True):
-                dish = b.dish[at:end]
-                some, index = np.unique(docs, return_inverse=True)
-                sums = [np.rint(np.bincount(index, x[dish]) * unit).astype(np.int64) for x, unit in ((score, UNITS), (base, UNITS), (known, 1))]
-                yield pa.RecordBatch.from_arrays([pa.array([r["batch"]]), pa.array([planes(np.diff(some, prepend=np.uint32(0)))], pa.binary()), pa.array([planes(np.concatenate(sums))], pa.binary()), *[pa.array([None], pa.binary())] * 4], BACK_NAMES)
+        samples: list[Totals] = shared_totals.value
+        hot_t: dict[bytes, np.ndarray] = shared_hot.value
+        for number, rows in _buckets(batches):
+            if number < 0:
+                for r in rows:
+                    yield _arrow([(r["batch"], None, r["numbers"], r["words"], r["contexts"], r["counts"])], BACK)
+                continue
+            state = next((r for r in rows if r["many"] is not None), None)
+            own = [r for r in rows if r["many"] is None]
+            if own:
+                yield from _bucket_scores(own, state, samples, hot_t, hot)
 
     return run
 
 
-BACK = "batch long, docs binary, sums binary, ids binary, nulls binary, lengths binary, train binary"
-BACK_NAMES = [f.split()[0] for f in BACK.split(", ")]
+def _bucket_scores(rows: list[dict], state: dict | None, samples: list[Totals], hot_t: dict[bytes, np.ndarray], hot: frozenset[bytes]) -> Iterator[pa.RecordBatch]:
+    totals = samples[0]
+    batch = [r["batch"] for r in rows]
+    words, word, context, marked, edges = _pairs(rows)
+    contexts, index = np.unique(context, return_inverse=True)
+    del context
+    key, dish = np.unique((word << 32) | index, return_inverse=True)
+    dish = dish.astype(np.int32)
+    del index
+    c = np.bincount(dish, marked & 1, len(key)).astype(np.int64)
+    word, context = key >> 32, key & 0xFFFFFFFF
+    c_word = np.bincount(word, c, len(words)).astype(np.int64)
+    t = [np.minimum(c, 1) for _ in samples]
+    customers, tables = [np.zeros(len(words), np.int64) for _ in samples], [np.zeros(len(words), np.int64) for _ in samples]
+
+    def put(words_at: np.ndarray, at: np.ndarray, kept: list[np.ndarray]) -> np.ndarray:
+        """Tables of pairs, given by word and context, to their dishes, and where these are."""
+        place = np.minimum(np.searchsorted(contexts, at), len(contexts) - 1)
+        wanted = (words_at << 32) | place
+        found = np.minimum(np.searchsorted(key, wanted), len(key) - 1)
+        ok = (contexts[place] == at) & (key[found] == wanted)
+        for mine, x in zip(t, kept, strict=True):
+            mine[found[ok]] = x[ok]
+        return found[ok], ok
+
+    numbers = {w: n for n, w in enumerate(words)}
+    if state is not None:
+        b = State.of({"key": 0, "word": state["words"], "value": 1, "data": state["ones"], "many": state["many"], "contexts": state["contexts"], "c": state["counts"], "t": state["counts"], "s": state["ones"], "kept_t": state["kept_t"], "kept_s": state["kept_s"]})
+        mine = np.fromiter((numbers.get(w, -1) for w in b.words), np.int64, len(b.words))
+        here = mine >= 0
+        kept = [from_planes(x, np.uint32).astype(np.int64) for x in b.kept_t]
+        use = here[b.word]
+        put(mine[b.word][use], b.contexts[use], [x[use] for x in kept])
+        for k, (x, s) in enumerate(zip(kept, b.kept_s, strict=True)):
+            customers[k][mine[here]] = b.customers(x)[here]
+            tables[k][mine[here]] = from_planes(s, np.uint32)[here]
+    for n, w in enumerate(words):
+        if w in hot:
+            c_word[n] = totals.hot.get(w, 0)
+            for k, x in enumerate(samples):
+                customers[k][n], tables[k][n] = x.hot_customers.get(w, 0), x.hot_tables.get(w, 0)
+            if w in hot_t:  # pairs that are dealt out by batch: their customers aren't all here
+                at, real, *kept = hot_t[w]
+                found, ok = put(np.full(len(at), n), at.view(_U), kept)
+                c[found] = real[ok]
+    log_base = totals.log_base(words)
+    place, known = totals.find(contexts)
+    seated = np.where(known, totals.customers[place], 0)[context] if len(totals.contexts) else np.zeros(len(key))
+    p = np.zeros(len(key))
+    for x, tables_of, m, s in zip(samples, t, customers, tables, strict=True):
+        mean = x.parent(m, s, log_base)[word]
+        laid = np.where(known, x.tables[place], 0)[context] if len(x.tables) else np.zeros(len(key))
+        p += predictive(c, tables_of, seated, laid, mean, x.discount)
+    score = np.log10(p / len(samples))
+    base = np.log10((c_word + 0.5) / (totals.n + 0.5 * (totals.v + 1)))[word]
+    seen = (c_word > 0)[word]
+    docs = marked >> 1
+    for k, (at, end) in enumerate(zip(edges[:-1], edges[1:], strict=True)):
+        own, (some, index) = dish[at:end], np.unique(docs[at:end], return_inverse=True)
+        sums = [np.rint(np.bincount(index, x[own]) * unit).astype(np.int64) for x, unit in ((score, UNITS), (base, UNITS), (seen, 1))]
+        yield _arrow([(batch[k], planes(np.diff(some, prepend=np.uint32(0))), planes(np.concatenate(sums)), None, None, None)], BACK)
+
+
+def predictive(c, t, customers, tables, parent, discount: float):
+    """Of words with c customers at t tables in a context with so many customers and tables."""
+    return (c - discount * t + (STRENGTH + discount * tables) * parent) / (STRENGTH + customers)
+
+
+BACK = "batch long, docs binary, sums binary, ids binary, sizes binary, lengths binary"
 
 
 def _merge(table: pa.Table) -> pa.Table:
-    """All sums of one batch of documents."""
-    meta = next(r for r in table.to_pylist() if r["ids"] is not None)
-    length = from_planes(meta["lengths"], np.uint32).astype(np.int64)
-    total = np.zeros((3, len(length)))
-    for docs, sums in zip(table.column("docs").to_pylist(), table.column("sums").to_pylist(), strict=True):
-        if sums is not None:
-            at = np.cumsum(from_planes(docs, np.uint32))
-            total[:, at] += from_planes(sums, np.int64).reshape(3, -1)
+    """All sums of one batch of documents; the batch's own row has its marks in place of sums, and no documents."""
+    meta, total = None, None
+    rows = sorted(table.to_pylist(), key=lambda r: r["ids"] is None)
+    for r in rows:
+        if r["ids"] is not None:
+            meta, length = r, from_planes(r["lengths"], np.uint32).astype(np.int64)
+            total = np.zeros((3, len(length)))
+        else:
+            total[:, np.cumsum(from_planes(r["docs"], np.uint32))] += from_planes(r["sums"], np.int64).reshape(3, -1)
     total[:2] /= UNITS
-    nulls = from_planes(meta["nulls"], np.uint8).astype(bool)
-    ids = [None if z else i for i, z in zip(expand(meta["ids"]).split(b"\n")[:-1], nulls.tolist(), strict=True)]
-    held = ~np.unpackbits(np.frombuffer(meta["train"], np.uint8))[: len(length)].astype(bool)
+    sizes, data = from_planes(meta["sizes"], np.int64), expand(meta["ids"])
+    ends = np.cumsum(np.maximum(sizes, 0))
+    ids = [None if n < 0 else data[e - n : e] for n, e in zip(sizes.tolist(), ends.tolist(), strict=True)]
+    held = from_planes(meta["sums"], np.uint32) & 1 == 0
     return pa.table({"id": pa.array(ids, pa.binary()).cast(pa.string()), "held_out": pa.array(held), "n_tokens": pa.array(length), "n_known": pa.array(total[2].astype(np.int64)), "base_score": pa.array(total[1]), "score": pa.array(total[0])})
 
 
-def _gather(told: DataFrame, totals: Totals) -> Totals:
-    """Sum what the buckets tell; ranges of contexts are summed by tasks, the rest is small."""
+def _gather(told: DataFrame, before: Totals | None, base: str, sweep: int) -> Totals:
+    """The totals of a state; ranges of contexts are summed by tasks, the rest is small. before: the totals that changes are of."""
+    width = 1 if before else 2
 
     def add(key, table):
-        own = _summed(table.column("data").to_pylist())
+        own = _summed(table.column("data").to_pylist(), width)
         own[0] = np.diff(own[0], prepend=0)
         return pa.table({"key": [key[0].as_py()], "data": pa.array([planes(own.ravel())], pa.binary())})
 
-    told = durable(told)
-    wide = told.where("kind = 'context'").groupBy("key").applyInArrow(add, "key long, data binary")
-    found = [from_planes(bytes(r.data), np.int64).reshape(3, -1) for r in sorted(wide.collect(), key=lambda r: r.key)]  # the vocabulary
-    small_enough = lambda x: x.astype(np.uint32) if x.max(initial=0) < 1 << 32 else x
+    wide = told.where("kind = 'context'").select("key", "data").groupBy("key").applyInArrow(add, "key long, data binary")
+    found = [from_planes(bytes(r.data), np.int64).reshape(1 + width, -1) for r in sorted(wide.collect(), key=lambda r: r.key)]  # the vocabulary
     contexts = np.concatenate([np.empty(0, _U), *(np.cumsum(x[0]).astype(_U) for x in found)])
-    customers, tables = (small_enough(np.concatenate([np.empty(0, np.int64), *(x[k] for x in found)])) for k in (1, 2))
-    small = told.where("kind not in ('context', 'spelling')").groupBy("kind", "word").agg(F.sum("value").alias("value")).collect()
-    value = {r.kind: r.value for r in small if r.word is None}
-    words = {k: {bytes(r.word): r.value for r in small if r.kind == k} for k in ("hot", "hot_tables")}
-    hot = words["hot"] or totals.hot
-    out = Totals(hot, words["hot_tables"], totals.n, totals.v, contexts, customers, tables, totals.once, totals.twice, totals.root_once, totals.root_twice, 0, totals.base, totals.spelling)
-    for k, v in value.items():
-        setattr(out, k, v)
-    if len(totals.contexts):  # told once
-        out.customers = totals.customers
-    known = [w for w, c in hot.items() if c]
-    out.root_tables = value.get("root_tables", 0) + len(known)
-    if totals.spelling is None:
-        out.v += len(known)
-        sums: Counter = Counter()
-        for r in told.where("kind = 'spelling'").select("data").toLocalIterator():
-            keys, counts = np.frombuffer(expand(bytes(r[0])), np.int64).reshape(2, -1)
-            for k, n in zip(keys.tolist(), counts.tolist(), strict=True):
-                sums[k] += n
-        for k in Spelling.codes(known)[0].tolist() if known else ():
-            sums[k] += 1
-        keys = np.asarray(sorted(sums), np.int64)
-        out.spelling = Spelling(keys, np.asarray([sums[k] for k in keys.tolist()], np.int64))
+    numbers = [np.concatenate([np.empty(0, np.int64), *(x[k] for x in found)]) for k in range(1, width + 1)]
+    small_enough = lambda x: x.astype(np.uint32) if x.max(initial=0) < 1 << 32 else x
+    small = told.where("kind not in ('context', 'spelling', 'state')").groupBy("kind", "word").agg(F.sum("value").alias("value")).collect()
+    words = {k: {bytes(r.word): r.value for r in small if r.kind == k} for k in ("hot", "hot_customers")}
+    out = Totals(base=base) if before is None else replace(before)
+    for r in small:
+        if r.word is None:
+            setattr(out, r.kind, r.value)
+    out.hot_customers = words["hot_customers"]
+    names = sorted(out.hot_customers)
+    m = np.asarray([out.hot_customers[w] for w in names], np.int64)
+    if before is None:
+        out.contexts, (out.customers, out.tables) = contexts, map(small_enough, numbers)
+        out.hot = words["hot"]
+        out.hot_tables = dict.fromkeys(names, 1)
+        out.v += len(names)
+        out.root_once, out.root_twice = (out.root_once + int((m == 1).sum()), out.root_twice + int((m == 2).sum()))
+        if base == "spelling":
+            sums: Counter = Counter()
+            for r in told.where("kind = 'spelling'").select("data").toLocalIterator():
+                keys, counts = np.frombuffer(expand(bytes(r[0])), np.int64).reshape(2, -1)
+                for k, n in zip(keys.tolist(), counts.tolist(), strict=True):
+                    sums[k] += n
+            for k in Spelling.codes(names)[0].tolist() if names else ():
+                sums[k] += 1
+            keys = np.asarray(sorted(sums), np.int64)
+            out.spelling = Spelling(keys, np.asarray([sums[k] for k in keys.tolist()], np.int64))
+    else:
+        tables = before.tables.astype(np.int64)
+        tables[before.find(contexts)[0]] += numbers[0]
+        out.tables = small_enough(tables)
+        if names:
+            s = np.asarray([before.hot_tables[w] for w in names], np.int64)
+            rng = np.random.default_rng([SEED, sweep, 1 << 40])
+            out.hot_tables = dict(zip(names, sample_tables(m, before.root_tables - s, before.log_base(names), before.root_discount, STRENGTH, rng).tolist(), strict=True))
+    out.root_tables += sum(out.hot_tables.values())
     return out
 
 
+@dataclass
+class Fitted:
+    """Sampled states: one row a bucket, with the tables of each sample, and the totals of each sample."""
+
+    states: DataFrame
+    samples: list[Totals]
+    hot: frozenset[bytes]
+    buckets: int
+    trace: list[tuple[int, int, int]]  # sweep, tables of all contexts, tables of the parent
+
+
+def fit(docs: DataFrame, train: Column, text_col: str = "text", base: str = "uniform") -> Fitted:
+    """Learn from the rows of docs for which train holds."""
+    spark = docs.sparkSession
+    text = docs.select(F.col(text_col).cast("string").alias("text"))
+    sums = durable(text.mapInArrow(_hot_words, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n")))
+    total = sums.where("word is null").agg(F.sum("n")).first()[0] or 0
+    hot = frozenset(bytes(r.word) for r in sums.where(F.col("word").isNotNull() & (F.col("n") >= total * HOT_SHARE)).collect())  # at most 1 / HOT_SHARE
+    buckets = partitions_for(spark, total, TOKENS_PER_BUCKET)
+    source = docs.where(F.coalesce(train, F.lit(False))).select(F.lit(True).alias("train"), F.col(text_col).cast("string").alias("text"))
+    pairs = source.mapInArrow(_training_pairs(buckets, hot), PAIRS).repartitionById(buckets, F.col("bucket"))
+    now = durable(pairs.mapInArrow(_count(hot, base), STATE))
+    totals = _gather(now, None, base, 0)
+    samples, trace = [], [(0, totals.all_tables, totals.root_tables)]
+    for sweep in range(1, BURN_IN + SAMPLES + 1):
+        shared = spark.sparkContext.broadcast(totals)
+        now = durable(now.where("kind = 'state'").mapInArrow(_sweep(shared, sweep, sweep > BURN_IN), STATE))
+        totals = _gather(now, totals, base, sweep)
+        trace.append((sweep, totals.all_tables, totals.root_tables))
+        if sweep > BURN_IN:
+            samples.append(totals)
+    return Fitted(now.where("kind = 'state'"), samples, hot, buckets, trace)
+
+
 def score(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str = "text", base: str = "uniform") -> DataFrame:
     """Rows (id, held_out, n_tokens, n_known, train_tokens, base_score, score) for every row of docs.
 
     train: which rows are learnt from. Scores are log10 probabilities of whole texts with their ends.
     """
     spark = docs.sparkSession
-    context = spark.sparkContext
-    text = docs.select(F.col(text_col).cast("string").alias("text"))
-    sums = text.mapInArrow(_hot_words, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    total = sums.where("word is null").first()
-    total = (total and total.n) or 0
-    hot = frozenset(bytes(r.word) for r in sums.where(F.col("word").isNotNull() & (F.col("n") >= total * HOT_SHARE)).collect())  # at most 1 / HOT_SHARE
-    buckets = partitions_for(spark, total, TOKENS_PER_BUCKET)
+    model = fit(docs, train, text_col, base)
+    found: dict[bytes, list[np.ndarray]] = {}
+    for r in model.states.mapInArrow(_hot_pairs(model.hot), "word binary, data binary").collect():  # pairs of hot words
+        found.setdefault(bytes(r.word), []).append(from_planes(bytes(r.data), np.int64).reshape(2 + SAMPLES, -1))
+    shared_hot = spark.sparkContext.broadcast({w: np.concatenate(x, axis=1) for w, x in found.items()})
+    first = model.samples[0]
+    shared = spark.sparkContext.broadcast([first, *(replace(x, contexts=first.contexts[:0], customers=first.customers[:0]) for x in model.samples[1:])])
     source = docs.select(F.coalesce(train, F.lit(False)).alias("train"), F.col(text_col).cast("string").alias("text"), F.encode(F.col(id_col).cast("string"), "UTF-8").alias("id"))
-    rows = source.mapInArrow(_occurrences(buckets, hot), ROWS)
-    place = F.when(F.col("bucket") >= 0, F.col("bucket")).otherwise(-1 - F.col("bucket"))
-    rows = durable(rows.repartitionById(buckets, place))
-    first = _gather(rows.mapInArrow(_count(hot, base), TOLD), Totals(base=base))
-    shared = context.broadcast(first)
-    burnt = _gather(rows.mapInArrow(_burn(shared, hot), TOLD), first)  # of the same contexts: those with tables
-    second = context.broadcast(replace(burnt, contexts=burnt.contexts[:0], customers=burnt.customers[:0]))
-    back = rows.mapInArrow(_score(shared, second), BACK)
     none = F.lit(None).cast("binary")
-    meta = rows.where("bucket < 0").select("batch", none.alias("docs"), none.alias("sums"), F.col("words").alias("ids"), F.col("docs").alias("nulls"), F.col("counts").alias("lengths"), "train")
-    merged = back.unionByName(meta).groupBy("batch").applyInArrow(_merge, "id string, held_out boolean, n_tokens long, n_known long, base_score double, score double")
+    states = model.states.select(F.col("key").cast("int").alias("bucket"), F.lit(-1).cast("long").alias("batch"), F.col("word").alias("words"), F.col("c").alias("counts"), "contexts", none.alias("numbers"), F.col("data").alias("ones"), "many", "kept_t", "kept_s")
+    rows = source.mapInArrow(_occurrences(model.buckets, model.hot), SCORED).union(states)
+    place = F.when(F.col("bucket") >= 0, F.col("bucket")).otherwise(-1 - F.col("bucket"))
+    back = rows.repartitionById(model.buckets, place).mapInArrow(_score(shared, shared_hot, model.hot), BACK)
+    merged = back.groupBy("batch").applyInArrow(_merge, "id string, held_out boolean, n_tokens long, n_known long, base_score double, score double")
     kind = docs.schema[id_col].dataType
     return merged.select(F.col("id").cast(kind).alias("id"), "held_out", "n_tokens", "n_known", F.lit(first.n).cast("long").alias("train_tokens"), "base_score", "score")
 

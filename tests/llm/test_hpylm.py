@@ -84,15 +84,158 @@ def test_whole_table(spark, sf01, monkeypatch):
     assert sums[False][0] > sums[False][1]
 
 
-def test_probabilities_sum_below_one(spark, monkeypatch):
-    """One context, all words of the training vocabulary: their probabilities and that of the rest make one."""
-    docs = [(n, "a b a c a b") for n in range(40)] + [(100 + n, f"a {w}") for n, w in enumerate(["a", "b", "c", "", "zz"])]
+def corpus(n, seed=0):
+    rng = np.random.default_rng(seed)
+    words = [f"w{k}" for k in range(60)]
+    p = 1 / np.arange(1, 61)
+    return [(i, " ".join(words[k] for k in rng.choice(60, rng.integers(3, 14), p=p / p.sum()))) for i in range(n)]
+
+
+@pytest.mark.parametrize("hot_share", [0.002, 0.05, 1.0])
+def test_probabilities_sum_to_one_in_every_context(spark, monkeypatch, hot_share):
+    """All words of the training vocabulary and the one other type, in seen and unseen contexts, over several buckets."""
+    monkeypatch.setattr(hpylm, "HOT_SHARE", hot_share)
+    df = spark.createDataFrame(corpus(300), "doc_id long, text string")
+    model = hpylm.fit(df, F.lit(True))
+    states = [hpylm.State.of(r.asDict()) for r in model.states.collect()]
+    assert len(states) > 2 and len(model.samples) == hpylm.SAMPLES
+    pairs = Counter((a.encode(), b.encode()) for _, t in corpus(300) for a, b in zip(["", *t.split()], [*t.split(), ""], strict=True))
+    words = sorted({w for w, _ in pairs})
+    for k, totals in enumerate(model.samples):
+        mean = dict.fromkeys(words, 0.0)
+        tables = {}
+        for b in states:
+            t, s = hpylm.from_planes(b.kept_t[k], np.uint32).astype(np.int64), hpylm.from_planes(b.kept_s[k], np.uint32).astype(np.int64)
+            for w, p in zip(b.words, hpylm._parent(b, totals, t, s, totals.log_base(b.words)), strict=True):
+                mean[w] = p
+            tables |= {(int(c), b.words[n]): x for c, n, x in zip(b.contexts, b.word, t, strict=True)}
+        other = totals.parent(np.zeros(1), np.zeros(1), totals.log_base([b"?"]))[0]
+        assert sum(mean.values()) + other == pytest.approx(1, abs=1e-9)
+        for u in [*words, b"never seen"]:
+            (place,), (known,) = totals.find(own := hpylm._context_of([u]))
+            seated, laid = (int(totals.customers[place]), int(totals.tables[place])) if known else (0, 0)
+            assert seated == sum(n for (a, _), n in pairs.items() if a == u)
+            t = [tables.get((int(own[0]), w), min(pairs[u, w], 1)) for w in words]
+            assert sum(t) == laid
+            p = [hpylm.predictive(pairs[u, w], x, seated, laid, mean[w], totals.discount) for w, x in zip(words, t, strict=True)]
+            assert sum(p) + hpylm.predictive(0, 0, seated, laid, other, totals.discount) == pytest.approx(1, abs=1e-6)
+
+
+def plain_scores(docs, held, sweeps, seed=0):
+    """One customer at a time on one machine: mean log10 probabilities of the held-out texts, with the same discounts."""
+    rng = np.random.default_rng(seed)
+    toks = {i: [*t.split(), ""] for i, t in docs}
+    pairs = [(a, b) for i, ws in toks.items() if not held(i) for a, b in zip(["", *ws[:-1]], ws, strict=True)]
+    counts = Counter(pairs)
+    words = {w for _, w in pairs}
+    kinds = Counter(w for _, w in counts)
+    d, r = (hpylm._discount(sum(c == 1 for c in x.values()), sum(c == 2 for c in x.values())) for x in (counts, kinds))
+    seats, root = {}, {}  # (u, w) -> customers by table; w -> customers by table
+    size, all_t = Counter(), Counter()
+    state = {"m": 0, "s": 0}
+
+    def parent(w):
+        m = sum(root.get(w, ()))
+        return (m - r * len(root.get(w, ())) + (1 + r * state["s"]) / (len(words) + 1)) / (1 + state["m"])
+
+    def join_root(w):
+        own = root.setdefault(w, [])
+        p = np.asarray([n - r for n in own] + [(1 + r * state["s"]) / (len(words) + 1)])
+        k = rng.choice(len(p), p=p / p.sum())
+        state["m"] += 1
+        if k == len(own):
+            own.append(1)
+            state["s"] += 1
+        else:
+            own[k] += 1
+
+    def leave_root(w):
+        own = root[w]
+        k = rng.choice(len(own), p=np.asarray(own) / sum(own))
+        own[k] -= 1
+        state["m"] -= 1
+        if not own[k]:
+            own.pop(k)
+            state["s"] -= 1
+
+    def join(u, w):
+        own = seats.setdefault((u, w), [])
+        p = np.asarray([n - d for n in own] + [(1 + d * all_t[u]) * parent(w)])
+        k = rng.choice(len(p), p=p / p.sum())
+        size[u] += 1
+        if k == len(own):
+            own.append(1)
+            all_t[u] += 1
+            join_root(w)
+        else:
+            own[k] += 1
+
+    def leave(u, w):
+        own = seats[u, w]
+        k = rng.choice(len(own), p=np.asarray(own) / sum(own))
+        own[k] -= 1
+        size[u] -= 1
+        if not own[k]:
+            own.pop(k)
+            all_t[u] -= 1
+            leave_root(w)
+
+    for u, w in pairs:
+        join(u, w)
+    sums = Counter()
+    test = Counter((a, b) for i, ws in toks.items() if held(i) for a, b in zip(["", *ws[:-1]], ws, strict=True))
+    for n in range(sweeps):
+        for u, w in pairs:
+            leave(u, w)
+            join(u, w)
+        if n >= sweeps // 2:
+            for u, w in test:
+                own = seats.get((u, w), [])
+                sums[u, w] += (sum(own) - d * len(own) + (1 + d * all_t[u]) * parent(w)) / (1 + size[u])
+    return {i: sum(math.log10(sums[a, b] / (sweeps - sweeps // 2)) for a, b in zip(["", *ws[:-1]], ws, strict=True)) for i, ws in toks.items() if held(i)}
+
+
+def test_scores_against_a_plain_sampler(spark):
+    docs = corpus(240, 1)
     df = spark.createDataFrame(docs, "doc_id long, text string")
-    got = {r.id: r.score for r in hpylm.score(df, F.col("doc_id") < 100).collect()}
-    tail = {w: got[100 + n] for n, w in enumerate(["a", "b", "c", "", "zz"])}
-    assert max(tail.values()) == max(tail["b"], tail["c"], tail[""])
-    assert sum(10 ** x for x in tail.values()) < 1
-    assert tail["zz"] < min(tail["b"], tail["c"])
+    got = {r.id: r.score for r in hpylm.score(df, F.col("doc_id") % 4 != 0).collect()}
+    want = plain_scores(docs, lambda i: i % 4 == 0, 16)
+    assert abs(sum(got[i] for i in want) / sum(want.values()) - 1) < 0.01
+    assert np.corrcoef([got[i] for i in want], list(want.values()))[0, 1] > 0.995
+
+
+def test_cutting_the_work_does_not_move_scores_much(spark, sf001, monkeypatch):
+    docs = spark.read.parquet(f"{sf001}/documents.parquet")
+    one = {r.id: r for r in hpylm.score(docs, ~held_out()).collect()}
+    for name, value in (("BATCH_BYTES", 20_000), ("TOKENS_PER_BUCKET", 700), ("HOT_SHARE", 0.02)):
+        monkeypatch.setattr(hpylm, name, value)
+    two = {r.id: r for r in hpylm.score(docs, ~held_out()).collect()}
+    assert all(one[i].base_score == pytest.approx(two[i].base_score) and one[i].n_known == two[i].n_known for i in one)
+    assert sum(r.score for r in one.values()) == pytest.approx(sum(r.score for r in two.values()), rel=0.005)
+
+
+def test_sampling_settles(spark, sf001):
+    """The numbers of tables move less after the burn-in than in its first sweep."""
+    trace = hpylm.fit(spark.read.parquet(f"{sf001}/documents.parquet"), ~held_out()).trace
+    step = [abs(b[1] - a[1]) for a, b in zip(trace, trace[1:], strict=False)]
+    assert len(trace) == 1 + hpylm.BURN_IN + hpylm.SAMPLES and max(step[hpylm.BURN_IN :]) < 0.25 * step[0]
+
+
+def test_ids_of_any_text(spark):
+    ids = ["a\nb", "", "\n", None, "ü", "a\nb"]
+    df = spark.createDataFrame([(i, "x y") for i in ids], "doc_id string, text string")
+    assert sorted((r.id is None, r.id or "") for r in hpylm.score(df, F.lit(True)).collect()) == sorted((i is None, i or "") for i in ids)
+
+
+def test_a_pair_that_is_a_third_of_all_is_dealt_out(spark, monkeypatch):
+    monkeypatch.setattr(hpylm, "BATCH_BYTES", 2000)
+    docs = [(i, "hot pair " * 40 + t) for i, t in corpus(120, 2)]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(4)
+    got = {r.id: (r.score, r.n_known) for r in hpylm.score(df, F.col("doc_id") % 5 != 0).collect()}
+    monkeypatch.setattr(hpylm, "HOT_SHARE", 2.0)  # nothing is hot
+    want = {r.id: (r.score, r.n_known) for r in hpylm.score(df, F.col("doc_id") % 5 != 0).collect()}
+    assert all(got[i][1] == want[i][1] and got[i][0] == pytest.approx(want[i][0], rel=0.1) for i in want)  # other draws
+    assert sum(x[0] for x in got.values()) == pytest.approx(sum(x[0] for x in want.values()), rel=0.01)
 
 
 def test_contexts_of_equal_short_hash_stay_apart(spark):
