@@ -8,9 +8,9 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.keying import hash_slot, md5_number
-from ..plans.placement import Options, Row, place
+from ..plans.placement import Limits, Options, PlanResult, Row, build_plan, place
 from .loadmodel import LinearLoad
-from .sampler import key_stats
+from .sampler import KeyedInput, key_stats
 from .variance import Objective
 
 
@@ -49,6 +49,11 @@ def random_rows(df: DataFrame, id_col: str, share: float, seed: int = 0) -> Data
     return df.where(at < int(share * 2**32))
 
 
+def fixed_sample_plan(inp: KeyedInput, slots: int, records: int, options: Options | None = None) -> PlanResult:
+    """One round of about so many records, however certain or not it makes the loads: the user has to know how many are enough."""
+    return build_plan(inp, slots, limits=Limits(min_records=records, records=1, max_rounds=1), options=options or Options())
+
+
 def exact_plan(mapped: DataFrame, slots: int, model: LinearLoad = LinearLoad(), options: Options | None = None) -> list[Row]:
     """The plan from all keys' true statistics, which a real job can't afford."""
     options = options or Options(s=1.0, light_budget=0.0)

@@ -6,6 +6,7 @@ A model is additive over keys (a slot's load is the sum of its keys' loads) and
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import dataclass
 from statistics import NormalDist
 from typing import Protocol
@@ -15,17 +16,31 @@ from pyspark.sql import functions as F
 
 
 class LoadModel(Protocol):
-    """What a user's model has to offer."""
+    """What a user's model has to offer. It may also have sample_size(slots, total, limit), else that is derived from the plan."""
 
-    def expr(self, n: Column, nbytes: Column) -> Column: ...
+    def expr(self, n: Column, nbytes: Column) -> Column:
+        """The load of a key with so many records and bytes; more of either must not mean less."""
+        ...
+
+    def load(self, n: float, nbytes: float) -> float:
+        """The same of numbers."""
+        ...
 
-    def load(self, n: float, nbytes: float) -> float: ...
+    def moments(self, count: tuple[float, float], mean_bytes: float, var_bytes: float, constants: str) -> tuple[float, float]:
+        """Expectation and variance of a key's load, from those of its records and of a record's bytes."""
+        ...
 
     def quantile(self, probability: float, n: int) -> float:
         """The standardised slot load's inverse distribution function, from a sample of n."""
         ...
 
-    def heavy(self, load: Column, mean_slot_load: Column) -> Column: ...
+    def heavy(self, load: float, mean_slot_load: float) -> bool:
+        """Whether a key is to be split; of Columns, a Column."""
+        ...
+
+    def validate(self) -> None:
+        """Raise ValueError if the model can't be used."""
+        ...
 
 
 @dataclass(frozen=True)
@@ -35,7 +50,8 @@ class LinearLoad:
     key_cost: float = 0.0
     record_cost: float = 1.0
     byte_cost: float = 0.0
-    distribution: str = "normal"
+    #: 'normal', 'student', or an inverse distribution function, as empirical_quantile gives.
+    distribution: str | Callable[[float], float] = "normal"
 
     def expr(self, n: Column, nbytes: Column) -> Column:
         return F.lit(self.key_cost) + F.lit(self.record_cost) * n + F.lit(self.byte_cost) * nbytes
@@ -47,7 +63,13 @@ class LinearLoad:
         """The load of a slot from its totals; equals the sum of its keys' loads."""
         return F.lit(self.key_cost) * keys + F.lit(self.record_cost) * n + F.lit(self.byte_cost) * nbytes
 
+    def moments(self, count: tuple[float, float], mean_bytes: float, var_bytes: float, constants: str = "derived") -> tuple[float, float]:
+        c1, per_variance = self.slope(mean_bytes, constants)
+        return self.key_cost + math.sqrt(c1) * count[0], c1 * count[1] + per_variance * var_bytes * count[0]
+
     def quantile(self, probability: float, n: int = 0) -> float:
+        if callable(self.distribution):
+            return self.distribution(probability)
         z = NormalDist().inv_cdf(probability)
         if self.distribution == "student" and n > 4:
             # the first terms of the expansion of Student's quantile around the normal one
@@ -55,7 +77,7 @@ class LinearLoad:
             return z + (z**3 + z) / (4 * f) + (5 * z**5 + 16 * z**3 + 3 * z) / (96 * f * f)
         return z
 
-    def heavy(self, load: Column, mean_slot_load: Column) -> Column:
+    def heavy(self, load, mean_slot_load):
         return load > mean_slot_load
 
     def slope(self, mean_bytes: float, constants: str = "derived") -> tuple[float, float]:

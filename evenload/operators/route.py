@@ -14,11 +14,15 @@ BROADCAST_ROWS = 1_000_000
 
 
 def lookup(plan: DataFrame) -> DataFrame:
-    """The plan as one row a key: kind, slots by shard, pivots."""
-    shard = F.sort_array(F.collect_list(F.struct("shard", "slot", "lo", "hi")))
+    """The plan as one row a key: kind, slots by shard, pivots, and where weighted shards begin among 2^32 hash values."""
+    shard = F.sort_array(F.collect_list(F.struct("shard", "slot", "lo", "hi", "e_load")))
+    loads = F.col("__s.e_load")
+    sofar = F.transform(F.sequence(F.lit(1), F.size(loads)), lambda k: F.aggregate(F.slice(loads, F.lit(1), k), F.lit(0.0), lambda a, x: a + x))
+    begins = F.transform(F.slice(sofar, F.lit(1), F.size(sofar) - 1), lambda x: F.floor(x / F.element_at(sofar, -1) * F.lit(2.0**32)))
     return plan.groupBy("bkey").agg(F.first("kind").alias("__kind"), shard.alias("__s")).select(
-        "bkey", "__kind", F.col("__s.slot").alias("__slots"), F.filter(F.col("__s.lo"), lambda x: x.isNotNull()).alias("__pivots")
-    )
+        "bkey", "__kind", F.col("__s.slot").alias("__slots"), F.filter(F.col("__s.lo"), lambda x: x.isNotNull()).alias("__pivots"),
+        F.when(F.col("__kind") == "weighted", begins).alias("__begins"),
+    )
 
 
 def route(
@@ -41,11 +45,13 @@ def route(
     known = F.broadcast(known) if rows <= BROADCAST_ROWS else known
     whole = record_hash if record_hash is not None else F.xxhash64(*df.columns)
     by_range = F.coalesce(F.size(F.filter(F.col("__pivots"), lambda p: p <= F.col(sub))), F.lit(0)) if sub else F.lit(0)
+    number = F.pmod(F.xxhash64("__h"), F.lit(1 << 32))  # uniform, whatever the record hash
+    by_weight = F.size(F.filter(F.col("__begins"), lambda b: b <= number))
     marked = df.withColumn("__h", whole).join(known.withColumnRenamed("bkey", "__key"), F.col("bkey").eqNullSafe(F.col("__key")), "left")
-    shard = F.when(F.col("__kind") == "hash", F.pmod(F.col("__h"), F.size("__slots"))).when(F.col("__kind") == "range", by_range).otherwise(0).cast("int")
+    shard = F.when(F.col("__kind") == "hash", F.pmod(F.col("__h"), F.size("__slots"))).when(F.col("__kind") == "range", by_range).when(F.col("__kind") == "weighted", by_weight).otherwise(0).cast("int")
     placed = marked.withColumn("shard", shard)
     slot = F.coalesce(F.get(F.col("__slots"), F.col("shard")), other(F.col("bkey"), slots)).cast("int")
-    return placed.withColumn("slot", slot).drop("__h", "__key", "__kind", "__slots", "__pivots")
+    return placed.withColumn("slot", slot).drop("__h", "__key", "__kind", "__slots", "__pivots", "__begins")
 
 
 def shuffle_by_slot(routed: DataFrame, slots: int, order: list[str] | None = None) -> DataFrame:

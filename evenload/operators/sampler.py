@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.chunks import Chunks
+
 MASK, MIX = 0xFFFFFFFF, 0x45D9F3B
 STATS = ("n", "bytes", "bytes_sq")
 
@@ -18,7 +21,8 @@ class KeyedInput:
 
     source: the input rows; mapper: rows -> rows with bkey, nbytes and what the reducer needs (one input row may make none or
     many); block: a Column of source that numbers its small blocks; sub: an orderable column of the mapped rows by which a
-    heavy key may be cut into ranges; distributive: 'union' (any split), 'concat' (ranges only) or 'none'.
+    heavy key may be cut into ranges; distributive: 'union' (any split), 'concat' (ranges only) or 'none'. reader: where samples
+    are read from the input's files, chunk by chunk; without one the blocks of source are filtered, which reads all of it.
     """
 
     source: DataFrame
@@ -27,6 +31,7 @@ class KeyedInput:
     sub: str | None = None
     distributive: str = "union"
     total_rows: int | None = None
+    reader: Callable[[int], Chunks] | None = None  # seed -> chunks in random order
 
     def mapped(self) -> DataFrame:
         return self.mapper(self.source)
@@ -35,6 +40,36 @@ class KeyedInput:
         return self.total_rows if self.total_rows is not None else self.source.count()
 
 
+#: A table of fewer row groups is sampled by filtering its blocks: a row group would be too large a part of it.
+LEAST_GROUPS = 64
+
+
+class Sampling:
+    """A sample that grows: each call of more() gives the mapped rows of parts not seen before."""
+
+    def __init__(self, inp: KeyedInput, seed: int = 0):
+        self.inp, self.seed, self.share = inp, seed, 0.0
+        self.chunks = inp.reader(seed) if inp.reader else None
+        if self.chunks and self.chunks.groups() < LEAST_GROUPS:
+            self.chunks = None
+        self.total = inp.total_rows if inp.total_rows is not None else self.chunks.rows() if self.chunks else inp.source.count()
+
+    def more(self, goal: float) -> DataFrame | None:
+        """Grow to this share of the input, or a little more; none if there was nothing left."""
+        if self.chunks is None:
+            part = sample(self.inp, self.share, goal, self.seed)
+            self.share = goal
+            return part.mapped()
+        rows = self.chunks.read(max(1, math.ceil(goal * self.total) - self.chunks.rows_read))
+        # a bounded choice of files may end before the input does
+        self.share = 1.0 if self.chunks.exhausted and self.chunks.n_files <= len(self.chunks.files) else min(1.0, self.chunks.rows_read / max(1, self.total))
+        return rows if rows is None else self.inp.mapper(rows)
+
+    @property
+    def spent(self) -> bool:
+        return self.share >= 1.0 or (self.chunks is not None and self.chunks.exhausted)
+
+
 def block_of(id_col: Column, rows_per_block: int) -> Column:
     """Rows with neighbouring ids make a block; a cheap stand-in for a run of bytes of a file."""
     return F.floor(id_col / rows_per_block).cast("long")

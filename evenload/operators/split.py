@@ -16,6 +16,15 @@ def shard_count(load: float, mean_slot_load: float, s: float = 1.0, min_shard_lo
     return max(1, q)
 
 
+def shard_weights(load: float, each: float, shards: int) -> list[float]:
+    """Shares of at most shards shards: whole ones of the load each, and one of what is left. They sum to 1."""
+    whole = min(shards - 1, int(load / each + 1e-9)) if each > 0 else 0
+    rest = load - whole * each
+    if whole < 1 or rest <= 0:
+        return [1 / shards] * shards
+    return [each / load] * whole + [rest / load]
+
+
 def shard_count_column(load: Column, mean_slot_load: Column, s: float = 1.0) -> Column:
     return F.greatest(F.ceil(F.lit(s) * load / mean_slot_load), F.lit(1)).cast("int")
 

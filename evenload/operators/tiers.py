@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, Window
@@ -36,6 +37,32 @@ def light_cutoff(loads: Sequence[float], slots: int, budget: float, total: float
     return best
 
 
+#: Loads within a part in so many of each other are one step of the cut-off.
+STEPS = 1000
+
+
+def light_steps(loads: DataFrame, load: str = "load") -> list[tuple[float, float, int]]:
+    """(largest load, sum, keys) of keys of about equal loads, ascending: some thousands of steps, whatever the number of keys."""
+    step = F.floor(F.log(F.col(load)) * STEPS)
+    found = loads.where(F.col(load) > 0).groupBy(step.alias("s")).agg(F.max(load).alias("x"), F.sum(load).alias("mass"), F.count("*").alias("k")).collect()
+    return sorted((r.x, r.mass, r.k) for r in found)
+
+
+def light_cutoff_of(steps: Sequence[tuple[float, float, int]], slots: int, budget: float) -> tuple[float, float]:
+    """light_cutoff() of such steps."""
+    total = math.fsum(m for _, m, _ in steps)
+    if total <= 0:
+        return 0.0, 1.0
+    sofar, best = 0.0, (0.0, 0.0)
+    for x, mass, _ in steps:
+        sofar += mass
+        u, phi = x * slots / total, min(1.0, sofar / total)
+        if phi * u > budget:
+            break
+        best = (u, phi)
+    return best
+
+
 def light_cutoff_rows(loads: DataFrame, slots: int, budget: float, load: str = "load") -> DataFrame:
     """The same over distributed loads, as one row (cutoff, light_share, plan_rows).
 

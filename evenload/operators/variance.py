@@ -6,7 +6,7 @@ p is a key's share of the sampled records, n the sample, t the total of records,
 from __future__ import annotations
 
 import math
-from collections.abc import Iterable
+from collections.abc import Iterable, Sequence
 from dataclasses import dataclass
 from statistics import NormalDist
 
@@ -38,9 +38,8 @@ def hash_shard_moments(q: float, p: float, t: float, n: float | None = None) ->
 
 
 def load_moments(count: tuple[float, float], model, mean_bytes: float, var_bytes: float, constants: str = "derived") -> tuple[float, float]:
-    """Mean and variance of the linear load, from those of the records and of a record's bytes."""
-    c1, per_variance = model.slope(mean_bytes, constants)
-    return model.key_cost + math.sqrt(c1) * count[0], c1 * count[1] + per_variance * var_bytes * count[0]
+    """Mean and variance of a load, by the model, from those of the records and of a record's bytes."""
+    return model.moments(count, mean_bytes, var_bytes, constants)
 
 
 @dataclass(frozen=True)
@@ -78,6 +77,30 @@ def required_sample(slots: int, shards_per_slot: float, t: float, limit: float,
     return math.inf if room <= 0 else t * t / room
 
 
+def required_for(now: Sequence[tuple[float, float]], everything: Sequence[tuple[float, float]], n: float, t: float, limit: float, finite: bool = False) -> float:
+    """Records to sample so that this plan passes: the largest number that any slot needs, infinite if no sample is enough.
+
+    now: each slot's (mean, variance) from a sample of n; everything: the part of it that no sample removes. The rest falls as
+    1 / n, or, with the finite population's correction, as 1 / n - 1 / t.
+    """
+    need = 0.0
+    for (e, v), (_, fixed) in zip(now, everything, strict=True):
+        room, sampled = limit * e * e - fixed, max(0.0, v - fixed)
+        if e <= 0 or sampled <= 0 <= room:
+            continue
+        if room <= 0:
+            return math.inf
+        left = 1 / n - (1 / t if finite else 0.0)
+        if left > 0:
+            need = max(need, 1 / (room * left / sampled + (1 / t if finite else 0.0)))
+    return need
+
+
+def least_overload(everything: Sequence[tuple[float, float]], z: float) -> float:
+    """The smallest overload that this plan can promise, with everything sampled."""
+    return max((z * math.sqrt(v) / e for e, v in everything if e > 0), default=0.0)
+
+
 def delta_min(slots: int, shards_per_slot: float, t: float, z: float, fixed_variance: float | None = None) -> float:
     """The smallest overload that can be promised, with everything sampled."""
     k = shards_per_slot

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -38,10 +38,12 @@ def run_job(
     plan: DataFrame | None = None,
     record_hash: Column | None = None,
     reducer: Callable[[DataFrame], DataFrame] | None = None,
+    base_load: Sequence[float] | None = None,
 ) -> Job:
     """Reduce inp's mapped rows by (slot, key, shard) with aggregates, or with a reducer of the shuffled rows.
 
     The user's map and reducer are the same with and without balance. plan: a saved plan, used instead of a new one.
+    base_load: what each slot's target has already, in the model's unit.
     """
     mapped = inp.mapped()
     made = None
@@ -50,7 +52,7 @@ def run_job(
     else:
         check_class(inp.distributive, options.split)
         if plan is None:
-            made = build_plan(inp, slots, objective, model, limits, options)
+            made = build_plan(inp, slots, objective, model, limits, options, base_load)
             plan = made.frame(mapped.sparkSession)
         routed = route.route(mapped, plan, slots, record_hash, inp.sub if options.split == "range" else None, plan_rows=len(made.rows) if made else None)
     shuffled = route.shuffle_by_slot(routed, slots)

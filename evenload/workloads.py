@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from .functions import keying
 from .functions.keying import ROW_NUMBER, md5_number, md5_sql, poisson_steps, step_of, step_sql, zipf_steps
 from .operators.sampler import KeyedInput, block_of
+from .sources.chunks import Chunks
 from .sources.tables import record_bytes, table
 
 LINE = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber")
@@ -15,6 +16,11 @@ LINE = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber")
 LINE_BYTES_SQL = "(8*8 + 4 + strlen(l_returnflag) + strlen(l_linestatus))::BIGINT"
 
 
+def reader_of(spark: SparkSession, sf_dir: str, name: str, *columns: str):
+    """Chunks of a table, of these columns or all, in the order that a seed gives."""
+    return lambda seed: Chunks(spark, f"{sf_dir}/{name}.parquet", list(columns) or None, seed)
+
+
 def steps(kind: str) -> list[int]:
     """'zipf128', 'zipf10', 'zipf1000', with an exponent as 'zipf128@0.5', or 'poisson'."""
     if kind == "poisson":
@@ -33,7 +39,7 @@ def loader_map(kind: str):
 
 
 def loader(spark: SparkSession, sf_dir: str, kind: str = "zipf128") -> KeyedInput:
-    return KeyedInput(table(spark, sf_dir, "lineitem"), loader_map(kind), block_of(F.col("l_orderkey"), 16), sub="l_orderkey")
+    return KeyedInput(table(spark, sf_dir, "lineitem"), loader_map(kind), block_of(F.col("l_orderkey"), 16), sub="l_orderkey", reader=reader_of(spark, sf_dir, "lineitem"))
 
 
 def loader_sql(kind: str) -> str:
@@ -58,7 +64,7 @@ WORDS_SQL = "(SELECT w AS bkey, doc_id, (pos - 1)::INT AS pos, (strlen(w) + 12):
 
 
 def words(spark: SparkSession, sf_dir: str) -> KeyedInput:
-    return KeyedInput(table(spark, sf_dir, "documents", "doc_id", "text"), word_map, block_of(F.col("doc_id"), 8), sub="doc_id", distributive="concat")
+    return KeyedInput(table(spark, sf_dir, "documents", "doc_id", "text"), word_map, block_of(F.col("doc_id"), 8), sub="doc_id", distributive="concat", reader=reader_of(spark, sf_dir, "documents", "doc_id", "text"))
 
 
 def zipf_word_map(kind: str):
@@ -77,26 +83,26 @@ def zipf_words_sql(kind: str) -> str:
 
 
 def zipf_words(spark: SparkSession, sf_dir: str, kind: str = "zipf1000") -> KeyedInput:
-    return KeyedInput(table(spark, sf_dir, "documents", "doc_id", "text"), zipf_word_map(kind), block_of(F.col("doc_id"), 8), sub="doc_id")
+    return KeyedInput(table(spark, sf_dir, "documents", "doc_id", "text"), zipf_word_map(kind), block_of(F.col("doc_id"), 8), sub="doc_id", reader=reader_of(spark, sf_dir, "documents", "doc_id", "text"))
 
 
 def languages(spark: SparkSession, sf_dir: str) -> KeyedInput:
     def run(docs: DataFrame) -> DataFrame:
         return docs.select(F.col("lang").alias("bkey"), "doc_id", F.octet_length("text").cast("long").alias("nbytes"))
 
-    return KeyedInput(table(spark, sf_dir, "documents", "doc_id", "lang", "text"), run, block_of(F.col("doc_id"), 8), sub="doc_id")
+    return KeyedInput(table(spark, sf_dir, "documents", "doc_id", "lang", "text"), run, block_of(F.col("doc_id"), 8), sub="doc_id", reader=reader_of(spark, sf_dir, "documents", "doc_id", "lang", "text"))
 
 
 def events(spark: SparkSession, sf_dir: str, key: str = "user_id", rows_per_block: int = 64) -> KeyedInput:
     def run(rows: DataFrame) -> DataFrame:
         k = F.date_trunc("day", "ts") if key == "day" else F.col(key)
-        return rows.select(k.alias("bkey"), "event_id", "ts", "value", (F.octet_length("props") + 40).cast("long").alias("nbytes"))
+        return rows.select(k.alias("bkey"), "event_id", "ts", "value", block_of(F.col("event_id"), rows_per_block).alias("block"), (F.octet_length("props") + 40).cast("long").alias("nbytes"))
 
-    return KeyedInput(table(spark, sf_dir, "events"), run, block_of(F.col("event_id"), rows_per_block), sub="event_id")
+    return KeyedInput(table(spark, sf_dir, "events"), run, block_of(F.col("event_id"), rows_per_block), sub="event_id", reader=reader_of(spark, sf_dir, "events"))
 
 
 def suppliers(spark: SparkSession, sf_dir: str) -> KeyedInput:
     def run(lines: DataFrame) -> DataFrame:
         return lines.select(F.col("l_suppkey").alias("bkey"), *LINE, record_bytes(lines).alias("nbytes"))
 
-    return KeyedInput(table(spark, sf_dir, "lineitem"), run, block_of(F.col("l_orderkey"), 16), sub="l_orderkey")
+    return KeyedInput(table(spark, sf_dir, "lineitem"), run, block_of(F.col("l_orderkey"), 16), sub="l_orderkey", reader=reader_of(spark, sf_dir, "lineitem"))

@@ -146,6 +146,7 @@ def test_progressive_plan(spark, sf01, tmp_path):
     inp = W.loader(spark, sf01)
     got = build_plan(inp, 8, Objective(0.3, 0.9), options=Options(s=2.0))
     assert got.reason == "passed" and got.trace[-1][2] < 60_000 * 0.5
+    assert got.sampled_bytes == 0  # one row group: filtered
     assert [t[2] for t in got.trace] == sorted(t[2] for t in got.trace)
     again = build_plan(inp, 8, Objective(0.3, 0.9), options=Options(s=2.0))
     assert again.rows == got.rows
@@ -162,6 +163,179 @@ def test_progressive_plan(spark, sf01, tmp_path):
     assert build_plan(inp, 8, Objective(0.2, 0.9), limits=Limits(two_phase=True)).trace[-1][0] <= harder.trace[-1][0]
 
 
+def rows_in_groups(spark, sf_dir, path, name, group):
+    """A copy of a table in several files of small row groups, in random order."""
+    import os
+
+    import pyarrow.parquet as pq
+
+    rows = pq.read_table(f"{sf_dir}/{name}.parquet")
+    rows = rows.take(np.random.default_rng(3).permutation(rows.num_rows))
+    folder = path / f"{name}.parquet"
+    os.makedirs(folder / "more")
+    half = rows.num_rows // 2
+    pq.write_table(rows.slice(0, half), str(folder / "a.parquet"), row_group_size=group)
+    pq.write_table(rows.slice(half), str(folder / "more" / "b.parquet"), row_group_size=group)
+    return str(path)
+
+
+@pytest.mark.parametrize("store", ["", "viewfs://chunks"])
+def test_sampling_reads_only_what_it_needs(spark, sf01, tmp_path, store, monkeypatch):
+    """Row groups are read once, a share of them, through any file system; the pivots need no reading of their own."""
+    path = rows_in_groups(spark, sf01, tmp_path, "lineitem", 200)
+    if store:
+        spark.sparkContext._jsc.hadoopConfiguration().set("fs.viewfs.mounttable.chunks.link./t", f"file://{path}")
+        path = f"{store}/t"
+    made = []
+    inp = W.loader(spark, path, "zipf10")
+    from dataclasses import replace
+
+    inp = replace(inp, reader=lambda seed, reader=inp.reader: made.append(reader(seed)) or made[-1])
+    monkeypatch.setattr(sampler, "sample", None)  # no scan of the source
+    plan = build_plan(inp, 8, Objective(0.3, 0.9), options=Options(split="range", s=2.0))
+    assert plan.reason == "passed" and any(r.kind == "range" for r in plan.rows)
+    (read,) = made
+    size = sum(n for _, n in read.files)
+    assert read.n_files == 2 and read.groups() == 300
+    assert read.rows_read == plan.trace[-1][2] < 0.5 * 60_000 and read.groups_read * 200 == read.rows_read
+    assert plan.sampled_bytes == read.bytes_read < (0.5 if not store else 0.8) * size
+    routed = route.route(inp.mapped(), plan.frame(spark), 8, sub="l_orderkey")
+    assert measure.load_factors(measure.slot_loads(routed, 8), "x").first().load_factor < 1.3 * plan.planned_factor
+    again = build_plan(W.loader(spark, path, "zipf10"), 8, Objective(0.3, 0.9), options=Options(split="range", s=2.0))
+    assert again.rows == plan.rows
+
+
+def test_sampled_bytes_do_not_grow_with_the_input(spark, sf01, tmp_path):
+    """Ten times the input, about the same sample."""
+    got = {}
+    for name in ("sf0.01", "sf0.1"):
+        path = rows_in_groups(spark, sf01.replace("sf0.01", name), tmp_path / name, "lineitem", 250)
+        got[name] = build_plan(W.loader(spark, path, "zipf10"), 8, Objective(0.3, 0.9), options=Options(s=2.0))
+    assert got["sf0.1"].reason == "passed" and got["sf0.1"].sampled_bytes < 2.5 * got["sf0.01"].sampled_bytes
+    assert got["sf0.1"].trace[-1][1] < 0.04
+
+
+def test_rows_per_visit_and_a_capped_listing(spark, sf01, tmp_path):
+    from evenload.sources.chunks import Chunks
+
+    path = rows_in_groups(spark, sf01, tmp_path, "events", 500)
+    some = Chunks(spark, f"{path}/events.parquet", ["event_id"], rows_per_visit=40)
+    assert some.read(600).count() == 600 and some.groups_read == 15
+    one = Chunks(spark, f"{path}/events.parquet", cap=1)
+    assert len(one.files) == 1 and one.n_files == 2 and one.rows() == pytest.approx(10_000, rel=0.1)
+    everything = Chunks(spark, f"{path}/events.parquet")
+    assert everything.read(10**9).count() == 10_000 and everything.exhausted and everything.read(1) is None
+
+
+def test_required_sample_of_the_plan_at_hand(spark, sf01):
+    """The forecast, made from the plan, is met by the sample that passes; quit doesn't give up a plan that can pass."""
+    inp = W.loader(spark, sf01, "zipf10")
+    plan = build_plan(inp, 32, Objective(0.3, 0.9), limits=Limits(on_unreachable="quit"))
+    assert plan.reason == "passed" and plan.trace[-1][6] <= plan.trace[-1][2] * 1.05
+    early = next(t for t in plan.trace if t[2] >= 256)
+    assert plan.trace[-1][2] / 3 < early[6] < plan.trace[-1][2] * 2
+    assert plan.delta_min < 0.3
+    p = [(100.0, 4.0 + 400.0 / 50), (100.0, 4.0 + 100.0 / 50)]
+    n = variance.required_for(p, [(100.0, 4.0)] * 2, 50, 1e9, 0.001)
+    assert 4.0 + 400.0 / n == pytest.approx(0.001 * 100**2) and math.isinf(variance.required_for(p, [(100.0, 11.0)] * 2, 50, 1e9, 0.001))
+    assert variance.least_overload([(100.0, 4.0), (50.0, 4.0)], 2.0) == pytest.approx(0.08)
+
+
+def test_quantiles_of_small_samples_and_of_earlier_jobs(spark, sf01):
+    assert Objective().threshold(8, LinearLoad(distribution="student"), 30) < Objective().threshold(8, LinearLoad(), 30)
+    flat = empirical_quantile([0.5] * 10)
+    assert Objective(0.1).threshold(8, LinearLoad(distribution=flat), 30) == pytest.approx(0.04)
+    easy, usual = (build_plan(W.loader(spark, sf01, "zipf10"), 8, Objective(0.2, 0.9), model=LinearLoad(distribution=d)) for d in (flat, "student"))
+    assert easy.trace[-1][2] < usual.trace[-1][2]
+
+
+class Quadratic:
+    """A user's model: bytes count one and a half fold, keys over two thirds of a slot are split."""
+
+    def expr(self, n, nbytes):
+        return n + 1.5 * nbytes
+
+    load = expr
+
+    def moments(self, count, mean_bytes, var_bytes, constants="derived"):
+        each = 1 + 1.5 * mean_bytes
+        return each * count[0], each**2 * count[1] + 2.25 * var_bytes * count[0]
+
+    def quantile(self, probability, n=0):
+        return NormalDist().inv_cdf(probability)
+
+    def heavy(self, load, mean):
+        return load > mean * 2 / 3
+
+    def sample_size(self, slots, total, limit):
+        return 12_345
+
+    def validate(self):
+        pass
+
+
+def test_a_model_of_the_users_own(spark, sf01):
+    plan = build_plan(W.loader(spark, sf01), 8, Objective(0.3, 0.9), model=Quadratic())
+    assert plan.reason == "passed" and plan.n_required == 12_345
+    sums = {}
+    for r in plan.rows:
+        sums[r.bkey] = sums.get(r.bkey, 0.0) + r.e_load
+    mean = sum(e for e, _ in arrange_all(spark, sf01)) / 8
+    assert {r.bkey for r in plan.rows if r.tier == "heavy"} == {k for k, x in sums.items() if x > mean * 2 / 3} != set()
+
+
+def arrange_all(spark, sf01):
+    """Loads of all keys under the same model, unsampled."""
+    m = Quadratic()
+    return [(m.load(r.n, r.bytes), 0) for r in sampler.key_stats(W.loader(spark, sf01).mapped()).collect()]
+
+
+def test_weighted_hash_shards_follow_their_weights(spark, sf01):
+    inp = W.loader(spark, sf01)
+    job = run_job(inp, 16, F.count("*").alias("n"), objective=Objective(0.2, 0.9), options=Options(split="weighted_hash", s=1.0))
+    parts = [r for r in job.plan.rows if r.bkey == 1]
+    assert {r.kind for r in parts} == {"weighted"} and parts[-1].e_load < parts[0].e_load * 0.999
+    got = {r.shard: r["count"] for r in job.routed.where("bkey = 1").groupBy("shard").count().collect()}
+    part = sum(r.e_load for r in parts) / sum(got.values())
+    assert all(got[r.shard] * part == pytest.approx(r.e_load, rel=0.12) for r in parts)
+    assert split.shard_weights(10.0, 4.0, 3) == pytest.approx([0.4, 0.4, 0.2]) and split.shard_weights(1.0, 4.0, 2) == [0.5, 0.5]
+
+
+def test_shards_of_a_key_on_one_slot_count_as_one(spark):
+    from evenload.plans.placement import arrange, collapse_shards
+
+    stats = [("a", 900, 900, 900), ("b", 100, 100, 100)]
+    for kind in ("hash", "range", "weighted_hash"):
+        p = arrange(stats, 2, 100_000, 1000, Objective(), LinearLoad(), Options(split=kind, s=8.0, light_budget=0.0))
+        assert all(q == pytest.approx(1 / sum(r.e_load / 90_000 for r in p.rows if (r.slot, r.bkey) == at)) for at, (_, q) in collapse_shards(p.rows).items() if at[1] == "a")
+        assert all(0 < f <= v for (_, v), (_, f) in zip(p.loads, p.fixed, strict=True))
+
+
+def test_fingerprints_tell_maps_apart(spark, sf001):
+    from evenload.plans.placement import fingerprint
+
+    rows = W.table(spark, sf001, "events")
+    one, two = (sampler.KeyedInput(rows, lambda d, k=k: d.select((F.col("user_id") % k).alias("bkey"), F.lit(1).alias("nbytes")), F.lit(0)) for k in (3, 4))
+    assert fingerprint(one) == fingerprint(one) != fingerprint(two)
+
+
+def test_side_statistics_and_correlated_blocks(spark, sf01):
+    inp = W.events(spark, sf01, "day")
+    plain, careful = (build_plan(inp, 4, Objective(0.4, 0.9), options=Options(correlated=c)) for c in (False, True))
+    assert careful.design_effect > 3 and careful.trace[-1][2] > plain.trace[-1][2]
+    sure = build_plan(W.languages(spark, sf01), 2, Objective(0.5, 0.9), options=Options(side_error=0.2, split="never"))
+    assert sure.side_certain is True or sure.reason != "passed"
+
+
+def test_a_shard_at_a_time_needs_more_samples(spark, sf01):
+    """The per-shard test and a fixed sample size, compared with the test of whole slots."""
+    inp, objective = W.loader(spark, sf01, "zipf10"), Objective(0.3, 0.9)
+    slot, shard = (build_plan(inp, 8, objective, options=Options(s=4.0, scope=x, finite=False)) for x in ("slot", "shard"))
+    assert shard.trace[-1][2] > slot.trace[-1][2]
+    fixed = baselines.fixed_sample_plan(inp, 8, 1000)
+    assert len(fixed.trace) == 1 and 700 < fixed.trace[0][2] < 1400 and fixed.rows
+
+
 def test_ranges_of_documents(spark, sf01):
     from evenload.queries.workloads import _index_job
 

@@ -20,13 +20,11 @@ def test_chunks_read_only_what_is_chosen(spark, sf001, tmp_path):
         pq.write_table(pq.read_table(f"{sf001}/events.parquet"), f"{path}/{k}.parquet", row_group_size=100)
     got = chunks.read_chunks(spark, path, 3, seed=1)
     assert got.count() == 300 and got.schema["event_id"].dataType == T.LongType()
-    assert got.rdd.getNumPartitions() == 3
-    chosen = chunks.choose_chunks(chunks.list_files(spark, path), 5, seed=2)
-    assert len(chosen) == 5 and len({(c.path, c.group) for c in chosen}) == 5
-    assert chunks.choose_chunks([], 5) == []
-    opened = []
-    chunks.choose_chunks([(f"f{k}", 10) for k in range(1000)], 4, groups_of=lambda p: opened.append(p) or 50)
-    assert len(opened) <= 4
+    names, number, size = chunks.choose_files(chunks.list_files(spark, path), 1)
+    assert len(names) == 1 and number == 2 and size > names[0][1]
+    assert chunks.choose_files(iter([]), 5) == ([], 0, 0)
+    firsts = [chunks.choose_files(iter([("small", 1), ("large", 9)]), 1, seed)[0][0][0] for seed in range(400)]
+    assert 320 < firsts.count("large") < 395  # nine in ten
 
 
 @pytest.mark.parametrize("kind", ["csv", "json"])
