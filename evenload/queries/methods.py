@@ -222,17 +222,17 @@ def hash_split_loads(spark, sf_dir):
     return rows.withColumn("h", W.record_number()).join(F.broadcast(q), "bkey").groupBy("bkey", split.hash_shard(F.col("h"), F.col("q")).alias("shard")).agg(F.count("*").alias("n"))
 
 
-@query("weighted_hash_split", f"""SELECT ((h >= {int(0.5 / 1.0 * 2**32)})::INT + (h >= {int((0.5 + 0.3) / 1.0 * 2**32)})::INT)::INT AS shard, count(*) AS n FROM {ZIPF} WHERE bkey = 1 GROUP BY 1""")
+@query("weighted_hash_split", f"""SELECT bkey, ((h >= {int(0.5 / 1.0 * 2**32)})::INT + (h >= {int((0.5 + 0.3) / 1.0 * 2**32)})::INT)::INT AS shard, count(*) AS n FROM {ZIPF} GROUP BY 1, 2""")
 def weighted_hash_split(spark, sf_dir):
-    rows = _keyed(spark, sf_dir).where("bkey = 1").withColumn("h", W.record_number())
-    return rows.groupBy(split.weighted_hash_shard(F.col("h"), [0.5, 0.3, 0.2]).alias("shard")).agg(F.count("*").alias("n"))
+    rows = _keyed(spark, sf_dir).withColumn("h", W.record_number())
+    return rows.groupBy("bkey", split.weighted_hash_shard(F.col("h"), [0.5, 0.3, 0.2]).alias("shard")).agg(F.count("*").alias("n"))
 
 
-@query("range_pivots", f"""WITH w AS (SELECT bkey, l_orderkey AS sub, count(*)::DOUBLE AS w FROM {SAMPLED} WHERE bkey <= 3 GROUP BY 1, 2),
+@query("range_pivots", f"""WITH w AS (SELECT bkey, l_orderkey AS sub, count(*)::DOUBLE AS w FROM {SAMPLED} GROUP BY 1, 2),
 c AS (SELECT bkey, sub, least(floor((sum(w) OVER (PARTITION BY bkey ORDER BY sub) - w / 2) * 4 / sum(w) OVER (PARTITION BY bkey)), 3) AS s FROM w)
 SELECT bkey, (row_number() OVER (PARTITION BY bkey ORDER BY lo) - 1)::INT AS shard, CASE WHEN row_number() OVER (PARTITION BY bkey ORDER BY lo) > 1 THEN lo ELSE -1 END AS lo FROM (SELECT bkey, s, min(sub) AS lo FROM c GROUP BY 1, 2)""")
 def range_pivots(spark, sf_dir):
-    rows = sampler.sample(W.loader(spark, sf_dir), 0.0, 0.2).mapped().where("bkey <= 3").withColumn("q", F.lit(4))
+    rows = sampler.sample(W.loader(spark, sf_dir), 0.0, 0.2).mapped().withColumn("q", F.lit(4))
     return split.range_pivots(rows, "bkey", "l_orderkey", "q").withColumn("lo", F.coalesce("lo", F.lit(-1)))
 
 
@@ -271,13 +271,18 @@ def snake_pack(spark, sf_dir):
 
 @query("packers_compared")
 def packers_compared(spark, sf_dir):
-    stats = [(float(r.n), float(r.bytes)) for r in sampler.key_stats(W.words(spark, sf_dir).mapped()).where("n >= 20").orderBy("bkey").collect()]
-    loads = [n for n, _ in stats]
-    rows = []
+    """Words above the light cut-off, packed on top of the light words' even share."""
+    stats = sampler.key_stats(W.words(spark, sf_dir).mapped()).withColumn("load", F.col("n").cast("double")).persist()
+    steps = tiers.light_steps(stats)
+    total = sum(m for _, m, _ in steps)
+    u, phi = tiers.light_cutoff_of(steps, R, 0.001)
+    loads = [r.load for r in stats.where(F.col("load") > u * total / R).orderBy("bkey").collect()]  # under R / 0.001
+    stats.unpersist()
+    base, rows = [phi * total / R] * R, []
     for name, f in pack.PACKERS.items():
-        sums = pack._sums(loads, f(loads, R, None), R, [0.0] * R)
+        sums = pack._sums(loads, f(loads, R, base), R, base)
         rows.append((name, max(sums), sum(sums) / R))
-    sums = pack._sums(loads, pack.variance_aware(loads, loads, R), R, [0.0] * R)
+    sums = pack._sums(loads, pack.variance_aware(loads, loads, R, base=base), R, base)
     rows.append(("variance_aware", max(sums), sum(sums) / R))
     return spark.createDataFrame(rows, "method string, max_load double, mean_load double").withColumn("load_factor", F.round(F.col("max_load") / F.col("mean_load"), 6))
 
@@ -478,15 +483,15 @@ def sample_size_grid(spark, sf_dir):
     return spark.createDataFrame(sample_sizes(spark, sf_dir, [8, 16, 32]), "slots int, records long, reason string, planned double")
 
 
-_SIM = f"""SELECT r, m, run, {md5_sql("run || '|' || i")} % r AS slot, {md5_sql("'u' || run || '|' || i")} / 4294967296.0 * m AS load FROM (SELECT unnest([10, 100]) AS r), (SELECT unnest([0.1, 0.5, 1.0]::DOUBLE[]) AS m), (SELECT unnest(range(3)) AS run), LATERAL (SELECT unnest(range((2 * r / m)::BIGINT)) AS i)"""
+_SIM = f"""SELECT r, m, run, {md5_sql("run || '|' || i")} % r AS slot, {md5_sql("'u' || run || '|' || i")} / 4294967296.0 * m AS load FROM (SELECT unnest([10, 100, 500]) AS r), (SELECT unnest([0.1, 0.5, 1.0]::DOUBLE[]) AS m), (SELECT unnest(range(5)) AS run), LATERAL (SELECT unnest(range((2 * r / m)::BIGINT)) AS i)"""
 
 
 def simulated(spark: SparkSession) -> DataFrame:
-    """Keys of the packing simulation: loads uniform in 0..m, about r in sum, for 3 runs of each r and m."""
+    """Keys of the packing simulation: loads uniform in 0..m, about r in sum, for 5 runs of each r and m."""
     out = None
-    for r in (10, 100):
+    for r in (10, 100, 500):
         for m in (0.1, 0.5, 1.0):
-            one = spark.range(round(2 * r / m)).crossJoin(spark.range(3).withColumnRenamed("id", "run")).select(F.lit(r).alias("r"), F.lit(m).alias("m"), "run", F.col("id").alias("i"))
+            one = spark.range(round(2 * r / m)).crossJoin(spark.range(5).withColumnRenamed("id", "run")).select(F.lit(r).alias("r"), F.lit(m).alias("m"), "run", F.col("id").alias("i"))
             out = one if out is None else out.union(one)
     text = F.concat_ws("|", F.col("run").cast("string"), F.col("i").cast("string"))
     return out.withColumn("slot", F.pmod(md5_number(text), F.col("r")).cast("int")).withColumn("load", md5_number(F.concat(F.lit("u"), text)) / 4294967296.0 * F.col("m"))

@@ -242,17 +242,18 @@ def fn_math(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", F.ceil(q / 7).alias("c"), F.floor(F.col("l_extendedprice") / 1000).alias("f"), F.pmod("l_partkey", F.lit(7)).alias("p"), F.round(F.sqrt(q), 6).alias("s"), F.round(F.pow("l_discount", F.lit(2.0)), 6).alias("w"), F.abs(q - 25).alias("a"))
 
 
-@query("fn_array", "SELECT vec_id, len(embedding)::INT AS n, round(list_sum(list_transform(embedding[1:8], lambda x: x::DOUBLE * x::DOUBLE)), 6) AS norm, round(list_max(embedding)::DOUBLE, 5) AS top FROM embeddings")
+@query("fn_array", "SELECT vec_id, len(embedding)::INT AS n, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)), 6) AS norm, round(list_max(embedding)::DOUBLE, 5) AS top FROM embeddings")
 def fn_array(spark, sf_dir):
     e = F.col("embedding")
-    squares = F.aggregate(F.slice(e, 1, 8), F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
+    squares = F.aggregate(e, F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
     return table(spark, sf_dir, "embeddings").select("vec_id", F.size(e).alias("n"), F.round(squares, 6).alias("norm"), F.round(F.array_max(e).cast("double"), 5).alias("top"))
 
 
-@query("fn_map", "SELECT conv_id, count(DISTINCT role) AS roles, coalesce(max(text) FILTER (turn = 0), '') AS opening FROM conversations GROUP BY conv_id HAVING count(DISTINCT turn) = count(*)")
+@query("fn_map", "SELECT conv_id, count(DISTINCT role) AS roles, coalesce(max(text) FILTER (turn = 0), '') AS opening FROM conversations GROUP BY conv_id")
 def fn_map(spark, sf_dir):
-    c = table(spark, sf_dir, "conversations").groupBy("conv_id").agg(F.countDistinct("turn").alias("t"), F.count("*").alias("n"), F.collect_list(F.struct("turn", "text")).alias("pairs"), F.collect_set("role").alias("r"))
-    m = c.where("t = n").withColumn("m", F.map_from_entries("pairs"))
+    turns = table(spark, sf_dir, "conversations").groupBy("conv_id", "turn").agg(F.max("text").alias("text"), F.collect_set("role").alias("roles"))
+    c = turns.groupBy("conv_id").agg(F.collect_list(F.struct("turn", "text")).alias("pairs"), F.array_distinct(F.flatten(F.collect_list("roles"))).alias("r"))
+    m = c.withColumn("m", F.map_from_entries("pairs"))
     return m.select("conv_id", F.size("r").cast("long").alias("roles"), F.coalesce(F.try_element_at("m", F.lit(0).cast("long")), F.lit("")).alias("opening"))
 
 

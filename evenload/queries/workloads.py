@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -9,9 +11,11 @@ from pyspark.sql import types as T
 from .. import workloads as W
 from ..functions.keying import md5_number, md5_slot, md5_sql
 from ..operators import baselines, measure, reducers, route, sampler
+from ..operators.loadmodel import PRESETS, LinearLoad
+from ..operators.sampler import KeyedInput
 from ..operators.variance import Objective
 from ..plans.job import run_job
-from ..plans.placement import Options, PlanResult
+from ..plans.placement import Limits, Options, PlanResult, build_plan
 from ..registry import query
 from ..streaming import loads as streams
 from ..sources.tables import table
@@ -32,17 +36,28 @@ def _placed(keyed: str, h: str) -> str:
 
 
 def _balanced(df: DataFrame, slots: int, record: F.Column, kind=None) -> DataFrame:
+    """By the plan from all keys' true statistics, the baseline that SQL can follow."""
     plan = PlanResult(baselines.exact_plan(df, slots, options=ONE), slots, key_type=kind or T.IntegerType())
     return route.route(df, plan.frame(df.sparkSession), slots, record, plan_rows=len(plan.rows))
 
 
+#: The experiments' objective and sampling: a forecast after the first round, then the sample that it asks for.
+OBJECTIVE, TWO_PHASE = Objective(0.3, 0.9), Limits(two_phase=True)
+
+
+def sampled(inp: KeyedInput, slots: int, record: F.Column, objective: Objective = OBJECTIVE, model: LinearLoad = LinearLoad(), options: Options = Options()) -> tuple[DataFrame, PlanResult]:
+    """All rows, placed by the method itself: sample, split, pack."""
+    plan = build_plan(inp, slots, objective, model, TWO_PHASE, options)
+    rows = inp.mapped()
+    return route.route(rows, plan.frame(rows.sparkSession), slots, record, inp.sub if options.split == "range" else None, plan_rows=len(plan.rows)), plan
+
+
 def _loader_query(name: str, kind: str, slots: int, sql: str) -> None:
     """Records and bytes by partition of the load, and the slots that wrote them."""
 
     @query(name, sql)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        rows = W.loader(spark, sf_dir, kind).mapped()
-        routed = _balanced(rows, slots, W.record_number())
+        routed, _ = sampled(W.loader(spark, sf_dir, kind), slots, W.record_number())
         done = route.reduce_slots(routed, slots, F.count("*").alias("n"), F.sum("nbytes").alias("bytes"), F.min("l_orderkey").alias("first_order"))
         return done.groupBy("bkey").agg(F.sum("n").alias("n"), F.sum("bytes").alias("bytes"), F.min("first_order").alias("first_order"))
 
@@ -64,11 +79,61 @@ for _name, _kind, _slots in (("load_factors_zipf128", "zipf128", 128), ("load_fa
     _factor_query(_name, _kind, _slots)
 
 
-@query("skew_sweep", " UNION ALL ".join(f"SELECT {s}::DOUBLE AS exponent, load_factor FROM ({_factors_sql('identity', 128, f'SELECT bkey - 1 AS slot, count(*) AS n FROM {W.loader_sql(f'zipf128@{s}')} GROUP BY 1')})" for s in (0.0, 0.5, 1.0, 1.5)))
+@query("sampled_factors")
+def sampled_factors(spark, sf_dir):
+    """The loader by sampled plans beside one key a slot and hashing: rows (data, slots, method, load_factor, planned, sampled_share)."""
+    out = None
+    for kind, slots in (("zipf128", 128), ("zipf10", 10), ("poisson", 10)):
+        inp = W.loader(spark, sf_dir, kind)
+        routed, plan = sampled(inp, slots, W.record_number())
+        planned, share = F.lit(float(plan.planned_factor)), F.lit(float(plan.trace[-1][1]))
+        for method, df, p, q in (("balanced", routed, planned, share), ("identity", baselines.identity(inp.mapped()), None, None), ("hash", baselines.hashed(inp.mapped(), slots), None, None)):
+            none = F.lit(None).cast("double")
+            one = _factors(df, slots, method).select(F.lit(kind).alias("data"), "slots", "method", "load_factor", (none if p is None else p).alias("planned"), (none if q is None else q).alias("sampled_share"))
+            out = one if out is None else out.union(one)
+    return out
+
+
+@query("bytes_factors")
+def bytes_factors(spark, sf_dir):
+    """Documents by language with a load of bytes: the heavy language is split, and the plan is of bytes and not of records."""
+    model, inp = PRESETS["bytes"], W.languages(spark, sf_dir)
+    routed, _ = sampled(inp, 8, md5_number(F.col("doc_id").cast("string")), Objective(0.5, 0.9), model, Options(s=8.0))
+    factor = lambda df, name: measure.load_factors(measure.slot_loads(df, 8, model), name)
+    return factor(routed, "balanced").union(factor(baselines.hashed(inp.mapped(), 8), "hash"))
+
+
+@query("uniform_balanced")
+def uniform_balanced(spark, sf_dir):
+    """The balancer on data without skew: nothing is split, little is sampled, the factors stay those of even data."""
+    rows = []
+    for name, inp in (("suppliers", W.suppliers(spark, sf_dir)), ("users", W.events(spark, sf_dir))):
+        plan = build_plan(inp, 8, OBJECTIVE, limits=TWO_PHASE)
+        routed = route.route(inp.mapped(), plan.frame(spark), 8, plan_rows=len(plan.rows))
+        factor = measure.load_factors(measure.slot_loads(routed, 8), name).first().load_factor
+        rows.append((name, plan.reason, len({r.bkey for r in plan.rows if r.tier == "heavy"}), plan.trace[-1][1], factor))
+    return spark.createDataFrame(rows, "data string, reason string, heavy int, sampled_share double, load_factor double")
+
+
+@query("balanced_sort", "SELECT (l_discount * 100)::INT AS bkey, count(*) AS n, min(l_orderkey) AS lowest, max(l_orderkey) AS highest FROM lineitem GROUP BY 1")
+def balanced_sort(spark, sf_dir):
+    """A sort on eleven values, each too heavy for a slot: ranges of the order key, each sorted where it lands; ranges of a value don't overlap."""
+    inp = W.discounts(spark, sf_dir)
+    routed, _ = sampled(inp, 32, W.record_number(), options=Options(split="range", s=1.0))
+    ordered = route.shuffle_by_slot(routed, 32, ["slot", "bkey", "shard", "l_orderkey"])
+    runs = ordered.groupBy("slot", "bkey", "shard").agg(F.count("*").alias("n"), F.min("l_orderkey").alias("lowest"), F.max("l_orderkey").alias("highest"))
+    return runs.groupBy("bkey").agg(F.sum("n").alias("n"), F.min("lowest").alias("lowest"), F.max("highest").alias("highest"))
+
+
+GRID = [(s, r) for s in (0.0, 0.5, 1.0, 1.5) for r in (10, 32, 128)]
+
+
+@query("skew_sweep", " UNION ALL ".join(f"SELECT {s}::DOUBLE AS exponent, slots, load_factor FROM ({_factors_sql('identity', r, f'SELECT bkey - 1 AS slot, count(*) AS n FROM {W.loader_sql(f'zipf{r}@{s}')} GROUP BY 1')})" for s, r in GRID))
 def skew_sweep(spark, sf_dir):
+    """Skew by number of partitions, one partition a slot."""
     out = None
-    for s in (0.0, 0.5, 1.0, 1.5):
-        one = _factors(baselines.identity(W.loader(spark, sf_dir, f"zipf128@{s or 0.0}").mapped()), 128, "identity").select(F.lit(s).alias("exponent"), "load_factor")
+    for s, r in GRID:
+        one = _factors(baselines.identity(W.loader(spark, sf_dir, f"zipf{r}@{s}").mapped()), r, "identity").select(F.lit(s).alias("exponent"), "slots", "load_factor")
         out = one if out is None else out.union(one)
     return out
 
@@ -79,13 +144,17 @@ def loader_bytes_lang(spark, sf_dir):
     return measure.key_share(stats, "bytes").join(stats.drop("bytes"), "bkey").select("bkey", "n", "bytes", "share")
 
 
-_INDEX = f"SELECT bkey, count(*) AS n, count(DISTINCT doc_id) AS docs, min(doc_id) AS first_doc, md5(string_agg(doc_id || ':' || pos, ',' ORDER BY doc_id, pos)) AS digest FROM {W.WORDS_SQL} GROUP BY bkey"
+_POSTING = md5_sql("doc_id || ':' || pos")
+_INDEX = f"SELECT bkey, count(*) AS n, count(DISTINCT doc_id) AS docs, min(doc_id) AS first_doc, sum({_POSTING})::BIGINT AS digest FROM {W.WORDS_SQL} GROUP BY bkey"
 
 
-def _digest(lists: DataFrame) -> DataFrame:
+def _digest(pieces: DataFrame) -> DataFrame:
+    """Of (bkey, postings) pieces whose documents don't overlap: one row a word, from numbers of each piece; no piece is joined to another."""
     p = F.col("postings")
-    text = F.array_join(F.transform(p, lambda x: F.concat(x["doc_id"].cast("string"), F.lit(":"), x["pos"].cast("string"))), ",")
-    return lists.select("bkey", F.size(p).cast("long").alias("n"), F.size(F.array_distinct(F.transform(p, lambda x: x["doc_id"]))).cast("long").alias("docs"), F.get(p, F.lit(0))["doc_id"].alias("first_doc"), F.md5(text.cast("binary")).alias("digest"))
+    number = F.aggregate(p, F.lit(0).cast("long"), lambda a, x: a + md5_number(F.concat(x["doc_id"].cast("string"), F.lit(":"), x["pos"].cast("string"))))
+    docs = F.size(F.array_distinct(F.transform(p, lambda x: x["doc_id"])))
+    one = pieces.select("bkey", F.size(p).alias("n"), docs.alias("docs"), F.get(p, F.lit(0))["doc_id"].alias("first"), number.alias("digest"))
+    return one.groupBy("bkey").agg(F.sum("n").alias("n"), F.sum("docs").alias("docs"), F.min("first").alias("first_doc"), F.sum("digest").alias("digest"))
 
 
 @query("inverted_index", _INDEX)
@@ -95,40 +164,53 @@ def inverted_index(spark, sf_dir):
 
 @query("inverted_index_split", _INDEX)
 def inverted_index_split(spark, sf_dir):
-    """Heavy words in ranges of documents; their lists, put together in order of shard, are those of the unsplit index."""
-    job = _index_job(spark, sf_dir, 32)
-    lists = job.result.groupBy("bkey").agg(reducers.combine_order(F.collect_list("postings")).alias("postings"))
-    return _digest(lists)
+    """Heavy words in ranges of documents. Their lists stay pieces: the consumer reads them one after the other (late combination)."""
+    return _digest(reducers.union_view(_index_job(spark, sf_dir, 32).result))
 
 
 def _index_job(spark: SparkSession, sf_dir: str, slots: int):
     entry = F.struct("doc_id", "pos")
-    return run_job(W.words(spark, sf_dir), slots, F.sort_array(F.collect_list(entry)).alias("postings"), objective=Objective(0.4, 0.9), options=Options(split="range", s=2.0))
+    return run_job(W.words(spark, sf_dir), slots, F.sort_array(F.collect_list(entry)).alias("postings"), objective=Objective(0.4, 0.9), limits=TWO_PHASE, options=Options(split="range", s=2.0))
 
 
-@query("inverted_index_balanced")
+@query("inverted_index_balanced", f"SELECT bkey, count(*) AS n FROM {W.WORDS_SQL} GROUP BY bkey")
 def inverted_index_balanced(spark, sf_dir):
-    """The flagship: sampled plan, direct shuffle, index; rows (slot, bkey, shard, n)."""
-    return _index_job(spark, sf_dir, 16).result.select("slot", "bkey", "shard", F.size("postings").alias("n"))
+    """The flagship: sampled plan, direct shuffle, index; the postings of each word over all its pieces."""
+    pieces = _index_job(spark, sf_dir, 16).result.select("bkey", F.size("postings").alias("n"))
+    return pieces.groupBy("bkey").agg(F.sum("n").cast("long").alias("n"))
 
 
-@query("inverted_zipf1000", f"SELECT bkey, count(*) AS n, count(DISTINCT doc_id) AS docs FROM {W.zipf_words_sql('zipf1000')} GROUP BY bkey")
+@query("inverted_zipf1000", f"SELECT bkey, count(*) AS n, count(DISTINCT doc_id) AS docs FROM {W.zipf_words_sql('zipf1000', 'thousand')} GROUP BY bkey")
 def inverted_zipf1000(spark, sf_dir):
-    rows = W.zipf_words(spark, sf_dir).mapped()
-    routed = _balanced(rows, 75, md5_number(F.concat_ws("|", F.col("doc_id").cast("string"), F.col("pos").cast("string"))))
-    pieces = route.reduce_slots(routed, 75, F.count("*").alias("n"), F.collect_set("doc_id").alias("d"))
-    return pieces.groupBy("bkey").agg(F.sum("n").alias("n"), F.size(F.array_distinct(F.flatten(F.collect_list("d")))).cast("long").alias("docs"))
+    """Heavy words are cut by document, so each document's postings of a word meet in one piece and are counted there."""
+    inp = W.zipf_words(spark, sf_dir)
+    routed, _ = sampled(inp, 75, F.xxhash64("doc_id"))
+    per = route.shuffle_by_slot(routed.select("slot", "bkey", "shard", "doc_id"), 75).groupBy("slot", "bkey", "shard", "doc_id").agg(F.count("*").alias("n"))
+    return per.groupBy("bkey").agg(F.sum("n").alias("n"), F.count("*").alias("docs"))
 
 
-_WORD_FACTORS = " UNION ALL ".join(f"SELECT * FROM ({_factors_sql(f'hash{r}', r, f'SELECT {md5_sql('bkey')} % {r} AS slot, count(*) AS n FROM {W.zipf_words_sql('zipf1000')} GROUP BY 1')})" for r in (10, 25, 50, 75))
+_SLOTS_OF = [10, 25, 50, 75]
 
 
-@query("load_factors_words", _WORD_FACTORS)
+@query("load_factors_words", f"""WITH c AS (SELECT bkey, count(*) AS n FROM {W.zipf_words_sql('zipf1000', 'thousand')} GROUP BY bkey)
+""" + " UNION ALL ".join(f"SELECT * FROM ({_factors_sql(f'hash{r}', r, f'SELECT {md5_sql('bkey')} % {r} AS slot, sum(n)::BIGINT AS n FROM c GROUP BY 1')})" for r in _SLOTS_OF))
 def load_factors_words(spark, sf_dir):
-    rows = W.zipf_words(spark, sf_dir).mapped()
+    """Words are counted once; the slots of each number of reducers come from the 1,000 counts."""
+    counts = sampler.key_stats(W.zipf_words(spark, sf_dir).mapped()).select("bkey", "n")
+    reducer = F.explode(F.array(*map(F.lit, _SLOTS_OF)))
+    loads = counts.withColumn("r", reducer).groupBy("r", F.pmod(md5_number(F.col("bkey").cast("string")), F.col("r")).cast("int").alias("slot")).agg(F.sum("n").alias("n"))
+    total = loads.groupBy("r").agg(F.max("n").cast("double").alias("max_load"), (F.sum("n") / F.col("r")).alias("mean_load"))
+    f = F.col("max_load") / F.col("mean_load")
+    return total.select(F.concat(F.lit("hash"), F.col("r").cast("string")).alias("method"), F.col("r").cast("long").alias("slots"), "max_load", "mean_load", F.round(f, 6).alias("load_factor"), F.round(f - 1, 6).alias("overload_mean"), F.round(1 - 1 / f, 6).alias("overload_max"))
+
+
+@query("load_factors_words_balanced")
+def load_factors_words_balanced(spark, sf_dir):
+    """The same reducers by the method: the sampled plan, judged by the true counts of each word's shards."""
     out = None
-    for r in (10, 25, 50, 75):
-        one = _factors(baselines.hashed(rows, r, md5_slot), r, f"hash{r}")
+    for r in _SLOTS_OF:
+        routed, plan = sampled(W.zipf_words(spark, sf_dir), r, F.xxhash64("doc_id", "pos"))
+        one = _factors(routed, r, f"balanced{r}").select("method", "slots", "load_factor", F.lit(float(plan.planned_factor)).alias("planned"))
         out = one if out is None else out.union(one)
     return out
 
@@ -154,11 +236,14 @@ def uniform_overhead(spark, sf_dir):
 
 @query("chained_jobs", f"SELECT length, count(*) AS words, sum(n)::BIGINT AS postings FROM (SELECT bkey, count(*) AS n, floor(log2(count(*)))::INT AS length FROM {W.WORDS_SQL} GROUP BY bkey) GROUP BY length")
 def chained_jobs(spark, sf_dir):
-    """Words to lists, lists to lengths: each stage with its own placement."""
-    first = route.reduce_slots(baselines.hashed(W.words(spark, sf_dir).mapped(), 16), 16, F.count("*").alias("n"))
-    second = first.groupBy("bkey").agg(F.sum("n").alias("n")).withColumn("word", F.col("bkey")).withColumn("bkey", F.floor(F.log2("n")).cast("int")).withColumn("nbytes", F.lit(1).cast("long"))
-    routed = _balanced(second, 4, md5_number(F.col("word")))
-    out = route.reduce_slots(routed, 4, F.count("*").alias("words"), F.sum("n").alias("postings"))
+    """Words to lists, lists to lengths: each stage has its own sample and its own placement."""
+    words = W.words(spark, sf_dir)
+    routed, _ = sampled(replace(words, distributive="union"), 16, F.xxhash64("doc_id", "pos"))
+    first = route.reduce_slots(routed, 16, F.count("*").alias("n"))
+    lists = first.groupBy("bkey").agg(F.sum("n").alias("n")).persist()
+    stage = KeyedInput(lists, lambda d: d.select(F.floor(F.log2("n")).cast("int").alias("bkey"), F.col("bkey").alias("word"), "n", F.lit(1).cast("long").alias("nbytes")), F.xxhash64("bkey"))
+    second, _ = sampled(stage, 4, F.xxhash64("word"))
+    out = route.reduce_slots(second, 4, F.count("*").alias("words"), F.sum("n").alias("postings"))
     return out.groupBy(F.col("bkey").alias("length")).agg(F.sum("words").alias("words"), F.sum("postings").alias("postings"))
 
 

@@ -77,8 +77,12 @@ def zipf_word_map(kind: str):
     return run
 
 
-def zipf_words_sql(kind: str) -> str:
+def zipf_words_sql(kind: str, thousand: str | None = None) -> str:
+    """thousand: look the word number up by an as-of join with the steps, which is quick for many of them."""
     number = f"({md5_sql("bkey || '|' || doc_id || '|' || pos")} % {keying.MODULUS})"
+    if thousand:
+        cuts = ", ".join(f"({k}, {x})" for k, x in enumerate(steps(kind), 2))
+        return f"(SELECT coalesce(c.k, 1)::INT AS bkey, w.doc_id, w.pos, 16::BIGINT AS nbytes FROM (SELECT *, {number} AS number FROM {WORDS_SQL}) w ASOF LEFT JOIN (SELECT * FROM (VALUES {cuts}) AS {thousand}(k, x)) c ON w.number >= c.x)"
     return f"(SELECT {step_sql(number, steps(kind))} AS bkey, doc_id, pos, 16::BIGINT AS nbytes FROM {WORDS_SQL})"
 
 
@@ -101,6 +105,15 @@ def events(spark: SparkSession, sf_dir: str, key: str = "user_id", rows_per_bloc
     return KeyedInput(table(spark, sf_dir, "events"), run, block_of(F.col("event_id"), rows_per_block), sub="event_id", reader=reader_of(spark, sf_dir, "events"))
 
 
+def discounts(spark: SparkSession, sf_dir: str) -> KeyedInput:
+    """A sort key of eleven values."""
+
+    def run(lines: DataFrame) -> DataFrame:
+        return lines.select(F.round(F.col("l_discount") * 100).cast("int").alias("bkey"), *LINE, record_bytes(lines).alias("nbytes"))
+
+    return KeyedInput(table(spark, sf_dir, "lineitem"), run, block_of(F.col("l_orderkey"), 16), sub="l_orderkey", distributive="concat", reader=reader_of(spark, sf_dir, "lineitem"))
+
+
 def suppliers(spark: SparkSession, sf_dir: str) -> KeyedInput:
     def run(lines: DataFrame) -> DataFrame:
         return lines.select(F.col("l_suppkey").alias("bkey"), *LINE, record_bytes(lines).alias("nbytes"))

@@ -430,6 +430,61 @@ def test_sample_size_grows_with_slots_and_not_with_input(spark, sf01):
     assert 0.4 < large[1][1] / small[1][1] < 2.5
 
 
+def test_experiments_by_the_method_itself(spark, sf01):
+    """Sampled plans: every slot within its promise, results as without balance, factors far under those of one key a slot."""
+    from evenload.queries import workloads as Q
+
+    rows = {(r.data, r.method): r for r in Q.sampled_factors(spark, sf01).collect()}
+    for data in ("zipf128", "zipf10", "poisson"):
+        r = rows[data, "balanced"]
+        assert r.load_factor <= 1.3 * r.planned and r.planned < 1.3 and r.load_factor < rows[data, "identity"].load_factor
+        assert 0 < r.sampled_share <= 1
+    assert rows["zipf128", "identity"].load_factor > 20 and rows["zipf128", "balanced"].load_factor < 1.7
+    assert rows["poisson", "identity"].load_factor / rows["zipf10", "identity"].load_factor > 1.4
+    words = {r.method: r for r in Q.load_factors_words_balanced(spark, sf01).collect()}
+    hashed = {r.method: r.load_factor for r in Q.load_factors_words(spark, sf01).collect()}
+    assert all(words[f"balanced{r}"].load_factor < min(1.6, hashed[f"hash{r}"]) for r in Q._SLOTS_OF)
+    assert hashed["hash75"] > hashed["hash10"]
+    even = {r.data: r for r in Q.uniform_balanced(spark, sf01).collect()}
+    assert all(r.heavy == 0 and r.load_factor < 1.3 for r in even.values())
+    both = {r.method: r.load_factor for r in Q.bytes_factors(spark, sf01).collect()}
+    assert both["balanced"] < both["hash"] / 2
+
+
+def test_packers_compared_lose_no_load(spark, sf01):
+    from evenload.queries.methods import R, packers_compared
+
+    rows = {r.method: r for r in packers_compared(spark, sf01).collect()}
+    total = W.words(spark, sf01).mapped().count()
+    assert all(r.mean_load == pytest.approx(total / R) for r in rows.values())
+    assert rows["multifit"].max_load <= rows["largest_first"].max_load + 1e-6 <= rows["snake"].max_load + 1e-6
+
+
+def test_task_times_of_a_real_job(spark, sf001, tmp_path):
+    """A job in a session of its own writes an event log; slots with more records are in it as tasks that read more."""
+    import subprocess
+    import sys
+
+    code = f"""
+from pyspark.sql import SparkSession, functions as F
+spark = SparkSession.builder.master("local[2]").config("spark.eventLog.enabled", "true").config("spark.eventLog.dir", "file://{tmp_path}").config("spark.eventLog.compress", "false").config("spark.eventLog.rolling.enabled", "false").config("spark.ui.enabled", "false").getOrCreate()
+from evenload import workloads as W
+from evenload.operators import baselines, route
+rows = baselines.identity(W.loader(spark, "{sf001}", "zipf10").mapped())
+route.reduce_slots(rows.select("slot", "bkey", "shard", "nbytes"), 10, F.collect_list("nbytes").alias("x")).write.format("noop").mode("overwrite").save()
+spark.stop()
+"""
+    import os
+
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    subprocess.run([sys.executable, "-c", code], check=True, env=os.environ | {"PYTHONPATH": root}, capture_output=True, timeout=300)
+    times = measure.task_times(spark, str(tmp_path)).collect()
+    reduce = [r for r in times if r.stage == max(t.stage for t in times)]
+    by_slot = {r.slot: r.records for r in reduce}
+    want = {k - 1: r["count"] for k, r in ((r.bkey, r) for r in W.loader(spark, sf001, "zipf10").mapped().groupBy("bkey").count().collect())}
+    assert by_slot == want and all(r.run_ms >= 0 for r in reduce)
+
+
 def test_packing_stays_flat_and_hashing_gets_worse(spark, sf001):
     from evenload.queries.methods import pack_vs_hash_sim, pack_vs_hash_sim_pack
 
