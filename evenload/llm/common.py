@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import ctypes
 import re
 import tempfile
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -32,20 +34,41 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def durable(df: DataFrame) -> DataFrame:
     """Cut the lineage with a reliable checkpoint in the folder the session names in spark.checkpoint.dir.
 
-    A folder of our own is set only where neither the context nor the session has one (tests, local use).
+    A folder of our own is set only where neither the context nor the session has one and all workers share the driver's disk;
+    on a cluster that is an error.
     """
     spark = df.sparkSession
     context = spark.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="evenload-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if not folder and not re.fullmatch(r"local(\[.*\])?", context.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="evenload-"))
     return df.checkpoint(eager=True)
 
 
+def release(df: DataFrame) -> None:
+    """Delete the checkpoint that df was made of, once later ones have taken its place; df must not be used again."""
+    spark = df.sparkSession
+    file = df._jdf.queryExecution().analyzed().rdd().getCheckpointFile()
+    if file.isDefined():
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(file.get())
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def with_fields(schema: StructType, ddl: str) -> StructType:
     """A new schema with more fields behind."""
     return StructType([*schema.fields, *StructType.fromDDL(ddl).fields])
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """A column name that df doesn't have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
 def partitions_for(spark: SparkSession, rows: int, per_task: int) -> int:
     """As many partitions as keep a task under per_task rows, and at least the session's number."""
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(rows) // per_task), 1)
@@ -58,13 +81,57 @@ def text_bytes(column: pa.Array) -> list[bytes]:
     return [x or b"" for x in column.to_pylist()]
 
 
+def trim() -> None:
+    """Give memory that nothing uses back to the system: workers live on from task to task, and from stage to stage."""
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
+
+
+try:
+    _TRIM = ctypes.CDLL(None).malloc_trim
+except (AttributeError, OSError):  # not the C library that has it
+    _TRIM = None
+
+
+def lean(run: Callable) -> Callable:
+    """A function for mapInArrow after whose task its worker holds no more than before."""
+
+    @wraps(run)
+    def mapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            trim()
+
+    return mapped
+
+
+def lean_group(run: Callable) -> Callable:
+    """The same for functions of a group, or of two parts of one: after each group."""
+
+    def one(first):
+        try:
+            return run(first)
+        finally:
+            trim()
+
+    def two(first, second):
+        try:
+            return run(first, second)
+        finally:
+            trim()
+
+    return two if run.__code__.co_argcount == 2 else one
+
+
 def pieces(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
     """Batches of fewer rows, without a copy: what a worker turns into Python objects at once stays small."""
     for batch in batches:
         for at in range(0, batch.num_rows, rows):
             yield batch.slice(at, rows)
         del batch
-        pa.default_memory_pool().release_unused()
+        trim()
 
 
 def slices(text: bytes):
@@ -85,7 +152,7 @@ _GAP = re.compile(rb"[\t-\r ]")
 class WordHashes(dict):
     """word -> XXH64; keeps a bounded number of words."""
 
-    LIMIT = 400_000
+    LIMIT = 200_000
 
     def __missing__(self, word: bytes) -> int:
         if len(self) >= self.LIMIT:
@@ -106,15 +173,15 @@ def mixed(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> _U(33))
 
 
-def rolled(h: np.ndarray, k: int) -> np.ndarray:
-    """The hash of each run of k neighbouring values."""
+def rolled(h: np.ndarray, k: int, factor: int = 0x9E3779B97F4A7C15) -> np.ndarray:
+    """The hash of each run of k neighbouring values; another odd factor, another hash."""
     n = len(h) - k + 1
     if n <= 0:
         return np.empty(0, _U)
     with np.errstate(over="ignore"):
         out = np.zeros(n, _U)
         for j in range(k):
-            out = out * _U(0x9E3779B97F4A7C15) + h[j : j + n]
+            out = out * _U(factor) + h[j : j + n]
     return mixed(out)
 
 
@@ -140,24 +207,42 @@ def merge_labels(label: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return label
 
 
+#: A key of over this part of all rows is hot: there are fewer than its inverse of them.
+HOT_PART = 0.001
+
+
+def lookup(rows: DataFrame, known: DataFrame, key: str, total: int, at_least: int = 100_000) -> DataFrame:
+    """rows joined with known, which has one row a key, and n: how many of the total rows have that key.
+
+    Hot keys, under 1 / HOT_PART of them, are looked up by broadcast, so that no key's rows meet in one task. With fewer than
+    at_least rows one task could take them all.
+    """
+    bare = known.drop("n")
+    if total < at_least:
+        return rows.join(bare, key)
+    hot, cold = known.where(F.col("n") > total * HOT_PART).drop("n"), known.where(F.col("n") <= total * HOT_PART).drop("n")
+    rest = rows.join(F.broadcast(hot.select(key)), key, "left_anti").join(cold, key)
+    return rows.join(F.broadcast(hot), key).unionByName(rest)
+
+
 def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
     """Connected components of undirected links, as rows (node, root); root is the smallest node reachable.
 
     Alternates two star contractions, each a join and a map-side combined minimum, and checkpoints after each round; the
-    links stay distributed. Nodes without links do not occur. Null ends are ignored.
+    links stay distributed; the links of a hub of many are dealt out. Nodes without links do not occur. Null ends are ignored.
     """
     x, y = F.col(a), F.col(b)
     now = durable(
         edges.where(x.isNotNull() & y.isNotNull() & (x != y)).select(F.greatest(x, y).alias("u"), F.least(x, y).alias("v")).distinct()
     )
-    sign = None
+    sign, size = None, now.count()
     for _ in range(max_rounds):
         both = now.union(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(low, "u").where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        near = large.groupBy("u").agg(F.min("v").alias("m"))
+        low = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+        large = lookup(both, low, "u", 2 * size).where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        near = large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
         small = (
-            large.join(near, "u")
+            lookup(large, near, "u", size)
             .select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
             .select("e.*")
             .where("u <> v")
@@ -167,7 +252,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
         got = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if tuple(got) == sign:
             break
-        sign = tuple(got)
+        sign, size = tuple(got), got[0]
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(
