@@ -10,8 +10,9 @@ Within a text, k-mers are handled as sorted arrays of longs (hash above, place b
 passes after two primitive sorts; rows never leave their partition for it.
 
 Cases: null or empty text, or no words: all components 0. One word: the word is the one k-mer. Equal texts have equal
-fingerprints. Places are kept modulo 2^22: texts of more words than that lose the order of k-mers that far apart. Repeated rows
-each get a row; extra columns are kept by fingerprints(). An empty table gives an empty result.
+fingerprints. Places take 31 bits, as many as an array can have, and hashes the other 33, so order holds in texts of any length.
+Repeated rows each get a row; extra columns are kept by fingerprints(), and columns named like its result are replaced. An empty
+table gives an empty result.
 """
 
 from __future__ import annotations
@@ -19,13 +20,16 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import durable
+from .common import durable, unused
 
 K = 2
 BINS = 64
-PLACE_BITS = 22
-#: Neighbours in the order of ids meet by runs of about this many ids.
+PLACE_BITS = 31
+#: Neighbours in the order of ids meet by runs of about this many rows, or so many more that there are RUNS of them at most.
 RUN = 1024
+RUNS = 500_000
+#: Ranges of ids of about equal numbers of rows, within which runs are of equal width.
+RANGES = 64
 
 
 def _let(value: Column, body) -> Column:
@@ -116,37 +120,52 @@ def fingerprints(docs: DataFrame, text_col: str = "text", out_col: str = "finger
     return docs.withColumn(out_col, signature(F.col(text_col)))
 
 
-def with_next(docs: DataFrame, id_col: str, carry: list[str]) -> DataFrame:
+def with_next(docs: DataFrame, id_col: str, carry: list[str], tie: list[str] | None = None) -> DataFrame:
     """docs with next_<c> for each column c of carry: those of the row that follows in descending order of id, the first after the last.
 
-    Ids fall into runs of equal width; each run is ordered in its own task, and gets a copy of the row that follows its last.
-    Only a row per run is ordered as a whole. Rows of equal id follow each other in the order of the carried columns' hash;
-    null ids come after all others.
+    Rows fall into runs; each run is ordered in its own task, and gets a copy of the row that follows its last. Runs are cut in
+    two steps, quantiles of the ids and then equal widths, so far-off ids don't crowd the others into one run; an id of many rows
+    is cut by their hash. The first row of each run is looked up by broadcast: there are about RUNS of them at most. Rows of
+    equal id follow each other in the order of the hash of the tie columns (those of carry if not given); null ids come after
+    all others. Columns named next_<c> are replaced.
     """
-    key = F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 62)))
-    base = docs.withColumn("__k", key).withColumn("__h", F.xxhash64(*carry))
-    width = base.where(F.col(id_col).isNotNull()).agg(F.min("__k").alias("low"), F.max("__k").alias("high"), F.count("*").alias("n")).first()
-    step = max(1, (width.high - width.low + 1) * RUN // max(1, width.n)) if width.n else 1
-    base = base.withColumn("__run", F.floor(F.col("__k") / step) if step > 1 else F.col("__k"))
-    heads = durable(base.groupBy("__run").agg(F.max(F.struct("__k", "__h")).alias("head")))
-    order = Window.orderBy(F.desc("__run"))
-    pairs = heads.select(F.lag("__run").over(order).alias("above"), F.col("__run").alias("own"), "head")
-    last = heads.agg(F.min("__run").alias("low"), F.max("__run").alias("high")).first()
-    if last.low is None:
-        return base.select(*docs.columns, *[F.lit(None).cast(base.schema[c].dataType).alias(f"next_{c}") for c in carry])
+    docs = docs.drop(*(f"next_{c}" for c in carry))
+    part, k, h, run, to, copy, into = (unused(docs, f"_{n}") for n in ("part", "k", "h", "run", "to", "copy", "into"))
+    number = F.col(id_col).cast("long")
+    low, quantiles = docs.agg(F.min(number), F.percentile_approx(number, [n / RANGES for n in range(1, RANGES)], 10_000)).first()
+    bounds = sorted({low, *quantiles}) if low is not None else []
+    at = F.when(number.isNull(), 0).otherwise(F.size(F.filter(F.array(*map(F.lit, bounds)), lambda b: b <= number)) if bounds else F.lit(0)).cast("int")
+    keyed = docs.withColumn(part, at).withColumn(k, F.coalesce(number, F.lit(0).cast("long")))
+    sizes = {r[0]: (r[1], r[2], r[3]) for r in keyed.groupBy(part).agg(F.min(k), F.max(k), F.count("*")).collect()}  # at most RANGES + 1 rows
+    if not sizes:
+        return docs.select("*", *[F.lit(None).cast(docs.schema[c].dataType).alias(f"next_{c}") for c in carry])
+    rows_a_run = max(RUN, -(-sum(x[2] for x in sizes.values()) // RUNS))
+    start, lows, steps, counts, many, sofar = [], [], [], [], [], 0
+    for n in range(max(sizes) + 1):
+        first, last, rows = sizes.get(n, (0, 0, 0))
+        width, wanted = last - first + 1, -(-rows // rows_a_run)
+        step, m = (-(-width // wanted), 1) if 0 < wanted <= width else (1, max(1, -(-wanted // width)))
+        count = -(-width // step) * m if rows else 0
+        for values, x in ((start, sofar), (lows, first), (steps, float(step)), (counts, count // m), (many, m)):
+            values.append(x)
+        sofar += count
+    of = lambda values: F.get(F.array(*[F.lit(x).cast("double" if isinstance(x, float) else "long") for x in values]), F.col(part))
+    place = F.least(F.floor((F.col(k).cast("double") - of(lows).cast("double")) / of(steps)), of(counts) - 1)
+    share = F.shiftright((F.shiftright(F.col(h), 33) + (1 << 30)) * of(many), 31)  # ascending with the hash
+    base = keyed.withColumn(h, F.xxhash64(*(tie or carry))).withColumn(run, of(start) + place * of(many) + share)
+    heads = durable(base.groupBy(part, run).agg(F.max(F.struct(F.col(k).alias("k"), F.col(h).alias("h"))).alias("head")))
+    ends = sorted((r[0], r[1]) for r in heads.groupBy(part).agg(F.min(run)).collect())
     # the head of each run is shown to the run above; the head of the highest to the lowest
-    shown = pairs.select(F.coalesce("above", F.lit(last.low)).alias("__to"), F.col("own").alias("__run"), F.col("head.__k").alias("__k"), F.col("head.__h").alias("__h"))
-    copies = base.join(_few(shown), ["__run", "__k", "__h"], "left")
-    twice = F.when(F.col("__to").isNull(), F.array(F.lit(False))).otherwise(F.array(F.lit(False), F.lit(True)))
-    rows = copies.withColumn("__copy", F.explode(twice)).withColumn("__in", F.when(F.col("__copy"), F.col("__to")).otherwise(F.col("__run")))
-    inside = Window.partitionBy("__in").orderBy("__copy", F.desc("__k"), F.desc("__h"))
+    after = {x[0]: y[1] for x, y in zip(ends, [*ends[1:], ends[0]], strict=True)}
+    highest = F.get(F.array(*[F.lit(after.get(n)).cast("long") for n in range(max(after) + 1)]), F.col(part))
+    above = F.lag(run).over(Window.partitionBy(part).orderBy(F.desc(run)))
+    shown = heads.select(F.coalesce(above, highest).alias(to), run, F.col("head.k").alias(k), F.col("head.h").alias(h))
+    copies = base.join(F.broadcast(shown), [run, k, h], "left")
+    twice = F.when(F.col(to).isNull(), F.array(F.lit(False))).otherwise(F.array(F.lit(False), F.lit(True)))
+    rows = copies.withColumn(copy, F.explode(twice)).withColumn(into, F.when(F.col(copy), F.col(to)).otherwise(F.col(run)))
+    inside = Window.partitionBy(into).orderBy(copy, F.desc(k), F.desc(h))
     followed = rows.select("*", *[F.lead(c).over(inside).alias(f"next_{c}") for c in carry])
-    return followed.where(~F.col("__copy")).select(*docs.columns, *[f"next_{c}" for c in carry])
-
-
-def _few(runs: DataFrame) -> DataFrame:
-    """One row per RUN ids: broadcast up to a million rows, else joined by shuffle."""
-    return F.broadcast(runs) if runs.count() <= 1_000_000 else runs
+    return followed.where(~F.col(copy)).select(*docs.columns, *[f"next_{c}" for c in carry])
 
 
 def edited(text: Column, following: Column) -> Column:

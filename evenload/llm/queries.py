@@ -81,7 +81,7 @@ def op8_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    known = omh.with_next(omh.fingerprints(docs), "doc_id", ["text", "fingerprint"])
+    known = omh.with_next(omh.fingerprints(docs), "doc_id", ["text", "fingerprint"], tie=["text"])
     both = known.withColumn("edited", omh.edited(F.col("text"), F.col("next_text"))).withColumn("edited_fingerprint", omh.signature(F.col("edited")))
     return both.select(
         "doc_id",

@@ -28,8 +28,9 @@ def plain(text):
         top = h >> omh.PLACE_BITS
         n = seen[top] = seen.get(top, -1) + 1
         o = chain(top, (n,)) >> omh.PLACE_BITS
-        signed = o - (1 << 42) if o >> 41 else o
-        bins.setdefault(o >> 36, []).append((signed, place, o))
+        bits = 64 - omh.PLACE_BITS
+        signed = o - (1 << bits) if o >> bits - 1 else o
+        bins.setdefault(o >> bits - 6, []).append((signed, place, o))
     out = [0] * omh.BINS
     for b, items in bins.items():
         two = sorted(sorted(items)[:2], key=lambda x: x[1])
@@ -64,11 +65,12 @@ def test_query_against_brute_force(spark, sf01):
     assert sum(r.near_edited > r.near_next for r in got.values()) > 0.97 * len(got)
 
 
-def test_next_over_sparse_and_repeated_ids(spark):
+def test_next_over_sparse_and_repeated_ids(spark, monkeypatch):
     rng = random.Random(2)
-    for ids in ([5], [1, 1, 1], [None, 3, 3], rng.sample(range(10**12), 60), [*range(7000)], [-5, 10**15, 0, 7]):
+    for ids in ([5], [1, 1, 1], [None, 3, 3], rng.sample(range(10**12), 60), [*range(7000)], [-5, 10**15, 0, 7], [*range(2000), 10**15, -(2**63), 2**63 - 1], [4] * 1500 + [None] * 1500 + [9, 8]):
+        monkeypatch.setattr(omh, "RUN", 1024 if len(ids) > 4000 else 16)
         rows = [(i, f"t{n}", "x") for n, i in enumerate(ids)]
-        df = spark.createDataFrame(rows, "doc_id long, text string, piece string").repartition(3)
+        df = spark.createDataFrame(rows, "doc_id long, text string, next_text string").repartition(3)
         out = omh.with_next(df, "doc_id", ["text"]).collect()
         assert sorted((r.doc_id or -1, r.text) for r in out) == sorted((i or -1, t) for i, t, _ in rows)
         follow = {r.text: r.next_text for r in out}
@@ -77,10 +79,29 @@ def test_next_over_sparse_and_repeated_ids(spark):
             order.append(t)
             t = follow[t]
         assert t == "t0" and sorted(order) == sorted(x for _, x, _ in rows)  # one ring through all
-        value = {x: -(10**18) if i is None else i for i, x, _ in rows}
+        value = {x: -(10**20) if i is None else i for i, x, _ in rows}
         assert sum(value[t] < value[follow[t]] for t in order) <= 1
 
 
+def test_runs_stay_small_beside_far_off_ids(spark, monkeypatch):
+    """One id of 10^15 among small ones, and a third of all rows without an id: no window gets many rows."""
+    monkeypatch.setattr(omh, "RUN", 64)
+    rows = [(i, f"t{i}") for i in range(4000)] + [(10**15, "far")] + [(None, f"n{i}") for i in range(2000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    sizes = []
+    real = omh.durable
+
+    def watched(heads):
+        runs = real(heads)
+        sizes.append(runs.count())
+        return runs
+
+    monkeypatch.setattr(omh, "durable", watched)
+    out = omh.with_next(df.withColumn("_h", F.lit(1)), "doc_id", ["text"])  # a clashing name
+    assert out.count() == len(rows) and "_h" in out.columns
+    assert sizes[0] > len(rows) / 64 / 2  # runs that have rows
+
+
 def test_edges(spark):
     df = spark.createDataFrame([(1, None), (2, ""), (3, " \n "), (4, "one"), (5, "one"), (6, "a b " * 100_000), (7, "é ü x")], "doc_id long, text string")
     got = {r.doc_id: r.fingerprint for r in omh.fingerprints(df).collect()}
