@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, durable, merge_labels, mixed, partitions_for, pieces, popcount, text_bytes
+from .common import components, durable, lean, lookup, merge_labels, mixed, partitions_for, pieces, popcount, text_bytes
 
 RADIUS = 3
 BLOCKS = 4
@@ -63,7 +63,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp)], ["id", "fp"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, f"id {kind}, fp long")
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(lean(run), f"id {kind}, fp long")
 
 
 def _emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -125,7 +125,7 @@ def _dense_links(dense: DataFrame) -> DataFrame:
                 key = (fp[:, None] ^ flips[None, :]).ravel().view(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.repeat(fp, len(flips)).view(np.int64)), pa.array(np.tile(inner, len(fp)))], ["key", "fp", "near"])
 
-    rows = dense.mapInArrow(balls, "key long, fp long, near boolean")
+    rows = dense.mapInArrow(lean(balls), "key long, fp long, near boolean")
     hub = rows.where("near").groupBy("key").agg(F.min("fp").alias("hub"))
     return rows.join(hub, "key").where("fp <> hub").select(F.col("fp").alias("a"), F.col("hub").alias("b")).distinct()
 
@@ -135,7 +135,7 @@ def links(distinct: DataFrame, count: int) -> DataFrame:
     spark = distinct.sparkSession
     n = partitions_for(spark, count * BLOCKS * (65 - 64 // BLOCKS), ROWS_PER_TASK)
     spread = distinct.select("fp").repartition(partitions_for(spark, count, 20_000))  # eight bytes a row, before there are many
-    found = durable(spread.mapInArrow(_emit, "key long, fp long").repartition(n, "key").mapInArrow(_verify, "a long, b long"))
+    found = durable(spread.mapInArrow(lean(_emit), "key long, fp long").repartition(n, "key").mapInArrow(lean(_verify), "a long, b long"))
     dense = found.where("b is null").select(F.col("a").alias("fp")).distinct()
     sure = found.where("b is not null")
     return sure if dense.isEmpty() else sure.union(_dense_links(dense))
@@ -144,13 +144,14 @@ def links(distinct: DataFrame, count: int) -> DataFrame:
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Rows (id, fp, component): component is the smallest id reachable over links of at most RADIUS bits, itself included."""
     prints = durable(fingerprints(docs, id_col, text_col))
-    classes = durable(prints.groupBy("fp").agg(F.min("id").alias("least")))
-    found = links(classes, classes.count())
+    classes = durable(prints.groupBy("fp").agg(F.min("id").alias("least"), F.count("*").alias("n")))
+    count, rows = classes.agg(F.count("*"), F.sum("n")).first()
+    found = links(classes, count)
     roots = components(found)
-    grouped = classes.join(roots.select(F.col("node").alias("fp"), "root"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
+    grouped = classes.join(roots.select(F.col("node").alias("fp"), "root"), "fp", "left").select("fp", "least", "n", F.coalesce("root", "fp").alias("root"))
     best = grouped.groupBy("root").agg(F.min("least").alias("component"))
-    named = grouped.join(best, "root").select("fp", "component")
-    return prints.join(named, "fp").select("id", "fp", "component")
+    named = grouped.join(best, "root").select("fp", "component", "n")
+    return lookup(prints, named, "fp", rows or 0).select("id", "fp", "component")
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
