@@ -16,7 +16,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, pieces, text_bytes
+from .common import durable, lean, pieces, text_bytes
 
 BATCH_BYTES = 8 << 20
 NO_ID = np.iinfo(np.int64).max
@@ -88,7 +88,7 @@ def batches(docs: DataFrame, id_col: str, text_col: str, batch_bytes: int = BATC
             yield out()
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    return durable(rows.mapInArrow(run, "batch long, docs long, words long, blob binary"))
+    return durable(rows.mapInArrow(lean(run), "batch long, docs long, words long, blob binary"))
 
 
 def opened(blob: bytes, n: int) -> tuple[np.ndarray, list[bytes]]:

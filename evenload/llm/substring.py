@@ -6,11 +6,11 @@ A word goes if it lies in a window of ``WINDOW`` = 13 words whose word sequence
    words hold a whole anchor of the document they stand in (2 * 7 - 1 = 13), so a sequence that two documents share holds an
    anchor of the one, which a rolling window of the other probes. Anchors and probes meet by hash, as compressed sets of short
    hashes; a false meeting only costs work.
-2. Extension: where a probed anchor is shared, the windows of 13 words around it are looked up by 64-bit hash, with the
+2. Extension: where a probed anchor is shared, the windows of 13 words around it are looked up by 96 bits of hashes, with the
    smallest id of each batch; the smallest id of all comes back. Overlapping windows join to maximal exact repeats, and all of
    a repeat's words but those in the smallest document go.
 
-Two different sequences of 13 words count as equal if their 64-bit hashes are (about n^2 / 2^65 such pairs among n windows).
+Sequences of 13 words count as equal if 96 bits of them are: about n^2 / 2^97 false pairs among n windows, 0.002 in 100 TB.
 
 Texts travel twice, compressed, in batches of bounded size; hash sets are cut into ranges of bounded size. Copies cost no pairs.
 
@@ -27,10 +27,12 @@ from pyspark.sql import functions as F
 
 from . import blobs
 from .blobs import contained, from_planes, from_sorted_set, opened, planes, sorted_set
-from .common import WordHashes, hashed, partitions_for, rolled
+from .common import WordHashes, hashed, lean, lean_group, partitions_for, rolled
 
 WINDOW = 13
 ENTRIES_PER_BUCKET = 2_500_000
+#: Of the second hash of windows, whose upper 32 bits travel beside the first.
+FACTOR = 0xD6E8FEB86659FD93
 _U = np.uint64
 
 
@@ -50,42 +52,76 @@ def _windows(words: np.ndarray, ends: np.ndarray, k: int) -> tuple[np.ndarray, n
     return start[inside], doc[inside], h[inside]
 
 
-def _slices(batch: int, ascending: np.ndarray, extra: np.ndarray, bits: int, buckets: int) -> pa.Table:
+def _checks(words: np.ndarray, start: np.ndarray, k: int) -> np.ndarray:
+    """32 more bits of the runs of k words that begin at start."""
+    return (rolled(words, k, FACTOR)[start] >> _U(32)).astype(np.uint32)
+
+
+def _firsts(*columns: np.ndarray) -> np.ndarray:
+    """Where, in ascending rows, a row differs from the one before."""
+    fresh = np.zeros(max(len(columns[0]) - 1, 0), bool)
+    for x in columns:
+        fresh |= x[1:] != x[:-1]
+    return np.flatnonzero(np.r_[True, fresh]) if len(columns[0]) else np.empty(0, np.int64)
+
+
+def _slices(batch: int, ascending: np.ndarray, extra: np.ndarray, bits: int, buckets: int, checks: np.ndarray | None = None) -> pa.Table:
     """One row for each bucket that has hashes."""
     edges = blobs.cut(ascending, bits, buckets)
     full = np.flatnonzero(np.diff(edges))
+    part = [slice(edges[k], edges[k + 1]) for k in full]
     return pa.table(
         {
             "bucket": pa.array(full, pa.int32()),
             "batch": pa.array(np.full(len(full), batch), pa.int64()),
-            "hashes": pa.array([sorted_set(ascending[edges[k] : edges[k + 1]]) for k in full], pa.binary()),
-            "extra": pa.array([planes(extra[edges[k] : edges[k + 1]]) for k in full], pa.binary()),
+            "hashes": pa.array([sorted_set(ascending[p]) for p in part], pa.binary()),
+            "extra": pa.array([planes(extra[p]) for p in part], pa.binary()),
+            "checks": pa.array([planes(checks[p]) if checks is not None else None for p in part], pa.binary()),
         }
     )
 
 
-SLICE = "bucket int, batch long, hashes binary, extra binary"
+SLICE = "bucket int, batch long, hashes binary, extra binary, checks binary"
+FOUND = "batch long, found binary, checks binary"
 
 
 def _meet(tables, decide):
     """Join the slices of one bucket: decide(batch, hash, extra, first of each equal hash) says which entries to send back."""
     batch = tables.column("batch").to_pylist()
     hashes = [from_sorted_set(x) for x in tables.column("hashes").to_pylist()]
-    kind = np.int64 if decide is _seen_before else np.uint8
-    extra = np.concatenate([from_planes(x, kind) for x in tables.column("extra").to_pylist()])
-    owner = np.repeat(np.arange(len(batch)), [len(h) for h in hashes])
+    wide = decide is _seen_before
+    extra = np.concatenate([from_planes(x, np.int64 if wide else np.uint8) for x in tables.column("extra").to_pylist()])
+    owner = np.repeat(np.arange(len(batch), dtype=np.int32), [len(h) for h in hashes])
     values = np.concatenate(hashes)
     del hashes
-    order = np.argsort(values, kind="stable")
+    if wide:
+        checks = np.concatenate([from_planes(x, np.uint32) for x in tables.column("checks").to_pylist()])
+        order = np.lexsort((checks, values))
+        checks = checks[order]
+    else:
+        order = np.argsort(values, kind="stable")
     values, owner, extra = values[order], owner[order], extra[order]
-    first = np.flatnonzero(np.r_[True, values[1:] != values[:-1]])
-    back = decide(extra, first, len(values))
+    back = decide(extra, _firsts(values, checks) if wide else _firsts(values), len(values))
     values, owner = values[back], owner[back]
     order = np.argsort(owner, kind="stable")
     values, owner = values[order], owner[order]
     edges = np.searchsorted(owner, np.arange(len(batch) + 1))
     some = [k for k in range(len(batch)) if edges[k] < edges[k + 1]]
-    return pa.table({"batch": pa.array([batch[k] for k in some], pa.int64()), "found": pa.array([sorted_set(values[edges[k] : edges[k + 1]]) for k in some], pa.binary())})
+    told = checks[back][order] if wide else None
+    part = [slice(edges[k], edges[k + 1]) for k in some]
+    return pa.table({"batch": pa.array([batch[k] for k in some], pa.int64()), "found": pa.array([sorted_set(values[p]) for p in part], pa.binary()), "checks": pa.array([planes(told[p]) if wide else None for p in part], pa.binary())})
+
+
+def _both(values: np.ndarray, checks: np.ndarray, ascending: np.ndarray, theirs: np.ndarray) -> np.ndarray:
+    """Which (value, check) occur among rows (ascending, theirs)."""
+    out = np.zeros(len(values), bool)
+    if len(ascending):
+        first = _firsts(ascending)
+        at = np.searchsorted(ascending, values)
+        for j in range(np.diff(np.r_[first, len(ascending)]).max()):  # one, but for values that agree by chance
+            k = np.minimum(at + j, len(ascending) - 1)
+            out |= (ascending[k] == values) & (theirs[k] == checks)
+    return out
 
 
 def _shared_anchor(extra: np.ndarray, first: np.ndarray, n: int) -> np.ndarray:
@@ -141,23 +177,27 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         before = np.cumsum(hit)
         start, doc, h = _windows(words, ends, window)
         near = before[start + window - block + 1] > before[start]
-        h, own = h[near], ids[doc[near]]
-        order = np.lexsort((own, h))
-        h, own = h[order], own[order]
-        first = np.flatnonzero(np.r_[True, h[1:] != h[:-1]]) if len(h) else np.empty(0, np.int64)
-        return _slices(left.column("batch")[0].as_py(), h[first], own[first], 64, buckets)
+        h, own, check = h[near], ids[doc[near]], _checks(words, start[near], window)
+        order = np.lexsort((own, check, h))
+        h, own, check = h[order], own[order], check[order]
+        first = _firsts(h, check)
+        return _slices(left.column("batch")[0].as_py(), h[first], own[first], 64, buckets, check[first])
 
     def strip(left: pa.Table, right: pa.Table) -> pa.Table:
         n = left.column("docs")[0].as_py()
         ids, found = opened(left.column("blob")[0].as_py(), n)
         words, ends = _words(found)
-        earlier = np.sort(np.concatenate([np.empty(0, _U), *(from_sorted_set(x) for x in right.column("found").to_pylist())]))
+        earlier = np.concatenate([np.empty(0, _U), *(from_sorted_set(x) for x in right.column("found").to_pylist())])
+        theirs = np.concatenate([np.empty(0, np.uint32), *(from_planes(x, np.uint32) for x in right.column("checks").to_pylist())])
+        order = np.argsort(earlier, kind="stable")
+        earlier, theirs = earlier[order], theirs[order]
         start, doc, h = _windows(words, ends, window)
-        order = np.lexsort((ids[doc], h))
-        first = np.flatnonzero(np.r_[True, h[order][1:] != h[order][:-1]]) if len(h) else np.empty(0, np.int64)
+        check, own = _checks(words, start, window), ids[doc]
+        order = np.lexsort((own, check, h))
+        first = _firsts(h[order], check[order])
         least = np.empty(len(h), np.int64)
-        least[order] = np.repeat(ids[doc][order][first], np.diff(np.r_[first, len(h)]))
-        again = (ids[doc] > least) | contained(h, earlier)
+        least[order] = np.repeat(own[order][first], np.diff(np.r_[first, len(h)]))
+        again = (own > least) | _both(h, check, earlier, theirs)
         cover = np.zeros(len(words) + 1, np.int32)
         np.add.at(cover, start[again], 1)
         np.add.at(cover, start[again] + window, -1)
@@ -181,10 +221,10 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         )
 
     sides = texts.select("batch", "docs", "blob")
-    hits = texts.mapInArrow(probes, SLICE).repartition(tasks, "bucket").groupBy("bucket").applyInArrow(lambda t: _meet(t, _shared_anchor), "batch long, found binary")
-    around = hits.groupBy("batch").cogroup(sides.groupBy("batch")).applyInArrow(lambda r, left: candidates(left, r) if left.num_rows and r.num_rows else _no_slices(), SLICE)
-    earlier = around.repartition(tasks, "bucket").groupBy("bucket").applyInArrow(lambda t: _meet(t, _seen_before), "batch long, found binary")
-    return sides.groupBy("batch").cogroup(earlier.groupBy("batch")).applyInArrow(strip, "id long, n_words long, n_removed long, kept string")
+    hits = texts.mapInArrow(lean(probes), SLICE).repartition(tasks, "bucket").groupBy("bucket").applyInArrow(lean_group(lambda t: _meet(t, _shared_anchor)), FOUND)
+    around = hits.groupBy("batch").cogroup(sides.groupBy("batch")).applyInArrow(lean_group(lambda r, left: candidates(left, r) if left.num_rows and r.num_rows else _no_slices()), SLICE)
+    earlier = around.repartition(tasks, "bucket").groupBy("bucket").applyInArrow(lean_group(lambda t: _meet(t, _seen_before)), FOUND)
+    return sides.groupBy("batch").cogroup(earlier.groupBy("batch")).applyInArrow(lean_group(strip), "id long, n_words long, n_removed long, kept string")
 
 
 def _no_slices() -> pa.Table:

@@ -49,6 +49,25 @@ def test_random_overlaps_over_many_batches(spark, monkeypatch, small):
     assert sorted(tuple(r) for r in substring.remove_repeats(df).collect()) == sorted(plain(docs))
 
 
+def test_sequences_of_equal_first_hash_stay_apart(spark, monkeypatch):
+    """With a first hash of 10 bits nearly all windows meet by chance; the second hash tells them apart."""
+    from evenload.llm import common
+
+    real = common.rolled
+    monkeypatch.setattr(substring, "rolled", lambda h, k, *f: real(h, k, *f) if f else real(h, k) >> substring._U(54) << substring._U(54))
+    rng = random.Random(9)
+    passage = " ".join(f"p{k}" for k in range(15))
+    docs = [(n, " ".join(f"w{rng.randrange(10**6)}" for _ in range(40)) + (f" {passage}" if n % 5 == 0 else "")) for n in range(60)]
+    df = spark.createDataFrame(docs, "doc_id long, text string").coalesce(1)
+    ids, texts = substring.np.asarray([i for i, _ in docs]), [t.encode() for _, t in docs]
+    words, ends = substring._words(texts)
+    start, _, h = substring._windows(words, ends, 13)
+    assert len(set(h.tolist())) < len(h) / 2
+    check = substring._checks(words, start, 13)
+    assert len(set(zip(h.tolist(), check.tolist(), strict=True))) > 0.8 * len(h)
+    assert sorted(tuple(r) for r in substring.remove_repeats(df).collect()) == sorted(plain(docs)) and len(ids)
+
+
 def test_edges(spark):
     passage = " ".join(f"p{k}" for k in range(20))
     rows = [(1, None, 1), (2, "", 1), (3, passage, 1), (3, passage, 1), (None, passage, 1), (4, f"x {passage} y", 1), (5, "a " * 150_000, 1), (6, "a " * 20, 1)]
