@@ -8,7 +8,9 @@ The repaired sequence is rendered in pieces, one row a turn, that give the text
 
 Turns are range-partitioned by conversation and turn, so one endless conversation is spread over many tasks: each task sums its
 part of such a conversation as a (min, +) matrix over the automaton's states, the driver links the two parts a partition can
-share with its neighbours (two rows a partition), and each task then repairs its part between known states.
+share with its neighbours (two rows a partition), and each task then repairs its part between known states. Partitions are
+bounded in rows and, with texts of even sizes, in bytes; a task holds one conversation's part of its partition at a time, as
+columns, and makes objects of a few hundred texts.
 
 Cases: a null or unknown role is relabelled; null text is empty; a null conversation id is one conversation, null turns come
 first; turns of equal number follow in the order of a hash of role and text, repeated rows stay; an empty table gives an empty
@@ -18,7 +20,7 @@ result. Extra columns are dropped.
 from __future__ import annotations
 
 from collections.abc import Iterator
-from itertools import groupby
+from itertools import groupby, islice
 
 import numpy as np
 import pyarrow as pa
@@ -26,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, partitions_for
+from .common import durable, lean, partitions_for
 
 MERGE, RELABEL, INSERT = 1.0, 2.0, 3.0
 ROLES = ("system", "user", "assistant")
@@ -35,6 +37,8 @@ STATES = ("start", *ROLES)
 NEXT = {0: (1, 2), 1: (2,), 2: (3,), 3: (2,)}
 END_COST = (2 * INSERT, 2 * INSERT, INSERT, 0.0)
 ROWS_PER_TASK = 200_000
+BYTES_PER_TASK = 64 << 20
+ROWS_AT_ONCE = 500
 OUT = "seq long, part int, turn long, role string, action string, cost double, rendered string"
 Step = tuple[float, int, tuple[int, ...], str]
 
@@ -89,19 +93,43 @@ def summed(roles: list[str | None]) -> np.ndarray:
     return out
 
 
-def _parts(batches: Iterator[pa.RecordBatch]) -> list[tuple[object, list[tuple]]]:
-    """The rows of a partition by conversation, in order: (id, rows (turn, role, text))."""
-    rows = [r for b in batches for r in zip(*(c.to_pylist() for c in b.columns), strict=True)]
-    return [(i, [r[1:] for r in g]) for i, g in groupby(rows, key=lambda r: r[0])]
+Slice = tuple[list, list, pa.Array]
+
+
+def _parts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[object, list[Slice]]]:
+    """The conversations of a partition (id, turn, role, text), in order: each id with its slices (turns, known roles, texts)."""
+    now, held = None, []
+    for batch in batches:
+        ids, turns, known = (batch.column(k).to_pylist() for k in range(3))
+        known = [known_role(r) for r in known]
+        at = 0
+        for i, group in groupby(ids):
+            end = at + sum(1 for _ in group)
+            if held and i != now:
+                yield now, held
+                held = []
+            now = i
+            held.append((turns[at:end], known[at:end], batch.column(3).slice(at, end - at)))
+            at = end
+    if held:
+        yield now, held
 
 
 def _summaries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    parts = _parts(batches)
-    ends = parts[:1] + parts[1:][-1:]
+    """Of (id, role): the first and the last conversation of a partition, summed."""
+    ends, last, parts = [], None, 0
+    for batch in batches:
+        ids, roles = (batch.column(k).to_pylist() for k in range(2))
+        for i, group in groupby(zip(ids, roles, strict=True), key=lambda r: r[0]):
+            own = [known_role(r) for _, r in group]
+            if last is None or last[0] != i:
+                parts += 1
+                ends, last = [*ends[:1], (i, 0, summed([]))], None
+            i, n, matrix = ends[-1]
+            last = ends[-1] = (i, n + len(own), (matrix[:, :, None] + summed(own)[None, :, :]).min(axis=1))
     if ends:
-        matrices = [summed([known_role(r[1]) for r in rows]).ravel().tolist() for _, rows in ends]
         yield pa.RecordBatch.from_arrays(
-            [pa.array([TaskContext.get().partitionId()] * len(ends), pa.int32()), pa.array(range(len(ends))), pa.array([len(parts) == 1] * len(ends)), pa.array([str(i) if i is not None else None for i, _ in ends], pa.string()), pa.array([len(r) for _, r in ends]), pa.array(matrices, pa.list_(pa.float64()))],
+            [pa.array([TaskContext.get().partitionId()] * len(ends), pa.int32()), pa.array(range(len(ends))), pa.array([parts == 1] * len(ends)), pa.array([str(i) if i is not None else None for i, _, _ in ends], pa.string()), pa.array([n for _, n, _ in ends]), pa.array([m.ravel().tolist() for _, _, m in ends], pa.list_(pa.float64()))],
             ["task", "which", "alone", "conv", "n", "matrix"],
         )
 
@@ -123,25 +151,25 @@ def _linked(ends: list) -> dict[tuple[int, int], tuple[int, int | None, int, boo
     return out
 
 
-def _render(rows: list[tuple], entry: int, leave: int | None, before: int, goes_on: bool) -> list[tuple]:
-    roles = [known_role(r[1]) for r in rows]
-    _, path = repair(roles, entry, leave)
-    out, open_message = [], before > 0
-    for n, ((turn, _, text), role, (s, t)) in enumerate(zip(rows, roles, path, strict=True), before):
-        cost, _, inserted, action = STEPS[role][s, t]
-        for k, q in enumerate(inserted):
-            out.append((n, k, turn, STATES[q], "insert", INSERT, ("<|end|>\n" if open_message else "") + f"<|{STATES[q]}|>\n"))
-            open_message = True
-        own = cost - INSERT * len(inserted)
-        piece = "\n" + (text or "") if action == "merge" else ("<|end|>\n" if open_message else "") + f"<|{STATES[t]}|>\n" + (text or "")
-        out.append((n, len(inserted), turn, STATES[t], action, own, piece))
-        open_message = True
+def _render(slices: list[Slice], entry: int, leave: int | None, before: int, goes_on: bool) -> Iterator[tuple]:
+    _, path = repair([r for _, known, _ in slices for r in known], entry, leave)
+    steps, open_message, n = iter(path), before > 0, before
+    for turns, known, texts in slices:
+        for at in range(0, len(turns), ROWS_AT_ONCE):
+            for turn, role, text in zip(turns[at : at + ROWS_AT_ONCE], known[at : at + ROWS_AT_ONCE], texts.slice(at, ROWS_AT_ONCE).to_pylist(), strict=True):
+                s, t = next(steps)
+                cost, _, inserted, action = STEPS[role][s, t]
+                for k, q in enumerate(inserted):
+                    yield n, k, turn, STATES[q], "insert", INSERT, ("<|end|>\n" if open_message else "") + f"<|{STATES[q]}|>\n"
+                    open_message = True
+                piece = "\n" + (text or "") if action == "merge" else ("<|end|>\n" if open_message else "") + f"<|{STATES[t]}|>\n" + (text or "")
+                yield n, len(inserted), turn, STATES[t], action, cost - INSERT * len(inserted), piece
+                open_message = True
+                n += 1
     if not goes_on:
-        state, n = path[-1][1], before + len(rows)
-        for k, q in enumerate({1: (2, 3), 2: (3,)}.get(state, ())):
-            out.append((n, k, None, STATES[q], "insert", INSERT, f"<|end|>\n<|{STATES[q]}|>\n"))
-        out.append((n, 9, None, None, "close", 0.0, "<|end|>\n"))
-    return out
+        for k, q in enumerate({1: (2, 3), 2: (3,)}.get(path[-1][1], ())):
+            yield n, k, None, STATES[q], "insert", INSERT, f"<|end|>\n<|{STATES[q]}|>\n"
+        yield n, 9, None, None, "close", 0.0, "<|end|>\n"
 
 
 def format_chats(turns: DataFrame, id_col: str = "conv_id", turn_col: str = "turn", role_col: str = "role", text_col: str = "text") -> DataFrame:
@@ -150,23 +178,28 @@ def format_chats(turns: DataFrame, id_col: str = "conv_id", turn_col: str = "tur
     kind = turns.schema[id_col].dataType
     base = turns.select(F.col(id_col).alias("id"), F.col(turn_col).cast("long").alias("turn"), F.col(role_col).cast("string").alias("role"), F.col(text_col).cast("string").alias("text"))
     keys = ["id", "turn", F.xxhash64("role", "text")]
-    tasks = partitions_for(spark, turns.count(), ROWS_PER_TASK)
+    count, size = base.agg(F.count("*"), F.sum(F.octet_length("text"))).first()
+    tasks = max(partitions_for(spark, count, ROWS_PER_TASK), (size or 0) // BYTES_PER_TASK + 1)
     rows = durable(base.repartitionByRange(tasks, *keys).sortWithinPartitions(*keys))
-    ends = rows.mapInArrow(_summaries, "task int, which long, alone boolean, conv string, n long, matrix array<double>").collect()  # two rows a task at most
+    ends = rows.select("id", "role").mapInArrow(lean(_summaries), "task int, which long, alone boolean, conv string, n long, matrix array<double>").collect()  # two rows a task at most
     links = spark.sparkContext.broadcast(_linked(sorted(ends, key=lambda r: (r.task, r.which))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts, task = _parts(batches), TaskContext.get().partitionId()
-        for k, (i, own) in enumerate(parts):
-            which = 0 if k == 0 else 1 if k == len(parts) - 1 else None
-            entry, leave, before, goes_on = links.value[task, which] if which is not None else (0, None, 0, False)
-            out = _render(own, entry, leave, before, goes_on)
-            yield pa.RecordBatch.from_arrays([pa.array([i] * len(out), id_type), *(pa.array(c, t) for c, t in zip(zip(*out, strict=True), _ARROW, strict=True))], ["id", *[f.split()[0] for f in OUT.split(", ")]])
+        task, names = TaskContext.get().partitionId(), ["id", *[f.split()[0] for f in OUT.split(", ")]]
+        parts = _parts(batches)
+        k, now = 0, next(parts, None)
+        while now is not None:
+            (i, own), now = now, next(parts, None)
+            which = 0 if k == 0 else 1 if now is None else None
+            out = _render(own, *(links.value[task, which] if which is not None else (0, None, 0, False)))
+            while some := list(islice(out, ROWS_AT_ONCE)):
+                yield pa.RecordBatch.from_arrays([pa.array([i] * len(some), id_type), *(pa.array(c, t) for c, t in zip(zip(*some, strict=True), _ARROW, strict=True))], names)
+            k += 1
 
     from pyspark.sql.pandas.types import to_arrow_type
 
     id_type = to_arrow_type(kind)
-    return rows.mapInArrow(run, f"id {kind.simpleString()}, {OUT}")
+    return rows.mapInArrow(lean(run), f"id {kind.simpleString()}, {OUT}")
 
 
 _ARROW = (pa.int64(), pa.int32(), pa.int64(), pa.string(), pa.string(), pa.float64(), pa.string())

@@ -3,6 +3,7 @@ import random
 from collections import Counter, defaultdict
 
 import pytest
+import xxhash
 
 from evenload.llm import chat, sharding
 
@@ -73,6 +74,36 @@ def test_one_long_conversation_over_many_tasks(spark):
     check(rows, chat.format_chats(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect())
 
 
+def test_long_turns_make_more_tasks_and_few_objects(spark, monkeypatch):
+    monkeypatch.setattr(chat, "BYTES_PER_TASK", 1 << 20)
+    rng = random.Random(6)
+    rows = [(n // 40, n, rng.choice(["user", "assistant", "tool"]), f"t{n}." + "x" * 10_000) for n in range(1200)]
+    out = chat.format_chats(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))
+    assert out.rdd.getNumPartitions() >= 11
+    check(rows, out.collect())
+
+
+def test_fill_of_the_registered_query_against_brute_force():
+    """256 shards, 65,537 slots, by whole permutations."""
+    import numpy as np
+
+    from evenload.llm import queries
+
+    size = len(sharding.lookup_table(queries.SHARDS))
+    step = np.arange(size, dtype=np.uint64)
+    orders = []
+    for s in queries.SHARDS:
+        first, by = xxhash.xxh64_intdigest(s, 1) % size, xxhash.xxh64_intdigest(s, 2) % (size - 1) + 1
+        orders.append(iter(((np.uint64(first) + step * np.uint64(by)) % np.uint64(size)).tolist()))
+    table, free = [-1] * size, size
+    while free:
+        for n, order in enumerate(orders):
+            if free:
+                k = next(k for k in order if table[k] < 0)
+                table[k], free = n, free - 1
+    assert size == 65_537 and sharding.lookup_table(queries.SHARDS).tolist() == table
+
+
 def test_chat_edges(spark):
     rows = [(None, 1, "user", "a"), (None, None, None, None), (1, 1, "user", "b"), (1, 1, "user", "b"), (2, 0, " Assistant ", "long " * 100_000), (3, 5, "system", "")]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
