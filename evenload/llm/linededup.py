@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable
+from .common import durable, unused
 
 MIN_SITES = 8
 #: Relative standard deviation asked of the sketches, and the band around the threshold that is counted exactly.
@@ -60,21 +60,22 @@ def boilerplate(lines: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
 
 def remove_boilerplate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", site_col: str = "source", min_sites: int = MIN_SITES) -> DataFrame:
     """docs without boilerplate lines, with n_lines and n_removed long; these two replace columns of the same names."""
-    base = docs.drop("n_lines", "n_removed", "__drop")
+    base = docs.drop("n_lines", "n_removed")
+    drop, gone_id, fresh = (unused(base, n) for n in ("drop", "gone_id", "fresh"))
     lines = line_hashes(docs, id_col, text_col, site_col)
     found = durable(boilerplate(lines, min_sites))
     gone = (
         lines.join(_small(found), "hash")
         .where(~F.col("id").eqNullSafe(F.col("first_id")))
-        .groupBy("id").agg(F.collect_set("hash").alias("__drop"))
-        .withColumnRenamed("id", "__id")
+        .groupBy("id").agg(F.collect_set("hash").alias(drop))
+        .withColumnRenamed("id", gone_id)
     )
     text = F.col(text_col)
-    both = base.join(gone, F.col(id_col).eqNullSafe(F.col("__id")), "left").drop("__id")
-    kept = F.filter(line_list(text), lambda x: ~F.array_contains(F.col("__drop"), F.xxhash64(_bare(x))))
-    new = F.when(F.col("__drop").isNull(), text).otherwise(F.array_join(kept, "\n"))
-    out = both.withColumn("__new", new)
+    both = base.join(gone, F.col(id_col).eqNullSafe(F.col(gone_id)), "left").drop(gone_id)
+    kept = F.filter(line_list(text), lambda x: ~F.array_contains(F.col(drop), F.xxhash64(_bare(x))))
+    new = F.when(F.col(drop).isNull(), text).otherwise(F.array_join(kept, "\n"))
+    out = both.withColumn(fresh, new)
     lines_of = lambda c: F.coalesce(F.size(line_list(c)).cast("long"), F.lit(0).cast("long"))
     n_before = F.when(text.isNull(), F.lit(0).cast("long")).otherwise(lines_of(text))
-    removed = F.when(F.col("__drop").isNull(), F.lit(0).cast("long")).otherwise(n_before - F.size(kept).cast("long"))
-    return out.select(*[F.col("__new").alias(c) if c == text_col else F.col(c) for c in base.columns], n_before.alias("n_lines"), removed.alias("n_removed"))
+    removed = F.when(F.col(drop).isNull(), F.lit(0).cast("long")).otherwise(n_before - F.size(kept).cast("long"))
+    return out.select(*[F.col(fresh).alias(c) if c == text_col else F.col(c) for c in base.columns], n_before.alias("n_lines"), removed.alias("n_removed"))

@@ -24,7 +24,7 @@ def plain(rows, least):
 
 
 def check(spark, rows, least):
-    df = spark.createDataFrame(rows, "doc_id long, text string, source string").withColumn("n_removed", F.lit("clash"))
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").withColumns({c: F.lit("clash") for c in ("n_removed", "drop", "gone_id", "fresh")})
     got = [(r.doc_id, r.text, r.n_removed) for r in linededup.remove_boilerplate(df, min_sites=least).collect()]
     key = lambda r: (r[0] is None, r[0] or 0, r[1] or "")
     assert sorted(got, key=key) == sorted(plain(rows, least), key=key)
