@@ -124,5 +124,48 @@ def queries() -> dict[str, Query]:
     }
 
 
+_CAPITALS = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+_LETTERS = r"'[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'"
+DECONTAMINATION_SQL = f"""
+WITH d AS (
+  SELECT doc_id, regexp_extract_all({_CAPITALS}, {_LETTERS}) AS ws FROM documents
+), items AS (
+  SELECT item_id, regexp_extract_all({_CAPITALS}, {_LETTERS}) AS ws FROM benchmark
+), windows AS (
+  SELECT DISTINCT item_id, k, array_to_string(ws[p:p + k - 1], ' ') AS win
+  FROM (SELECT *, least(len(ws), {decontam.WINDOW}) AS k FROM items WHERE len(ws) > 0), LATERAL (SELECT unnest(range(1, len(ws) - k + 2)) AS p)
+), met AS (
+  SELECT doc_id, item_id, p, k
+  FROM (SELECT doc_id, k, p, array_to_string(ws[p:p + k - 1], ' ') AS win FROM d, (SELECT DISTINCT k FROM windows) AS sizes, LATERAL (SELECT unnest(range(1, len(ws) - k + 2)) AS p))
+  JOIN windows USING (k, win)
+), hit AS (
+  SELECT doc_id, count(DISTINCT w) AS n FROM (SELECT doc_id, unnest(range(p, p + k)) AS w FROM met) GROUP BY doc_id
+), found AS (
+  SELECT doc_id, count(*) AS n, string_agg(i, ',' ORDER BY i) AS ids FROM (SELECT DISTINCT doc_id, item_id::VARCHAR AS i FROM met WHERE item_id IS NOT NULL) GROUP BY doc_id
+)
+SELECT d.doc_id, len(ws)::BIGINT AS n_words, coalesce(hit.n, 0)::BIGINT AS n_hit, coalesce(found.n, 0)::BIGINT AS n_items,
+       sha256(coalesce(ids, '')) AS items_sha256, coalesce(hit.n, 0) > 0 AS contaminated
+FROM d LEFT JOIN hit USING (doc_id) LEFT JOIN found USING (doc_id)
+"""
+
+REPEATS_SQL = f"""
+WITH d AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS ws FROM documents
+), windows AS (
+  SELECT doc_id, p, array_to_string(ws[p:p + {substring.WINDOW - 1}], ' ') AS win FROM d, LATERAL (SELECT unnest(range(1, len(ws) - {substring.WINDOW - 2})) AS p)
+), gone AS (
+  SELECT DISTINCT doc_id, unnest(range(p, p + {substring.WINDOW})) AS w
+  FROM windows JOIN (SELECT win, min(doc_id) AS least FROM windows GROUP BY win) USING (win) WHERE doc_id > least
+), marked AS (
+  SELECT x.doc_id, x.w, x.word, gone.w IS NOT NULL AS out
+  FROM (SELECT doc_id, unnest(range(1, len(ws) + 1)) AS w, unnest(ws) AS word FROM d) AS x LEFT JOIN gone USING (doc_id, w)
+), sums AS (
+  SELECT doc_id, sum(out::INT) AS n, string_agg(word, ' ' ORDER BY w) FILTER (NOT out) AS kept FROM marked GROUP BY doc_id
+)
+SELECT d.doc_id, len(ws)::BIGINT AS n_words, coalesce(n, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM d LEFT JOIN sums USING (doc_id)
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op5_line_dedup": LINE_DEDUP_SQL}
+    return {"op3_decontamination": DECONTAMINATION_SQL, "op5_line_dedup": LINE_DEDUP_SQL, "op7_substring_dedup": REPEATS_SQL}

@@ -1,7 +1,8 @@
 """The pipeline against its stages done plainly, and the registered queries against SQL."""
 
-import duckdb
 import corpus_pipeline
+import duckdb
+from pyspark.sql import functions as F
 from evenload.llm import decontam, linededup, packing, queries, toxicity
 
 from .test_linededup import plain as plain_lines
@@ -16,6 +17,28 @@ def test_stages_keep_the_columns(spark, sf001):
         assert stage(spark, docs, sf001).dtypes == docs.dtypes
 
 
+def test_stages_with_odd_rows_and_clashing_names(spark, sf001):
+    """Nulls, empty texts, repeated rows, a very long text, an empty table, and columns named as the operators name theirs."""
+    line = "one line that stands in many documents"
+    rows = [(1, None), (2, ""), (3, "a plain text"), (3, "a plain text"), (None, "no id here"), (4, "word " * 200_000), *((10 + k, f"{line}\nown {k}") for k in range(10))]
+    clash = {c: F.lit("x") for c in ("toxicity", "n_lines", "n_removed", "drop", "fresh", "rest", "hit_spans", "n_words", "id", "fp", "component", "row", "n")}
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"lang": F.lit("en"), "source": F.concat(F.lit("s"), F.col("doc_id").cast("string")), "n_chars": F.length("text").cast("long")} | clash)
+    ids = lambda df: sorted((r.doc_id is None, r.doc_id or 0) for r in df.collect())
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, docs, sf001)
+        assert out.columns == docs.columns and out.where(" and ".join(f"`{c}` = 'x'" for c in clash)).count() == out.count()
+        if name == "near_dedup":  # one of the null and the empty text stays, and one of the two equal rows
+            assert ids(out.where("doc_id < 10 or doc_id is null")) == [(False, 1), (False, 3), (False, 4), (True, 0)]
+        else:
+            assert ids(out) == ids(docs)
+        if name == "line_dedup":
+            assert out.where(F.col("text").contains(line)).count() == 1 and out.where("n_chars <> length(text)").count() == 0
+        assert stage(spark, docs.where("false"), sf001).count() == 0
+    packed = corpus_pipeline.STAGES[-1][1](spark, docs, sf001)
+    assert {r.doc_id for r in packed.collect()} == {i for i, _ in rows} and packed.where("doc_id < 3 and length = 1").count() == 2
+    assert corpus_pipeline.STAGES[-1][1](spark, docs.where("false"), sf001).count() == 0
+
+
 def test_run_against_plain_stages(spark, sf01):
     docs = spark.read.parquet(f"{sf01}/documents.parquet")
     model = toxicity.fit(docs, spark.read.parquet(f"{sf01}/labels.parquet"))
@@ -43,7 +66,8 @@ def test_run_against_plain_stages(spark, sf01):
 
 def test_queries_with_sql(spark, sf01):
     con = duckdb.connect()
-    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{sf01}/documents.parquet'")
+    for name in ("documents", "benchmark"):
+        con.execute(f"CREATE VIEW {name} AS SELECT * FROM '{sf01}/{name}.parquet'")
     for name, sql in queries.oracle_sql().items():
         df = queries.queries()[name](spark, sf01)
         rel = con.execute(sql)
