@@ -26,12 +26,12 @@ import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import durable, partitions_for, slices, text_bytes, with_fields
+from .common import durable, lean, partitions_for, slices, text_bytes, unused, with_fields
 from .common import pieces as narrow
 
 SIZE = 4096
 END_ID = 1
-WORDS_KEPT = 300_000
+WORDS_KEPT = 200_000
 PLAN_LIMIT = 1_000_000
 
 
@@ -51,14 +51,15 @@ class WordTokens:
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
-        self.lowered = Tokenizer.from_file(path)  # for plain words, already in lower case
-        self.lowered.normalizer = None
+        self.normalizer = self.model.normalizer
         self.seen: dict[bytes, bytes] = {}
         self.pattern = None
         whole = self._whole([self.PROBE])[0]
         self.by_word = whole == b"".join(self._whole(self.PROBE.split()))
-        self.ends = np.zeros(max(self.model.get_vocab().values()) + 1, bool)
-        self.ends[[n for t, n in self.model.get_vocab().items() if t.endswith("</w>")]] = True
+        vocabulary = self.model.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[n for t, n in vocabulary.items() if t.endswith("</w>")]] = True
+        del vocabulary
         with contextlib.suppress(KeyError, TypeError, IndexError):
             self.pattern = regex.compile(json.loads(self.model.to_str())["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"])
         if self.by_word and self.pattern:
@@ -80,7 +81,9 @@ class WordTokens:
             joined = b" ".join(plain).decode()
         if plain and self.pattern:
             lower = joined.lower()
-            ids = np.asarray(self.lowered.encode_batch_fast([lower], add_special_tokens=False)[0].ids, "<u4")
+            self.model.normalizer = None  # these are plain words, already in lower case
+            ids = np.asarray(self.model.encode_batch_fast([lower], add_special_tokens=False)[0].ids, "<u4")
+            self.model.normalizer = self.normalizer
             pieces = np.cumsum([1 if t.isalpha() else len(self.pattern.findall(t)) for t in lower.split(" ")])
             ends = np.flatnonzero(self.ends[ids]) + 1
             if len(ends) == pieces[-1]:
@@ -158,7 +161,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, text_col: str = "text", s
                     rows, piece, start, ids, held = [], [], [], [], 0
             yield out()
 
-    return base.mapInArrow(run, schema)
+    return base.mapInArrow(lean(run), schema)
 
 
 class TightestOpen:
@@ -242,6 +245,7 @@ def pack(pieces: DataFrame, size: int = SIZE, length_col: str = "length", keys:
     """
     spark = pieces.sparkSession
     base = durable(pieces.drop("sequence_id", "offset"))
+    bucket, number, before_it = (unused(base, n) for n in ("bucket", "number", "before"))
     rows = {r[0]: r[1] for r in base.groupBy(length_col).count().collect()}  # at most size rows
     if rows and not all(n and 1 <= n <= size for n in rows):
         raise ValueError(f"lengths must be in 1..{size}")
@@ -251,17 +255,17 @@ def pack(pieces: DataFrame, size: int = SIZE, length_col: str = "length", keys:
     shared = spark.sparkContext.broadcast({n: tuple(map(list, zip(*r, strict=True))) for n, r in runs.items()})
     total = sum(rows.values())
     buckets = partitions_for(spark, total, 50_000)
-    marked = base.withColumn("__bucket", F.pmod(F.xxhash64(*keys), F.lit(buckets)).cast("int"))
+    marked = base.withColumn(bucket, F.pmod(F.xxhash64(*keys), F.lit(buckets)).cast("int"))
     before = (
-        marked.groupBy(length_col, "__bucket").count()
-        .withColumn("__before", F.coalesce(F.sum("count").over(Window.partitionBy(length_col).orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-        .drop("count")
+        marked.groupBy(length_col, bucket).agg(F.count("*").alias(number))
+        .withColumn(before_it, F.coalesce(F.sum(number).over(Window.partitionBy(length_col).orderBy(bucket).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+        .drop(number)
     )
     numbered = (
-        marked.withColumn("__n", F.row_number().over(Window.partitionBy(length_col, "__bucket").orderBy(*keys)))
-        .join(before, [length_col, "__bucket"])
-        .withColumn("__n", F.col("__before") + F.col("__n") - 1)
-        .select(*base.columns, "__n")
+        marked.withColumn(number, F.row_number().over(Window.partitionBy(length_col, bucket).orderBy(*keys)))
+        .join(before, [length_col, bucket])
+        .withColumn(number, F.col(before_it) + F.col(number) - 1)
+        .select(*base.columns, number)
     )
     names = base.columns
     where = names.index(length_col)
@@ -278,7 +282,7 @@ def pack(pieces: DataFrame, size: int = SIZE, length_col: str = "length", keys:
                 offset.append(at[k] + m % each[k] * length)
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(sequence, pa.int64()), pa.array(offset, pa.int64())], [*names, "sequence_id", "offset"])
 
-    return numbered.mapInArrow(place, with_fields(base.schema, "sequence_id long, offset long"))
+    return numbered.mapInArrow(lean(place), with_fields(base.schema, "sequence_id long, offset long"))
 
 
 def sequences(packed: DataFrame, ids_col: str = "ids") -> DataFrame:
@@ -291,4 +295,4 @@ def sequences(packed: DataFrame, ids_col: str = "ids") -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) for x in out], pa.int32()), pa.array(out, pa.list_(pa.int32())), pa.array(starts, pa.list_(pa.int32()))], ["sequence_id", "length", "input_ids", "starts"])
 
     rows = packed.groupBy("sequence_id").agg(F.sort_array(F.collect_list(F.struct("offset", F.col(ids_col).alias("ids")))).alias("pieces"))
-    return rows.mapInArrow(join, "sequence_id long, length int, input_ids array<int>, starts array<int>")
+    return rows.mapInArrow(lean(join), "sequence_id long, length int, input_ids array<int>, starts array<int>")
