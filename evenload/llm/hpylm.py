@@ -1,7 +1,7 @@
 """Language-model scores from a hierarchical Pitman-Yor model.
 
-Words, and an end of text, are drawn from context restaurants, one for each word that may stand before. They are known by 48
-bits of that word's hash, so about v^2 / 2^49 pairs of v words share one. All context restaurants share one parent, the unigram
+Words, and an end of text, are drawn from context restaurants, one for each word that may stand before. They are known by 40
+bits of that word's hash, so about v^2 / 2^41 pairs of v words share one. All context restaurants share one parent, the unigram
 restaurant. Its base is uniform over the training words and one type for all others, the space that the base score is over too;
 or, with base='spelling', a distribution over all strings: a byte trigram model of the training words. A token's probability in
 context u is
@@ -47,10 +47,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .blobs import expand, from_planes, planes, squeeze
-from .common import durable, mixed, partitions_for, pieces, text_bytes
+from .common import durable, lean, lean_group, mixed, partitions_for, pieces, release, text_bytes
 
-CONTEXT_BITS = 48
-BATCH_BYTES = 8 << 20
+CONTEXT_BITS = 40
+BATCH_BYTES = 12 << 20
 TOKENS_PER_BUCKET = 2_500_000
 HOT_SHARE = 0.002
 EXACT = 150
@@ -92,9 +92,9 @@ class _Numbers(dict):
         return n
 
 
-#: Pairs of a batch on their way to a bucket: the words, how many pairs each has, their contexts, and numbers (of training tokens
-#: when counting; documents, doubled, plus 1 in training, when scoring).
-PAIRS = "bucket int, batch long, words binary, counts binary, contexts binary, numbers binary"
+#: Pairs of a batch on their way to a bucket: the words, how many pairs each has, their contexts, and numbers: of training tokens
+#: when counting; when scoring, documents, doubled, plus 1 in training, as many for each pair as times has.
+PAIRS = "bucket int, batch long, words binary, counts binary, contexts binary, numbers binary, times binary"
 
 
 class _Batch:
@@ -129,11 +129,14 @@ class _Batch:
             order = np.lexsort((context, word, bucket))
         bucket, word, context, numbers = bucket[order], word[order], context[order], numbers[order]
         edges = np.searchsorted(bucket, np.arange(buckets + 1, dtype=_U))
+        fresh = np.r_[True, (word[1:] != word[:-1]) | (context[1:] != context[:-1]) | (bucket[1:] != bucket[:-1])]
         out = []
         for b in np.flatnonzero(np.diff(edges)).tolist():
             part = slice(edges[b], edges[b + 1])
-            own, count = np.unique(word[part], return_counts=True)
-            out.append((b, batch, squeeze(b"\n".join([self.words[w] for w in own.tolist()])), planes(count.astype(np.uint32)), planes(context[part]), planes(numbers[part])))
+            first = np.flatnonzero(fresh[part])
+            own, count = np.unique(word[part][first], return_counts=True)
+            times = planes(np.diff(np.r_[first, edges[b + 1] - edges[b]]).astype(np.uint32)) if by_batch else None
+            out.append((b, batch, squeeze(b"\n".join([self.words[w] for w in own.tolist()])), planes(count.astype(np.uint32)), planes(context[part][first]), planes(numbers[part]), times))
         return out
 
 
@@ -181,7 +184,7 @@ def _occurrences(buckets: int, hot: frozenset[bytes]):
             marked = 2 * np.arange(len(rows), dtype=np.uint32) + np.asarray(train, np.uint32)
             out = b.rows(number, b.word, b.before, np.repeat(marked, b.length), buckets, True)
             known = np.asarray([-1 if i is None else len(i) for i in ids], np.int64)
-            out.append((-1 - number % buckets, number, squeeze(b"".join(i or b"" for i in ids)), planes(b.length), planes(known), planes(marked)))
+            out.append((-1 - number % buckets, number, squeeze(b"".join(i or b"" for i in ids)), planes(b.length), planes(known), planes(marked), None))
             yield _arrow([(*r, None, None, None, None) for r in out], SCORED)
 
     return run
@@ -365,6 +368,9 @@ def _pairs(rows: list[dict]) -> tuple[list[bytes], np.ndarray, np.ndarray, np.nd
         own = np.fromiter(map(numbers.__getitem__, expand(r["words"]).split(b"\n")), np.int64)
         word.append(np.repeat(own, from_planes(r["counts"], np.uint32)))
         context.append(from_planes(r["contexts"], _U))
+        if r["times"] is not None:
+            times = from_planes(r["times"], np.uint32)
+            word[-1], context[-1] = np.repeat(word[-1], times), np.repeat(context[-1], times)
         number.append(from_planes(r["numbers"], np.uint32))
         edges.append(edges[-1] + len(number[-1]))
         r.update(words=None, contexts=None, numbers=None)  # taken over
@@ -652,7 +658,7 @@ def _gather(told: DataFrame, before: Totals | None, base: str, sweep: int) -> To
         own[0] = np.diff(own[0], prepend=0)
         return pa.table({"key": [key[0].as_py()], "data": pa.array([planes(own.ravel())], pa.binary())})
 
-    wide = told.where("kind = 'context'").select("key", "data").groupBy("key").applyInArrow(add, "key long, data binary")
+    wide = told.where("kind = 'context'").select("key", "data").groupBy("key").applyInArrow(lean_group(add), "key long, data binary")
     found = [from_planes(bytes(r.data), np.int64).reshape(1 + width, -1) for r in sorted(wide.collect(), key=lambda r: r.key)]  # the vocabulary
     contexts = np.concatenate([np.empty(0, _U), *(np.cumsum(x[0]).astype(_U) for x in found)])
     numbers = [np.concatenate([np.empty(0, np.int64), *(x[k] for x in found)]) for k in range(1, width + 1)]
@@ -709,19 +715,21 @@ def fit(docs: DataFrame, train: Column, text_col: str = "text", base: str = "uni
     """Learn from the rows of docs for which train holds."""
     spark = docs.sparkSession
     text = docs.select(F.col(text_col).cast("string").alias("text"))
-    sums = durable(text.mapInArrow(_hot_words, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n")))
+    sums = durable(text.mapInArrow(lean(_hot_words), "word binary, n long").groupBy("word").agg(F.sum("n").alias("n")))
     total = sums.where("word is null").agg(F.sum("n")).first()[0] or 0
     hot = frozenset(bytes(r.word) for r in sums.where(F.col("word").isNotNull() & (F.col("n") >= total * HOT_SHARE)).collect())  # at most 1 / HOT_SHARE
     buckets = partitions_for(spark, total, TOKENS_PER_BUCKET)
     source = docs.where(F.coalesce(train, F.lit(False))).select(F.lit(True).alias("train"), F.col(text_col).cast("string").alias("text"))
-    pairs = source.mapInArrow(_training_pairs(buckets, hot), PAIRS).repartitionById(buckets, F.col("bucket"))
-    now = durable(pairs.mapInArrow(_count(hot, base), STATE))
+    pairs = source.mapInArrow(lean(_training_pairs(buckets, hot)), PAIRS).repartitionById(buckets, F.col("bucket"))
+    now = durable(pairs.mapInArrow(lean(_count(hot, base)), STATE))
     totals = _gather(now, None, base, 0)
     samples, trace = [], [(0, totals.all_tables, totals.root_tables)]
     for sweep in range(1, BURN_IN + SAMPLES + 1):
         shared = spark.sparkContext.broadcast(totals)
-        now = durable(now.where("kind = 'state'").mapInArrow(_sweep(shared, sweep, sweep > BURN_IN), STATE))
+        before, now = now, durable(now.where("kind = 'state'").mapInArrow(lean(_sweep(shared, sweep, sweep > BURN_IN)), STATE))
         totals = _gather(now, totals, base, sweep)
+        release(before)
+        shared.unpersist()
         trace.append((sweep, totals.all_tables, totals.root_tables))
         if sweep > BURN_IN:
             samples.append(totals)
@@ -736,18 +744,18 @@ def score(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str
     spark = docs.sparkSession
     model = fit(docs, train, text_col, base)
     found: dict[bytes, list[np.ndarray]] = {}
-    for r in model.states.mapInArrow(_hot_pairs(model.hot), "word binary, data binary").collect():  # pairs of hot words
+    for r in model.states.mapInArrow(lean(_hot_pairs(model.hot)), "word binary, data binary").collect():  # pairs of hot words
         found.setdefault(bytes(r.word), []).append(from_planes(bytes(r.data), np.int64).reshape(2 + SAMPLES, -1))
     shared_hot = spark.sparkContext.broadcast({w: np.concatenate(x, axis=1) for w, x in found.items()})
     first = model.samples[0]
     shared = spark.sparkContext.broadcast([first, *(replace(x, contexts=first.contexts[:0], customers=first.customers[:0]) for x in model.samples[1:])])
     source = docs.select(F.coalesce(train, F.lit(False)).alias("train"), F.col(text_col).cast("string").alias("text"), F.encode(F.col(id_col).cast("string"), "UTF-8").alias("id"))
     none = F.lit(None).cast("binary")
-    states = model.states.select(F.col("key").cast("int").alias("bucket"), F.lit(-1).cast("long").alias("batch"), F.col("word").alias("words"), F.col("c").alias("counts"), "contexts", none.alias("numbers"), F.col("data").alias("ones"), "many", "kept_t", "kept_s")
-    rows = source.mapInArrow(_occurrences(model.buckets, model.hot), SCORED).union(states)
+    states = model.states.select(F.col("key").cast("int").alias("bucket"), F.lit(-1).cast("long").alias("batch"), F.col("word").alias("words"), F.col("c").alias("counts"), "contexts", none.alias("numbers"), none.alias("times"), F.col("data").alias("ones"), "many", "kept_t", "kept_s")
+    rows = source.mapInArrow(lean(_occurrences(model.buckets, model.hot)), SCORED).union(states)
     place = F.when(F.col("bucket") >= 0, F.col("bucket")).otherwise(-1 - F.col("bucket"))
-    back = rows.repartitionById(model.buckets, place).mapInArrow(_score(shared, shared_hot, model.hot), BACK)
-    merged = back.groupBy("batch").applyInArrow(_merge, "id string, held_out boolean, n_tokens long, n_known long, base_score double, score double")
+    back = rows.repartitionById(model.buckets, place).mapInArrow(lean(_score(shared, shared_hot, model.hot)), BACK)
+    merged = back.groupBy("batch").applyInArrow(lean_group(_merge), "id string, held_out boolean, n_tokens long, n_known long, base_score double, score double")
     kind = docs.schema[id_col].dataType
     return merged.select(F.col("id").cast(kind).alias("id"), "held_out", "n_tokens", "n_known", F.lit(first.n).cast("long").alias("train_tokens"), "base_score", "score")
 
