@@ -37,7 +37,7 @@ import math
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field, replace
-from functools import cache
+from functools import cache, cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -313,14 +313,16 @@ def sample_tables(c: np.ndarray, others: np.ndarray, log_parent: np.ndarray, dis
     others: tables of the same restaurant that serve other dishes; log_parent: log of the parent's probability of the dish.
     """
     t = np.ones(len(c), np.int64)
-    if not len(c):
+    two, more = np.flatnonzero(c == 2), np.flatnonzero(c > 2)
+    if len(two):  # most dishes: the odds of a second table, in closed form
+        odds = (strength + discount * (others[two] + 1)) * np.exp(log_parent[two]) / (1 - discount)
+        t[two] += rng.random(len(two)) * (1 + odds) < odds
+    if not len(more):
         return t
-    order = np.argsort(c, kind="stable")
+    order = more[np.argsort(c[more], kind="stable")]
     sizes, firsts = np.unique(c[order], return_index=True)
     log_s = _stirling(round(discount, 6))
-    for size, first, last in zip(sizes.tolist(), firsts.tolist(), [*firsts.tolist()[1:], len(c)], strict=True):
-        if size < 2:
-            continue
+    for size, first, last in zip(sizes.tolist(), firsts.tolist(), [*firsts.tolist()[1:], len(order)], strict=True):
         if size > EXACT:
             at = order[first:]
             t[at] = _sample_many(c[at].astype(float), strength + discount * others[at], log_parent[at], discount, rng)
@@ -403,8 +405,14 @@ class State:
     s: np.ndarray
     kept_t: list[bytes] = field(default_factory=list)
     kept_s: list[bytes] = field(default_factory=list)
+    blob: bytes | None = None  # the words as they came
 
-    @property
+    @cached_property
+    def hot(self) -> np.ndarray:
+        """Which words are hot: those without tables of their own in the parent."""
+        return np.flatnonzero(self.s == 0)
+
+    @cached_property
     def word(self) -> np.ndarray:
         return np.repeat(np.arange(len(self.words)), self.many)
 
@@ -414,13 +422,13 @@ class State:
 
     def row(self) -> tuple:
         arrays = [planes(x.astype(np.uint32)) for x in (self.many, self.c, self.t, self.s)]
-        return "state", self.number, squeeze(b"\n".join(self.words)), len(self.words), planes(self.ones.astype(np.uint32)), arrays[0], planes(self.contexts), *arrays[1:], self.kept_t, self.kept_s
+        return "state", self.number, self.blob or squeeze(b"\n".join(self.words)), len(self.words), planes(self.ones.astype(np.uint32)), arrays[0], planes(self.contexts), *arrays[1:], self.kept_t, self.kept_s
 
     @staticmethod
     def of(r: dict) -> State:
         many, c, t, s, ones = (from_planes(r[k], np.uint32).astype(np.int64) for k in ("many", "c", "t", "s", "data"))
         words = expand(r["word"]).split(b"\n") if r["value"] else []
-        return State(r["key"], words, ones, many, from_planes(r["contexts"], _U), c, t, s, r["kept_t"], r["kept_s"])
+        return State(r["key"], words, ones, many, from_planes(r["contexts"], _U), c, t, s, r["kept_t"], r["kept_s"], r["word"])
 
 
 def _buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[dict]]]:
@@ -495,13 +503,13 @@ def _sweep(shared, sweep: int, keep: bool):
                 at, _ = totals.find(b.contexts)
                 others = totals.tables[at].astype(np.int64) - b.t
                 t = sample_tables(b.c, others, np.log(_parent(b, totals, b.t, b.s, log_base))[word], totals.discount, STRENGTH, rng)
-                m, cold = b.customers(t), np.fromiter((w not in totals.hot for w in b.words), bool, len(b.words))
+                m, cold = b.customers(t), b.s > 0
                 s = np.zeros(len(m), np.int64)
                 s[cold] = sample_tables(m[cold], totals.root_tables - b.s[cold], log_base[cold], totals.root_discount, STRENGTH, rng)
                 moved = np.flatnonzero(t != b.t)
                 contexts, index = np.unique(b.contexts[moved], return_inverse=True)
                 told = _by_range(contexts, np.rint(np.bincount(index, (t - b.t)[moved], len(contexts))))
-                told += [_told("hot_customers", 0, b.words[n], m[n]) for n in np.flatnonzero(~cold)]
+                told += [_told("hot_customers", 0, b.words[n], m[n]) for n in b.hot.tolist()]
                 told += [_told("root_tables", value=s.sum()), _told("all_tables", value=m.sum())]
                 kept = ([planes(t.astype(np.uint32))], [planes(s.astype(np.uint32))]) if keep else ([], [])
                 yield _arrow([replace(b, t=t, s=s, kept_t=b.kept_t + kept[0], kept_s=b.kept_s + kept[1]).row(), *told], STATE)
@@ -512,9 +520,8 @@ def _sweep(shared, sweep: int, keep: bool):
 def _parent(b: State, totals: Totals, t: np.ndarray, s: np.ndarray, log_base: np.ndarray) -> np.ndarray:
     """P of the bucket's words in the state that totals are of."""
     m, s = b.customers(t), s.copy()
-    for n, w in enumerate(b.words):
-        if w in totals.hot:
-            m[n], s[n] = totals.hot_customers[w], totals.hot_tables[w]
+    for n in b.hot.tolist():
+        m[n], s[n] = totals.hot_customers[b.words[n]], totals.hot_tables[b.words[n]]
     return totals.parent(m, s, log_base)
 
 
@@ -528,7 +535,7 @@ def _hot_pairs(hot: frozenset[bytes]):
                 b = State.of(r)
                 kept = [from_planes(x, np.uint32) for x in b.kept_t]
                 ends = np.cumsum(b.many)
-                for n in [n for n, w in enumerate(b.words) if w in hot]:
+                for n in b.hot.tolist():
                     part = slice(ends[n] - b.many[n], ends[n])
                     at = np.flatnonzero(np.isin(b.contexts[part], hot_contexts)) + part.start
                     if len(at):
