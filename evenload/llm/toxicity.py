@@ -23,7 +23,6 @@ only, there are no terms and every score is the base rate. Extra columns are kep
 from __future__ import annotations
 
 import math
-import re
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
@@ -35,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ALNUM_LOWER, durable, pieces, slices, text_bytes, with_fields
+from .common import ALNUM_LOWER, durable, lean, pieces, slices, text_bytes, with_fields
 
 SAMPLE_ROWS = 200_000
 MAX_EDITS = 1
@@ -51,8 +50,8 @@ FEATURES = 7
 REPORTING = frozenset("said says wrote quoted quote called reported according dit cité selon sagte schrieb zitierte laut dijo escribió citó según".split())
 #: Digits and the letters they stand for in disguised spellings.
 DISGUISE = bytes.maketrans(b"013457", b"oieast")
-_QUOTES = re.compile('[“”„«»]')
-_MARKS = re.compile("[‘’‚‹›–—…\u00a0]")
+#: Marks of print by the byte they begin with, each with the straight quotation mark or the space that takes its place.
+_MARKS = {lead: [(m, b'"' if m.decode() in "“”„«»" else b" ") for m in (c.encode() for c in "“”„«»‘’‚‹›–—…\u00a0") if m[:1] == lead] for lead in (b"\xe2", b"\xc2")}
 _REPORTING = frozenset(w.encode() for w in REPORTING)
 
 
@@ -124,29 +123,40 @@ class Matcher(dict):
         self.searched = {t: w for t, w in (model.terms | model.folded).items() if len(t) >= MIN_FUZZY}
         fuzzy = list(self.searched)
         self.swapped = {t[:k] + t[k + 1] + t[k] + t[k + 2 :]: t for t in sorted(fuzzy, reverse=True) for k in range(len(t) - 1)}
-        self.heads, self.tails = self._tries(fuzzy, lambda t, k: t[:k]), self._tries(fuzzy, lambda t, k: t[k:])
-        self.head_sizes = sorted({len(x) for x, _ in self.heads})
-        self.tail_sizes = sorted({len(x) for x, _ in self.tails})
+        self.heads, self.tails = self._halves(fuzzy, lambda t, k: t[:k]), self._halves(fuzzy, lambda t, k: t[k:])
+        self.tries: dict[tuple[bool, str, int], Trie | None] = {}
+        self.head_sizes, self.tail_sizes = sorted({*map(len, self.heads)}), sorted({*map(len, self.tails)})
+        self.begin, self.end = self.head_sizes[0] if fuzzy else 0, self.tail_sizes[0] if fuzzy else 0
+        self.begins, self.ends = {x[: self.begin] for x in self.heads}, {x[-self.end :] for x in self.tails}
         self.stem_sizes = sorted({len(x) for x in model.stems})
 
     @staticmethod
-    def _tries(terms: list[str], half) -> dict[tuple[str, int], Trie]:
-        """The terms that a word of some length may be, by the half of them that is intact."""
-        groups: dict[tuple[str, int], list[str]] = {}
+    def _halves(terms: list[str], half) -> dict[str, list[str]]:
+        """The terms by the half of them that is intact."""
+        groups: dict[str, list[str]] = {}
         for t in terms:
-            for n in range(len(t) - MAX_EDITS, len(t) + MAX_EDITS + 1):
-                groups.setdefault((half(t, (len(t) + 1) // 2), n), []).append(t)
-        return {k: Trie(v) for k, v in groups.items()}
+            groups.setdefault(half(t, (len(t) + 1) // 2), []).append(t)
+        return groups
+
+    def _trie(self, terms: dict[str, list[str]], half: str, n: int) -> Trie | None:
+        """Of the terms with this half that a word of n letters may be; made when a word first asks for it."""
+        key = (terms is self.heads, half, n)
+        if key not in self.tries:
+            some = [t for t in terms[half] if abs(len(t) - n) <= MAX_EDITS]
+            self.tries[key] = Trie(some) if some else None
+        return self.tries[key]
 
     def near(self, word: str) -> tuple[str, int] | None:
         """With one edit, one half of the term is intact: the word's automaton runs over the tries of terms with such a half."""
         n, found = len(word), []
-        for k in self.head_sizes:
-            if (trie := self.heads.get((word[:k], n))) is not None:
-                found += trie.search(word, MAX_EDITS)
-        for k in self.tail_sizes:
-            if (trie := self.tails.get((word[-k:], n))) is not None:
-                found += trie.search(word, MAX_EDITS)
+        if word[: self.begin] in self.begins:  # so has each half that begins the word
+            for k in self.head_sizes:
+                if word[:k] in self.heads and (trie := self._trie(self.heads, word[:k], n)):
+                    found += trie.search(word, MAX_EDITS)
+        if word[-self.end :] in self.ends:
+            for k in self.tail_sizes:
+                if word[-k:] in self.tails and (trie := self._trie(self.tails, word[-k:], n)):
+                    found += trie.search(word, MAX_EDITS)
         return min(found, key=lambda x: (x[1], x[0]), default=None)
 
     def misspelled(self, word: str) -> str | None:
@@ -182,7 +192,12 @@ def plain(text: bytes) -> bytes:
     """Lower case, accented letters too; quotation marks of all kinds as the straight one, other marks of print as spaces."""
     if text.isascii():
         return text.lower()
-    return _MARKS.sub(" ", _QUOTES.sub('"', text.decode().lower())).encode()
+    text = text.decode().lower().encode()
+    for lead, marks in _MARKS.items():
+        if lead in text:
+            for mark, plain_mark in marks:
+                text = text.replace(mark, plain_mark)
+    return text
 
 
 def words_of(text: bytes) -> Iterator[list[bytes]]:
@@ -285,7 +300,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     model = Model(weights=[0.0] * FEATURES + [math.log(rate / (1 - rate))])
     if not total(True, True) or not total(False, True):
         return model
-    counts = durable(train.mapInArrow(_counts, "key binary, pos long, neg long, pos_fit long, neg_fit long").groupBy("key").agg(*(F.sum(c).alias(c) for c in ("pos", "neg", "pos_fit", "neg_fit"))))
+    counts = durable(train.mapInArrow(lean(_counts), "key binary, pos long, neg long, pos_fit long, neg_fit long").groupBy("key").agg(*(F.sum(c).alias(c) for c in ("pos", "neg", "pos_fit", "neg_fit"))))
     # the weights come from documents that the trial lexicon hasn't seen; the lexicon itself then uses all
     trial = _lexicon(counts, "pos_fit", "neg_fit", total(True, True), total(False, True))
     shared = docs.sparkSession.sparkContext.broadcast(trial)
@@ -298,7 +313,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
     # equal feature rows are counted; at most sample_rows rows arrive
     probe = train.where("__probe").select("__text", "__y")
-    seen = probe.mapInArrow(rows_of, "x array<double>, y int").groupBy("x", "y").count().collect()
+    seen = probe.mapInArrow(lean(rows_of), "x array<double>, y int").groupBy("x", "y").count().collect()
     model = _lexicon(counts, "pos", "neg", total(True, False), total(False, False))
     if {r.y > 0 for r in seen} == {True, False}:
         model.weights = _regression(np.asarray([r.x for r in seen]), np.asarray([float(r.y > 0) for r in seen]), np.asarray([float(r["count"]) for r in seen]))
@@ -339,7 +354,7 @@ def _harmless(counts: DataFrame, model: Model, spark: SparkSession) -> list[str]
             words = [w for w in (k.decode() for k in batch.column(0).to_pylist()) if not w.endswith(" ")]
             yield pa.RecordBatch.from_arrays([pa.array([w for w in words if w not in match.model.terms and match.misspelled(w)], pa.string())], ["word"])
 
-    return [r.word for r in counts.select("key").mapInArrow(near, "word string").collect()]  # all words of the sample an edit from the lexicon's
+    return [r.word for r in counts.select("key").mapInArrow(lean(near), "word string").collect()]  # all words of the sample an edit from the lexicon's
 
 
 def _regression(x: np.ndarray, y: np.ndarray, n: np.ndarray, ridge: float = 0.05) -> list[float]:
@@ -374,4 +389,4 @@ def score(docs: DataFrame, model: Model, text_col: str = "text", out_col: str =
             got = [1 / (1 + math.exp(-max(-30.0, min(30.0, v)))) for v in z]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(got, pa.float64())], [*names, out_col])
 
-    return base.mapInArrow(run, with_fields(base.schema, f"{out_col} double"))
+    return base.mapInArrow(lean(run), with_fields(base.schema, f"{out_col} double"))
