@@ -38,11 +38,13 @@ def run_job(
     plan: DataFrame | None = None,
     record_hash: Column | None = None,
     reducer: Callable[[DataFrame], DataFrame] | None = None,
+    combiner: Callable[[DataFrame], DataFrame] | None = None,
     base_load: Sequence[float] | None = None,
 ) -> Job:
     """Reduce inp's mapped rows by (slot, key, shard) with aggregates, or with a reducer of the shuffled rows.
 
-    The user's map and reducer are the same with and without balance. plan: a saved plan, used instead of a new one.
+    The user's map and reducer are the same with and without balance. combiner: of routed rows, before they are sent; what it
+    makes must keep slot, and the reducer must take it. plan: a saved plan, used instead of a new one.
     base_load: what each slot's target has already, in the model's unit.
     """
     mapped = inp.mapped()
@@ -55,6 +57,6 @@ def run_job(
             made = build_plan(inp, slots, objective, model, limits, options, base_load)
             plan = made.frame(mapped.sparkSession)
         routed = route.route(mapped, plan, slots, record_hash, inp.sub if options.split == "range" else None, plan_rows=len(made.rows) if made else None)
-    shuffled = route.shuffle_by_slot(routed, slots)
+    shuffled = route.shuffle_by_slot(combiner(routed) if combiner else routed, slots)
     result = reducer(shuffled) if reducer else shuffled.groupBy("slot", "bkey", "shard").agg(*aggregates)
     return Job(routed, result, made)

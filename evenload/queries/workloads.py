@@ -10,7 +10,7 @@ from pyspark.sql import types as T
 
 from .. import workloads as W
 from ..functions.keying import md5_number, md5_slot, md5_sql
-from ..operators import baselines, measure, reducers, route, sampler
+from ..operators import baselines, measure, postings, reducers, route, sampler
 from ..operators.loadmodel import PRESETS, LinearLoad
 from ..operators.sampler import KeyedInput
 from ..operators.variance import Objective
@@ -169,8 +169,7 @@ def inverted_index_split(spark, sf_dir):
 
 
 def _index_job(spark: SparkSession, sf_dir: str, slots: int):
-    entry = F.struct("doc_id", "pos")
-    return run_job(W.words(spark, sf_dir), slots, F.sort_array(F.collect_list(entry)).alias("postings"), objective=Objective(0.4, 0.9), limits=TWO_PHASE, options=Options(split="range", s=2.0))
+    return run_job(W.words(spark, sf_dir), slots, combiner=postings.gather, reducer=postings.merge, objective=Objective(0.4, 0.9), limits=TWO_PHASE, options=Options(split="range", s=2.0))
 
 
 @query("inverted_index_balanced", f"SELECT bkey, count(*) AS n FROM {W.WORDS_SQL} GROUP BY bkey")
