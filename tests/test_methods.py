@@ -485,12 +485,33 @@ spark.stop()
     assert by_slot == want and all(r.run_ms >= 0 for r in reduce)
 
 
-def test_packing_stays_flat_and_hashing_gets_worse(spark, sf001):
+def test_packing_stays_flat_and_hashing_gets_worse(spark, sf01):
     from evenload.queries.methods import pack_vs_hash_sim, pack_vs_hash_sim_pack
 
-    h = {(r.r, r.m): r.hash_factor for r in pack_vs_hash_sim(spark, sf001).collect()}
-    k = {(r.r, r.m): r.pack_factor for r in pack_vs_hash_sim_pack(spark, sf001).collect()}
+    h = {(r.r, r.m): r.hash_factor for r in pack_vs_hash_sim(spark, sf01).collect()}
+    k = {(r.r, r.m): r.pack_factor for r in pack_vs_hash_sim_pack(spark, sf01).collect()}
     print(k, h)
     assert all(k[x] < h[x] and k[x] < 1.3 for x in h)
     assert all(abs(k[100, m] - k[10, m]) < 0.2 for m in (0.1, 0.5, 1.0))
     assert h[100, 1.0] > h[100, 0.1] and h[100, 0.1] > h[10, 0.1]
+
+
+def test_packing_simulation_takes_every_order(spark, tmp_path):
+    """Runs of 20 keys on 10 slots, the last one shorter, from keys in no order; before, the simulation read no table."""
+    import hashlib
+
+    from evenload.queries.methods import pack_vs_hash_sim, pack_vs_hash_sim_pack
+
+    keys = list(range(9_990, 10_035))
+    random.Random(1).shuffle(keys)
+    spark.createDataFrame([(k,) for k in keys], "o_orderkey long").repartition(3).write.parquet(f"{tmp_path}/orders.parquet")
+    number = lambda x: int(hashlib.md5(x.encode()).hexdigest()[:8], 16)
+    hashed, packed = [], []
+    for run in sorted({k // 20 for k in keys}):
+        loads = {k: number(f"u{k}") / 2**32 for k in sorted(keys) if k // 20 == run}
+        slots = [sum(x for k, x in loads.items() if number(str(k)) % 10 == s) for s in range(10)]
+        hashed.append(max(slots) * 10 / sum(slots))
+        packed.append(fullest(list(loads.values()), pack.largest_first(list(loads.values()), 10), 10) * 10 / sum(loads.values()))
+    for df, name, want in ((pack_vs_hash_sim(spark, str(tmp_path)), "hash_factor", hashed), (pack_vs_hash_sim_pack(spark, str(tmp_path)), "pack_factor", packed)):
+        assert len(df.inputFiles()) == 3
+        assert {(r.r, r.m): r[name] for r in df.collect()}[10, 1.0] == pytest.approx(sum(want) / len(want), abs=1e-6)
