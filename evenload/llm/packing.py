@@ -31,7 +31,8 @@ from .common import pieces as narrow
 
 SIZE = 4096
 END_ID = 1
-WORDS_KEPT = 200_000
+#: Words in a worker's table; a table that is too small has words encoded again and again.
+WORDS_KEPT = 400_000
 PLAN_LIMIT = 1_000_000
 
 

@@ -87,3 +87,20 @@ def test_edges(spark):
     assert len({(r.sequence_id, r.offset) for r in out}) == len(out)
     empty = packing.pack(packing.token_pieces(df.where("false"), tokenizer_path()))
     assert empty.count() == 0 and {"sequence_id", "offset"} <= set(empty.columns)
+
+
+def test_a_large_vocabulary_is_encoded_once():
+    """300,000 different words, twice: the second time all are in the worker's table."""
+    from itertools import islice, product
+
+    from evenload.llm.common import tokenizer_path
+    from evenload.llm.packing import WordTokens
+
+    words = ["".join(w) for w in islice(product("aeioklmnrst", repeat=6), 300_000)]
+    texts = [" ".join(words[at : at + 20_000]).encode() for at in range(0, len(words), 20_000)]
+    tokens, learnt = WordTokens(tokenizer_path()), []
+    learn = tokens._learn
+    tokens._learn = lambda new: (learnt.append(len(new)), learn(new))
+    first = [tokens.encode([t])[0] for t in texts]
+    assert sum(learnt) == len(words) and first[0] == tokens._whole([texts[0].decode()])[0]
+    assert [tokens.encode([t])[0] for t in texts] == first and sum(learnt) == len(words)
