@@ -54,25 +54,39 @@ def _binary(values: np.ndarray, starts: np.ndarray) -> pa.Array:
     return pa.Array.from_buffers(pa.binary(), len(starts), [None, pa.py_buffer(offsets), pa.py_buffer(np.ascontiguousarray(values))])
 
 
-def _blocks(rows: pa.Table) -> pa.RecordBatch:
-    """Rows (bkey, slot, shard, doc, pos) as blocks."""
-    word, words = _code(rows["bkey"])
-    shard, slot = _plain(rows["shard"], pa.int32()), _plain(rows["slot"], pa.int32())
-    doc, pos = _plain(rows["doc"], pa.int64()), _plain(rows["pos"], pa.int32())
-    known = pc.is_valid(rows["doc"]).to_numpy()
-    key = word * (int(shard.max()) + 1) + shard
+def _taken(held: list[pa.RecordBatch]) -> dict[str, pa.ChunkedArray]:
+    """The columns of held, which is emptied, so that a column goes when its taker is done with it."""
+    rows = pa.Table.from_batches(held)
+    held.clear()
+    return dict(zip(rows.column_names, rows.columns, strict=True))
+
+
+def _small(values: np.ndarray) -> np.ndarray:
+    """In 4 bytes each, if all fit."""
+    return values.astype(np.int32) if not len(values) or -(1 << 31) <= values.min() and values.max() < 1 << 31 else values
+
+
+def _blocks(columns: dict[str, pa.ChunkedArray]) -> pa.RecordBatch:
+    """Columns (bkey, slot, shard, doc, pos), which are taken out one by one, as blocks."""
+    word, words = _code(columns.pop("bkey"))
+    shard, slot = _plain(columns.pop("shard"), pa.int32()), _plain(columns.pop("slot"), pa.int32())
+    key = _small(word * (int(shard.max()) + 1) + shard)
+    word = _small(word)
+    known = pc.is_valid(columns["doc"]).to_numpy()
+    doc, pos = _plain(columns.pop("doc"), pa.int64()), _plain(columns.pop("pos"), pa.int32())
     in_order = known.all() and ((doc[1:] > doc[:-1]) | (doc[1:] == doc[:-1]) & (pos[1:] >= pos[:-1])).all()
-    order = np.argsort(key, kind="stable") if in_order else np.lexsort((pos, doc, known, key))
-    key, doc, pos, known = key[order], doc[order], pos[order], known[order]
-    cell = doc >> CELL_BITS
+    order = _small(np.argsort(key, kind="stable") if in_order else np.lexsort((pos, doc, known, key)))
+    low, cell = (doc & (CELL - 1)).astype("<u2"), _small(doc >> CELL_BITS)
+    del doc
+    key, low, cell, pos, known = key[order], low[order], cell[order], pos[order], known[order]
     group = _starts(key, cell, known)
-    sizes = np.diff(np.append(group, len(key)))
-    counts = -(-sizes // BLOCK)
+    counts = -(-np.diff(np.append(group, len(key))) // BLOCK)
+    del key
     nth = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
     at = np.repeat(group, counts) + nth * BLOCK
     first = order[at]
     return pa.RecordBatch.from_arrays(
-        [words.take(pa.array(word[first])), pa.array(slot[first]), pa.array(shard[first]), pa.array(cell[at], mask=~known[at]), _binary((doc & (CELL - 1)).astype("<u2"), at), _binary(pos.astype("<i4"), at)],
+        [words.take(pa.array(word[first])), pa.array(slot[first]), pa.array(shard[first]), pa.array(cell[at].astype(np.int64), mask=~known[at]), _binary(low, at), _binary(pos.astype("<i4", copy=False), at)],
         ["bkey", "slot", "shard", "cell", "docs", "positions"],
     )
 
@@ -87,11 +101,10 @@ def gather(routed: DataFrame, doc: str = "doc_id", pos: str = "pos") -> DataFram
                 held.append(batch)
                 n += batch.num_rows
             if n >= ROWS:
-                yield _blocks(pa.Table.from_batches(held))
-                held, n = [], 0
+                yield _blocks(_taken(held))
+                n = 0
         if n:
-            yield _blocks(pa.Table.from_batches(held))
-        del held
+            yield _blocks(_taken(held))
         pa.default_memory_pool().release_unused()
 
     rows = routed.select("bkey", "slot", "shard", F.col(doc).cast("long").alias("doc"), F.col(pos).cast("int").alias("pos"))

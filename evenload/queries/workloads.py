@@ -149,11 +149,15 @@ _INDEX = f"SELECT bkey, count(*) AS n, count(DISTINCT doc_id) AS docs, min(doc_i
 
 
 def _digest(pieces: DataFrame) -> DataFrame:
-    """Of (bkey, postings) pieces whose documents don't overlap: one row a word, from numbers of each piece; no piece is joined to another."""
+    """Of (bkey, postings) pieces whose documents don't overlap: one row a word, from numbers of each piece; no piece is joined to another.
+
+    Null documents count as locations only, as in SQL.
+    """
     p = F.col("postings")
-    number = F.aggregate(p, F.lit(0).cast("long"), lambda a, x: a + md5_number(F.concat(x["doc_id"].cast("string"), F.lit(":"), x["pos"].cast("string"))))
-    docs = F.size(F.array_distinct(F.transform(p, lambda x: x["doc_id"])))
-    one = pieces.select("bkey", F.size(p).alias("n"), docs.alias("docs"), F.get(p, F.lit(0))["doc_id"].alias("first"), number.alias("digest"))
+    number = lambda x: md5_number(F.concat(x["doc_id"].cast("string"), F.lit(":"), x["pos"].cast("string")))
+    digest = F.aggregate(p, F.lit(None).cast("long"), lambda a, x: F.coalesce(a + number(x), a, number(x)))
+    ids = F.array_except(p["doc_id"], F.array(F.lit(None).cast("long")))  # each once, without null
+    one = pieces.select("bkey", F.size(p).alias("n"), F.size(ids).alias("docs"), F.array_min(p["doc_id"]).alias("first"), digest.alias("digest"))
     return one.groupBy("bkey").agg(F.sum("n").alias("n"), F.sum("docs").alias("docs"), F.min("first").alias("first_doc"), F.sum("digest").alias("digest"))
 
 

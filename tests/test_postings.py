@@ -44,3 +44,37 @@ def test_a_list_is_never_in_one_row(spark, tmp_path):
     assert sum(sizes) == 240_000 and max(sizes) <= postings.PIECE + 40_000
     one = inverted_index_split(spark, str(tmp_path)).first()
     assert (one.bkey, one.n, one.docs, one.first_doc) == ("again", 240_000, 6, 0)
+
+
+def test_null_documents_are_locations_only(spark, tmp_path):
+    """As the queries' SQL has it; before, a null document counted as one of a word's documents, and inverted_index lost the digest."""
+    import duckdb
+
+    from evenload.queries.workloads import _INDEX, inverted_index, inverted_index_split
+
+    docs = [(None, "both none none"), (None, "both"), (-3, "both last"), (7, "both Both last")]
+    spark.createDataFrame(docs, "doc_id long, text string").coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    want = sorted(db.execute(f"SELECT bkey, n, docs, first_doc, digest FROM ({_INDEX})").fetchall())
+    for f in (inverted_index_split, inverted_index):
+        assert sorted(tuple(r) for r in f(spark, str(tmp_path)).select("bkey", "n", "docs", "first_doc", "digest").collect()) == want
+
+
+def test_blocks_take_their_columns_one_by_one():
+    """NumPy's arrays on the way to blocks are at most 1.5 times the table; before, twice."""
+    import tracemalloc
+
+    import numpy as np
+    import pyarrow as pa
+
+    n = 400_000
+    doc = np.arange(n) // 100
+    word, zero = pa.array((np.arange(n) * 7919 % 5_003).astype(str)), pa.array(np.zeros(n, np.int32))
+    held = [pa.RecordBatch.from_arrays([word, zero, zero, pa.array(doc), pa.array((np.arange(n) % 100).astype(np.int32))], ["bkey", "slot", "shard", "doc", "pos"])]
+    size = held[0].nbytes
+    tracemalloc.start()
+    out = postings._blocks(postings._taken(held))
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert not held and out.num_rows and most < 1.5 * size
